@@ -29,6 +29,18 @@ def op6_packing(spark, sf_dir):
     return pack(documents(spark, sf_dir), _tokenizer("word_bpe_49k.json"))
 
 
+def op3_toxicity(spark, sf_dir):
+    from rulediv.llm.toxicity import score_toxicity
+
+    return score_toxicity(documents(spark, sf_dir), spark.read.parquet(f"{sf_dir}/labels.parquet"))
+
+
+def op10_language_id(spark, sf_dir):
+    from rulediv.llm.language import predict_language
+
+    return predict_language(documents(spark, sf_dir))
+
+
 def queries():
     return {name: f for name, f in globals().items() if name.startswith("op")}
 
