@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import zlib
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -16,16 +17,21 @@ from rulediv.llm.shared import text_buffers, written
 MAX_TOKENS = 2048
 END_ID = 1
 #: Distinct words whose ids a worker remembers.
-REMEMBERED = 400_000
+REMEMBERED = 800_000
+BATCH_BYTES = 1 << 20
 
 
 class WordIds:
-    """Token ids by white-space word. The vocabulary's rules drop white space and never join across it, so a text's ids are its words' ids in order; each distinct word is encoded once."""
+    """Token ids by word. The vocabulary's rules drop white space and never join across it, nor across a letter and a following full stop or comma that ends its white-space word; so a text's ids are its words' ids in order, and each distinct word is encoded once."""
 
     def __init__(self, path: str):
         from tokenizers import Tokenizer
 
         self.model = Tokenizer.from_file(path)
+        ends = np.zeros(self.model.get_vocab_size(), bool)
+        ends[[i for t, i in self.model.get_vocab().items() if t.endswith("</w>")]] = True
+        self.ends_word = ends
+        self.stops = {ord(c): self.model.encode(c, add_special_tokens=False).ids[0] for c in ".,"}
         self.forget()
 
     def forget(self):
@@ -35,24 +41,63 @@ class WordIds:
         self.sizes = np.zeros(1 << 16, np.int64)
         self.used = 0
 
-    def _learn(self, words: list[bytes]) -> None:
-        encoded = self.model.encode_batch_fast([w.decode() for w in words], add_special_tokens=False)
-        ids = [e.ids for e in encoded]
-        sizes = np.fromiter(map(len, ids), np.int64, len(ids))
-        n, total = len(self.index), int(sizes.sum())
+    def _add(self, words: list[bytes], ids: np.ndarray, sizes: np.ndarray) -> None:
+        n, total = len(self.index), len(ids)
         while n + len(words) > len(self.starts):
             self.starts, self.sizes = np.concatenate([self.starts] * 2), np.concatenate([self.sizes] * 2)
         while self.used + total > len(self.flat):
             self.flat = np.concatenate([self.flat] * 2)
         self.sizes[n : n + len(words)] = sizes
         self.starts[n : n + len(words)] = self.used + np.cumsum(sizes) - sizes
-        self.flat[self.used : self.used + total] = np.fromiter((i for x in ids for i in x), np.uint32, total)
+        self.flat[self.used : self.used + total] = ids
         self.used += total
         self.index.update(zip(words, range(n, n + len(words))))
 
-    def encode(self, text: bytes) -> np.ndarray:
-        # Lower case of A-Z early lets more words share an entry; not where a special token's string may stand, which is matched in its own case.
-        words = (text if b"<|" in text else text.lower()).split()
+    def _learn(self, words: list[bytes]) -> None:
+        """Words that end in a stop after a letter get the ids of what precedes it, then the stop's."""
+        stopped = [w for w in words if len(w) > 1 and w[-1] in b".," and 97 <= w[-2] <= 122]
+        if not stopped:
+            return self._learn_whole(words)
+        apart = set(stopped)
+        stems = [w[:-1] for w in stopped]
+        self._learn_whole(list(dict.fromkeys([*(w for w in words if w not in apart), *(s for s in stems if s not in self.index)])))
+        stems, stopped = zip(*((s, w) for s, w in zip(stems, stopped) if w not in self.index))
+        which = np.fromiter(map(self.index.__getitem__, stems), np.int64, len(stems))
+        sizes = self.sizes[which] + 1
+        ends = np.cumsum(sizes)
+        # One place too many is read for each word, and then overwritten with its stop.
+        ids = self.flat[np.minimum(np.repeat(self.starts[which] - ends + sizes, sizes) + np.arange(ends[-1]), len(self.flat) - 1)]
+        ids[ends - 1] = [self.stops[w[-1]] for w in stopped]
+        self._add(stopped, ids, sizes)
+
+    def _learn_whole(self, words: list[bytes]) -> None:
+        """Words of letters alone are one token group each, whose last token says that it ends a word: they are encoded as one text. Others are encoded one by one."""
+        texts = [w.decode() for w in words]
+        plain = [w for w, t in zip(words, texts) if t.isalpha()]
+        if plain:
+            ids = np.array(self.model.encode(b" ".join(plain).decode(), add_special_tokens=False).ids, np.uint32)
+            last = np.flatnonzero(self.ends_word[ids])
+            if len(last) == len(plain) and last[-1] == len(ids) - 1:
+                self._add(plain, ids, np.diff(last, prepend=-1))
+            else:
+                plain = []
+        known = set(plain)
+        rest = [(w, t) for w, t in zip(words, texts) if w not in known]
+        if rest:
+            ids = [e.ids for e in self.model.encode_batch_fast([t for _, t in rest], add_special_tokens=False)]
+            self._add([w for w, _ in rest], np.fromiter(chain.from_iterable(ids), np.uint32), np.fromiter(map(len, ids), np.int64, len(ids)))
+
+    def encode(self, texts: list[bytes]) -> list[np.ndarray]:
+        """Ids of each text."""
+        words, counts = [], []
+        for text in texts:
+            # Lower case of A-Z early lets more words share an entry; not where a special token's string may stand, which is matched in its own case.
+            if b"<|" in text:
+                own = text.split()
+            else:
+                own = text.lower().split()
+            words += own
+            counts.append(len(own))
         index = self.index
         new = [w for w in dict.fromkeys(words) if w not in index]
         if new:
@@ -62,9 +107,20 @@ class WordIds:
             self._learn(new)
         which = np.fromiter(map(index.__getitem__, words), np.int64, len(words))
         sizes = self.sizes[which]
-        ends = np.cumsum(sizes)
-        total = int(ends[-1]) if len(ends) else 0
-        return self.flat[np.repeat(self.starts[which] - ends + sizes, sizes) + np.arange(total)]
+        ends = np.concatenate([[0], np.cumsum(sizes)])
+        flat = self.flat[np.repeat(self.starts[which] - ends[:-1], sizes) + np.arange(ends[-1])]
+        bounds = ends[np.concatenate([[0], np.cumsum(counts, dtype=np.int64)])]
+        return [flat[a:b] for a, b in zip(bounds[:-1], bounds[1:])]
+
+
+def _groups(sizes: np.ndarray, limit: int):
+    """Runs of rows of about `limit` bytes."""
+    start, total = 0, 0
+    for i, n in enumerate(sizes):
+        total += int(n)
+        if total >= limit or i == len(sizes) - 1:
+            yield start, i + 1
+            start, total = i + 1, 0
 
 
 def binary_lengths(total: int, limit: int = MAX_TOKENS) -> list[int]:
@@ -88,15 +144,15 @@ def cut_pieces(docs: DataFrame, tokenizer_path: str, limit: int = MAX_TOKENS, en
         for batch in batches:
             raw, offsets = text_buffers(batch.column("text"))
             raw, rows, owners = raw.tobytes(), [], []
-            for i in range(len(batch)):
-                ids = np.append(encoder.encode(raw[offsets[i] : offsets[i + 1]]), np.uint32(end_id)).astype("<u4")
-                start = 0
-                for n in binary_lengths(len(ids), limit):
-                    piece = ids[start : start + n]
-                    turn = turns[n] = turns.get(n, -1) + 1
-                    rows.append((start, n, zlib.crc32(piece.tobytes()), len(ids), turn, piece.tolist() if with_ids else None))
-                    owners.append(i)
-                    start += n
+            for first, last in _groups(np.diff(offsets), BATCH_BYTES):
+                for i, ids in enumerate(encoder.encode([raw[offsets[j] : offsets[j + 1]] for j in range(first, last)]), first):
+                    ids = np.append(ids, np.uint32(end_id)).astype("<u4")
+                    raw_ids, start = ids.tobytes(), 0
+                    for n in binary_lengths(len(ids), limit):
+                        turn = turns[n] = turns.get(n, -1) + 1
+                        rows.append((start, n, zlib.crc32(raw_ids[4 * start : 4 * (start + n)]), len(ids), turn, ids[start : start + n].tolist() if with_ids else None))
+                        owners.append(i)
+                        start += n
             cols = list(zip(*rows)) if rows else [()] * 6
             out = [batch.column("doc_id").take(pa.array(owners, pa.int64())), *(pa.array(c, pa.int64()) for c in cols[:5]), pa.array([task] * len(rows), pa.int32())]
             names = ["doc_id", "start", "length", "ids_crc32", "doc_tokens", "turn", "task"]

@@ -41,9 +41,17 @@ def op10_language_id(spark, sf_dir):
     return predict_language(documents(spark, sf_dir))
 
 
+def op7_mixing(spark, sf_dir):
+    from rulediv.llm.mixing import mix
+
+    return mix(documents(spark, sf_dir))
+
+
 def queries():
     return {name: f for name, f in globals().items() if name.startswith("op")}
 
 
 def oracle_sql():
-    return {}
+    from rulediv.llm import mixing
+
+    return {"op7_mixing": mixing.MIX_SQL}
