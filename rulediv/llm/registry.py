@@ -47,6 +47,12 @@ def op7_mixing(spark, sf_dir):
     return mix(documents(spark, sf_dir))
 
 
+def op9_fingerprints(spark, sf_dir):
+    from rulediv.llm.fingerprints import fingerprint_documents
+
+    return fingerprint_documents(documents(spark, sf_dir))
+
+
 def queries():
     return {name: f for name, f in globals().items() if name.startswith("op")}
 
