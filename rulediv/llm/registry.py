@@ -53,11 +53,17 @@ def op9_fingerprints(spark, sf_dir):
     return fingerprint_documents(documents(spark, sf_dir))
 
 
+def op4_near_duplicates(spark, sf_dir):
+    from rulediv.llm.minhash import near_duplicates
+
+    return near_duplicates(documents(spark, sf_dir))
+
+
 def queries():
     return {name: f for name, f in globals().items() if name.startswith("op")}
 
 
 def oracle_sql():
-    from rulediv.llm import mixing
+    from rulediv.llm import minhash, mixing
 
-    return {"op7_mixing": mixing.MIX_SQL}
+    return {"op4_near_duplicates": minhash.NEAR_SQL, "op7_mixing": mixing.MIX_SQL}
