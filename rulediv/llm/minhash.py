@@ -2,7 +2,7 @@
 
 A set of shingles has a signature of 64 minhashes of 16 bits each. Of two sets with a similarity of at least the threshold, more than `MAX_ERRORS` signature places differ with a probability below 1e-8. The places are split into chunks such that, by the pigeonhole principle, a pair within `MAX_ERRORS` differs in at most one place of some chunk. Every chunk is therefore a key once for each of its places left out: the join on such keys finds all pairs within the distance. Pairs within it are confirmed on their full sets of shingles; components of confirmed links follow.
 
-Equal sets are one class and compared once. Keys shared by many classes are not turned into pairs of all with all. First every class is compared with the least of each key; after components of those links, only keys whose classes lie in several components are looked at again, and there only pairs across components, in blocks of bounded size."""
+Equal sets are one class and compared once. Keys shared by many classes are not turned into pairs of all with all. First every class is compared with the center, the least class, of each of its keys; after components of those links, only centers whose members lie in several components are looked at again, and there only pairs across components, in blocks of bounded size, of which only links leave a task."""
 
 from __future__ import annotations
 
@@ -19,7 +19,7 @@ PLACES = 64
 MAX_ERRORS = 27
 CHUNKS = 14  # 2 x 14 > 27: some chunk has at most one error
 #: Rows of one side of a block of pairs.
-BLOCK = 512
+BLOCK = 1024
 _BLANK = np.zeros(256, bool)
 _BLANK[[0x20, 9, 10, 11, 12, 13]] = True
 _LOWER = np.arange(256, dtype=np.uint8)
@@ -153,13 +153,12 @@ def _shingle_set(text: str) -> frozenset:
     return frozenset(zip(*(words[j:] for j in range(WORDS))))
 
 
-def confirmed(pairs: DataFrame, docs: DataFrame) -> DataFrame:
-    """The pairs (a, b) whose full sets of shingles, compared as words, reach the threshold.
+def confirmed(pairs: DataFrame, texts: DataFrame) -> DataFrame:
+    """The pairs (a, b) of ids of `texts` (id, text) whose full sets of shingles, compared as words, reach the threshold.
 
     Texts come by two joins on unique ids; a class that is in many pairs meets them in a join whose large partitions Spark splits."""
-    texts = docs.select("doc_id", "text")
-    first = pairs.join(texts.select(F.col("doc_id").alias("a"), F.col("text").alias("text_a")), "a")
-    both = first.join(texts.select(F.col("doc_id").alias("b"), F.col("text").alias("text_b")), "b").select("a", "b", "text_a", "text_b")
+    first = pairs.join(texts.select(F.col("id").alias("a"), F.col("text").alias("text_a")), "a")
+    both = first.join(texts.select(F.col("id").alias("b"), F.col("text").alias("text_b")), "b").select("a", "b", "text_a", "text_b")
 
     def run(batches):
         last, known = None, frozenset()
@@ -194,27 +193,35 @@ def components(edges: DataFrame, name: str = "labels") -> DataFrame:
         labels = after.select("id", F.col("new").alias("label"))
 
 
-def _cross_pairs(members: DataFrame) -> DataFrame:
-    """Pairs within `MAX_ERRORS` across components of a key's members (key, id, label, sig, main, minor_blocks, blocks).
+def _cross_links(members: DataFrame) -> DataFrame:
+    """Links across components within each center's members (center, id, label, main, minor_blocks, blocks, text).
 
-    Members outside a key's largest component probe all its members. Both sides come in blocks, each pair of blocks in one task: a large component is not copied more often than there are blocks of others."""
+    Members outside a center's largest component probe all its members. Both sides come in blocks, each pair of blocks in one task: memory is bounded by two blocks, and a large component is not copied more often than there are blocks of others. A probe meets a block's members through an index from shingles to members, so only links leave the task."""
     pick = lambda name, n: F.pmod(F.xxhash64(F.lit(name), "id"), n).cast("int")
-    probes = members.where("label <> main").select("key", pick("probe", F.col("minor_blocks")).alias("low"), F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("high"), F.lit(True).alias("probe"), "id", "label", "sig")
-    others = members.select("key", F.explode(F.sequence(F.lit(0), F.col("minor_blocks") - 1)).alias("low"), pick("member", F.col("blocks")).alias("high"), F.lit(False).alias("probe"), "id", "label", "sig")
+    probes = members.where("label <> main").select("center", pick("probe", F.col("minor_blocks")).alias("low"), F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("high"), F.lit(True).alias("probe"), "id", "label", "text")
+    others = members.select("center", F.explode(F.sequence(F.lit(0), F.col("minor_blocks") - 1)).alias("low"), pick("member", F.col("blocks")).alias("high"), F.lit(False).alias("probe"), "id", "label", "text")
 
     def run(table: pa.Table) -> pa.Table:
         ids, labels, probe = (table.column(c).to_numpy() for c in ("id", "label", "probe"))
-        sigs = np.frombuffer(b"".join(table.column("sig").to_pylist()), np.uint16).reshape(-1, PLACES)
+        sets = shingle_hashes(*text_buffers(table.column("text")))
         rows, cols = np.flatnonzero(probe), np.flatnonzero(~probe)
+        sizes = np.array([len(sets[j]) for j in cols], np.int64)
         a, b = [], []
-        for i in rows:
-            near = cols[labels[cols] != labels[i]]
-            near = near[(sigs[near] != sigs[i]).sum(axis=1) <= MAX_ERRORS]
+        if len(cols):
+            shingles, owners = np.concatenate([sets[j] for j in cols]), np.repeat(np.arange(len(cols)), sizes)
+            order = np.argsort(shingles, kind="stable")
+            shingles, owners = shingles[order], owners[order]
+        for i in rows if len(cols) else ():
+            first, last = np.searchsorted(shingles, sets[i]), np.searchsorted(shingles, sets[i], "right")
+            n = last - first
+            at = np.repeat(first - np.cumsum(n) + n, n) + np.arange(n.sum())
+            both = np.bincount(owners[at], minlength=len(cols))
+            near = cols[(100 * both >= THRESHOLD * (sizes + len(sets[i]) - both)) & (labels[cols] != labels[i])]
             a += np.maximum(ids[near], ids[i]).tolist()
             b += np.minimum(ids[near], ids[i]).tolist()
         return pa.table({"a": pa.array(a, pa.int64()), "b": pa.array(b, pa.int64())})
 
-    return probes.unionByName(others).groupBy("key", "low", "high").applyInArrow(run, "a long, b long").distinct()
+    return probes.unionByName(others).groupBy("center", "low", "high").applyInArrow(run, "a long, b long").distinct()
 
 
 def near_duplicates(docs: DataFrame) -> DataFrame:
@@ -230,22 +237,24 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     shared_keys = written(keys.groupBy("key").agg(F.min("id").alias("center"), F.max("id").alias("last")).where("center < last").select("key", "center"), "shared-keys")
     used = written(keys.join(shared_keys, "key").select("key", "id", "center"), "used-keys")
     signatures = classes.select("id", "sig")
-    stars = used.where("id <> center").select("id", "center").distinct()
-    near = written(_within(stars.join(signatures, "id").join(signatures.select(F.col("id").alias("center"), F.col("sig").alias("center_sig")), "center")), "near-pairs")
-    links = written(confirmed(near, docs), "links")
+    stars = written(used.where("id <> center").select("id", "center").distinct(), "stars")
+    in_stars = stars.select("id").union(stars.select("center")).distinct()
+    texts = written(docs.select(F.col("doc_id").alias("id"), "text").join(in_stars, "id"), "star-texts")
+    near = _within(stars.join(signatures, "id").join(signatures.select(F.col("id").alias("center"), F.col("sig").alias("center_sig")), "center"))
+    links = written(confirmed(near, texts), "links")
     # Rows of one id with several sets link these.
     several = known.groupBy("doc_id").agg(F.min("set_hash").alias("x"), F.max("set_hash").alias("y")).where("x <> y").select("doc_id")
     tied = written(known.join(several, "doc_id").join(classes.select("set_hash", F.col("id").alias("b")), "set_hash").select(F.col("doc_id").alias("a"), "b").where("a <> b").distinct(), "tied")
     first = components(links.unionByName(tied), "first-labels")
-    labelled = used.select("key", "id").join(first, "id", "left").select("key", "id", F.coalesce("label", "id").alias("label"))
-    by_label = labelled.groupBy("key", "label").agg(F.count(F.lit(1)).alias("n"))
-    split = by_label.groupBy("key").agg(F.max(F.struct("n", "label")).alias("most"), F.sum("n").alias("n"), F.count(F.lit(1)).alias("labels")).where("labels > 1")
+    # A link of two classes shares a key, and so both are its center's members or the center.
+    grouped = stars.select("center", "id").union(stars.select("center", F.col("center")).distinct())
+    labelled = written(grouped.join(first, "id", "left").select("center", "id", F.coalesce("label", "id").alias("label")), "star-labels")
+    by_label = labelled.groupBy("center", "label").agg(F.count(F.lit(1)).alias("n"))
+    split = by_label.groupBy("center").agg(F.max(F.struct("n", "label")).alias("most"), F.sum("n").alias("n"), F.count(F.lit(1)).alias("labels")).where("labels > 1")
     blocks = lambda n: F.ceil(n / BLOCK).cast("int")
-    split = written(split.select("key", F.col("most.label").alias("main"), blocks(F.col("n") - F.col("most.n")).alias("minor_blocks"), blocks(F.col("n")).alias("blocks")), "split-keys")
-    members = labelled.join(split, "key").join(signatures, "id")
-    tried = near.select("a", "b")
-    candidates = written(_cross_pairs(members).join(tried, ["a", "b"], "left_anti"), "cross-pairs")
-    more = written(confirmed(candidates, docs), "more-links")
+    split = written(split.select("center", F.col("most.label").alias("main"), blocks(F.col("n") - F.col("most.n")).alias("minor_blocks"), blocks(F.col("n")).alias("blocks")), "split-centers")
+    members = labelled.join(split, "center").join(texts, "id")
+    more = written(confirmed(written(_cross_links(members), "cross-links"), texts), "more-links")
     final = components(links.unionByName(tied).unionByName(more), "last-labels")
     sets = written(classes.join(final, "id", "left").select("set_hash", F.coalesce("label", "id").alias("label")), "set-labels")
     numbered = sketches.select("doc_id", "n_shingles", "set_hash").join(sets, "set_hash", "left")
