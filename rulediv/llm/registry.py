@@ -29,6 +29,12 @@ def op6_packing(spark, sf_dir):
     return pack(documents(spark, sf_dir), _tokenizer("word_bpe_49k.json"))
 
 
+def op2_suffix_dedup(spark, sf_dir):
+    from rulediv.llm.repeats import dedup_repeats
+
+    return dedup_repeats(documents(spark, sf_dir))
+
+
 def op3_toxicity(spark, sf_dir):
     from rulediv.llm.toxicity import score_toxicity
 
