@@ -53,6 +53,12 @@ def op7_mixing(spark, sf_dir):
     return mix(documents(spark, sf_dir))
 
 
+def op8_quality(spark, sf_dir):
+    from rulediv.llm.quality import classify_quality
+
+    return classify_quality(documents(spark, sf_dir))
+
+
 def op9_fingerprints(spark, sf_dir):
     from rulediv.llm.fingerprints import fingerprint_documents
 
@@ -66,7 +72,9 @@ def op4_near_duplicates(spark, sf_dir):
 
 
 def queries():
-    return {name: f for name, f in globals().items() if name.startswith("op")}
+    import corpus_pipeline
+
+    return {name: f for name, f in globals().items() if name.startswith("op") and callable(f)} | {"pipeline": corpus_pipeline.run}
 
 
 def oracle_sql():

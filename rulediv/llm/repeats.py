@@ -433,6 +433,13 @@ def dedup_repeats(docs: DataFrame) -> DataFrame:
     return cut_repeats(docs.select("doc_id", "text")).select("doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256")
 
 
+def keep_rest(docs: DataFrame) -> DataFrame:
+    """The rows with what is left of their texts, and n_chars counted anew where there is such a column. A row of whose text nothing is left goes; null and empty texts stay as they came."""
+    left = cut_repeats(docs, with_text=True)
+    names = [F.length("text").cast(docs.schema["n_chars"].dataType).alias("n_chars") if c == "n_chars" else F.col(c) for c in docs.columns]
+    return left.where((F.col("n_removed") < F.col("n_bytes")) | (F.col("n_bytes") == 0)).select(*names)
+
+
 def maximal_repeats(texts: list[bytes], least: int = LENGTH) -> list[tuple[bytes, list[tuple[int, int]]]]:
     """All maximal repeats of at least `least` bytes of a few texts, each with all its occurrences (text, start): the intervals of the full suffix array's tree that are left-diverse. For texts that fit a task; the corpus goes through `cut_repeats`."""
     suffixes = [(t[i:], k, i) for k, t in enumerate(texts) for i in range(len(t))]
