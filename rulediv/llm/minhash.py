@@ -1,6 +1,6 @@
 """Operator 4, MinHash near-dedup: a multi-index Hamming join of b-bit signatures.
 
-A set of shingles has a signature of 64 minhashes of 16 bits each. Of two sets with a similarity of at least the threshold, more than `MAX_ERRORS` signature places differ with a probability below 1e-8. The places are split into chunks such that, by the pigeonhole principle, a pair within `MAX_ERRORS` differs in at most one place of some chunk. Every chunk is therefore a key once for each of its places left out: the join on such keys finds all pairs within the distance. Pairs within it are confirmed on their full sets of shingles; components of confirmed links follow.
+A set of shingles has a signature of 48 minhashes of 16 bits each. Of two sets whose similarity just reaches the threshold, more than `MAX_ERRORS` signature places differ with a probability below 1e-7. The places are split into chunks such that, by the pigeonhole principle, a pair within `MAX_ERRORS` differs in at most one place of some chunk. Every chunk is therefore a key once for each of its places left out: the join on such keys finds all pairs within the distance. Pairs within it are confirmed on their full sets of shingles; components of confirmed links follow.
 
 Equal sets are one class and compared once. Keys shared by many classes are not turned into pairs of all with all. First every class is compared with the center, the least class, of each of its keys; after components of those links, only centers whose members lie in several components are looked at again, and there only pairs across components, in blocks of bounded size, of which only links leave a task."""
 
@@ -15,11 +15,12 @@ from rulediv.llm.shared import text_buffers, written
 
 WORDS = 5
 THRESHOLD = 85  # percent
-PLACES = 64
-MAX_ERRORS = 27
-CHUNKS = 14  # 2 x 14 > 27: some chunk has at most one error
+PLACES = 48
+MAX_ERRORS = 22
+CHUNKS = 12  # 2 x 12 > 22: some chunk has at most one error
 #: Rows of one side of a block of pairs.
 BLOCK = 1024
+BROADCAST_BYTES = 64 << 20
 _BLANK = np.zeros(256, bool)
 _BLANK[[0x20, 9, 10, 11, 12, 13]] = True
 _LOWER = np.arange(256, dtype=np.uint8)
@@ -81,7 +82,7 @@ def shingle_hashes(data: np.ndarray, offsets: np.ndarray) -> list[np.ndarray]:
 
 
 def signature(hashes: np.ndarray) -> np.ndarray:
-    """64 minhashes, 16 bits each."""
+    """48 minhashes, 16 bits each."""
     least = np.full(PLACES, np.uint64(2**64 - 1))
     for at in range(0, len(hashes), 512):
         least = np.minimum(least, (hashes[at : at + 512, None] * _TIMES + _PLUS).min(axis=0))
@@ -113,7 +114,7 @@ def _batches_of(batch: pa.RecordBatch, limit: int = 1 << 21):
 
 
 def sketch(docs: DataFrame) -> DataFrame:
-    """doc_id, n_shingles, set_hash (16 bytes over the sorted shingle hashes; null for an empty set) and sig (128 bytes)."""
+    """doc_id, n_shingles, set_hash (16 bytes over the sorted shingle hashes; null for an empty set) and sig (96 bytes)."""
     import hashlib
 
     def run(batches):
@@ -238,8 +239,10 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     used = written(keys.join(shared_keys, "key").select("key", "id", "center"), "used-keys")
     signatures = classes.select("id", "sig")
     stars = written(used.where("id <> center").select("id", "center").distinct(), "stars")
-    in_stars = stars.select("id").union(stars.select("center")).distinct()
-    texts = written(docs.select(F.col("doc_id").alias("id"), "text").join(in_stars, "id"), "star-texts")
+    in_stars = written(stars.select("id").union(stars.select("center")).distinct(), "star-ids")
+    # Ids of up to BROADCAST_BYTES go to the texts; more meet them in an exchange.
+    wanted = F.broadcast(in_stars) if in_stars.count() * 16 <= BROADCAST_BYTES else in_stars
+    texts = written(docs.select(F.col("doc_id").alias("id"), "text").join(wanted, "id"), "star-texts")
     near = _within(stars.join(signatures, "id").join(signatures.select(F.col("id").alias("center"), F.col("sig").alias("center_sig")), "center"))
     links = written(confirmed(near, texts), "links")
     # Rows of one id with several sets link these.
