@@ -2,8 +2,8 @@
 
 A suffix array of every byte would be many times the corpus. The array here is sparse: it holds the suffixes that start at anchors, the places whose 20-byte hash is the least of some 50-byte string's. Equal strings have equal anchors at equal offsets, so two documents that share a string of 50 bytes share an anchor in it.
 
-1. Documents fall into blocks of some megabytes. A block sends 32 bits of each anchor's hash to the bucket that the hash names, and hears which of them other documents have.
-2. For each shared anchor a block sends a record once: the 30 bytes before it and the 50 from it, with the least and greatest id of the block's documents that have it. An anchor that very many blocks have, such as one in a passage of a third of all documents, has no bounded set of records; there the block sends every 50-byte string over it as a record of its own, to the bucket of that string's hash, where equal strings meet as one record a block.
+1. Documents fall into blocks of some megabytes. A block sends 32 bits of each anchor's hash to the bucket that the hash names, and hears which of them other documents have. A 50-byte string over an anchor has 35 bytes from its start or 16 bytes before it; for shared anchors these two longer strings are asked for in the same way, as 20 bytes are often equal by chance.
+2. For each anchor with a shared longer string a block sends a record once: the 30 bytes before it and the 50 from it, with the least and greatest id of the block's documents that have it. An anchor that very many blocks have, such as one in a passage of a third of all documents, has no bounded set of records; there the block sends every 50-byte string over it as a record of its own, to the bucket of that string's hash, where equal strings meet as one record a block.
 3. A bucket sorts its records by what follows the anchor (suffix array with longest common prefixes) and by what precedes it, read backwards. A stack scan of the common prefixes gives the interval tree: each interval is a repeat with all its occurrences. An interval whose occurrences all have the same 30 bytes before the anchor is not left-diverse and is one repeat at every offset; others are divided by their left classes, offset by offset. The least id of a class is compared with those of its records, and the block hears where it is smaller.
 4. Blocks mark the bytes and cut them out.
 
@@ -26,8 +26,9 @@ LENGTH = 50
 ANCHOR = 20
 LEFT = LENGTH - ANCHOR
 RECORD = LEFT + LENGTH
+RIGHT_LONG, LEFT_LONG = 35, 16  # a string with less than 16 bytes before the anchor has 35 from it
 BLOCK_BYTES = 4 << 20
-BUCKET_BYTES = 4 << 20
+BUCKET_BYTES = 8 << 20
 #: An anchor in this many blocks is sent string by string.
 HOT_BLOCKS = 48
 _CHUNK = 1 << 19
@@ -109,18 +110,56 @@ class Block:
 
     def anchor_messages(self):
         """(bucket, values, whether two documents of the block have it)."""
-        names, first = np.unique(self.names, return_inverse=True)
+        return self._name_messages(self.names, self.owner)
+
+    def longer_messages(self, shared: np.ndarray):
+        """The same for the two longer strings of shared anchors."""
+        at = self._found_in(shared)
+        which, names = self._longer(at)
+        return self._name_messages(names, self.owner[which])
+
+    def _found_in(self, shared: np.ndarray) -> np.ndarray:
+        """Anchors whose names are in a sorted array."""
+        if not len(shared):
+            return _EMPTY
+        at = np.searchsorted(shared, self.names)
+        at[at == len(shared)] = 0
+        return np.flatnonzero(shared[at] == self.names)
+
+    def _longer(self, anchors: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Names of the anchors' longer strings, where the document has room for them: (anchor, name) arrays, right ones first."""
+        padded = np.concatenate([self.data, np.zeros(16, np.uint8)])
+        eights = np.lib.stride_tricks.as_strided(padded[:8].view("<u8"), (len(self.data) + 8,), (1,))
+        place, owner = self.places[anchors], self.owner[anchors]
+        right = np.flatnonzero(self.offsets[owner + 1] - place >= RIGHT_LONG)
+        left = np.flatnonzero(place - self.offsets[owner] >= LEFT_LONG)
+        hashes = []
+        for salt, begin, size in ((1, place[right], RIGHT_LONG), (2, place[left] - LEFT_LONG, LEFT_LONG + ANCHOR)):
+            h = np.full(len(begin), np.uint64(salt))
+            for i in (*range(0, size - 8, 8), size - 8):
+                h = _mixed(h + eights[begin + i])
+            hashes.append(h)
+        return np.concatenate([anchors[right], anchors[left]]), _bucket_and_value(np.concatenate(hashes), self.buckets)
+
+    def _name_messages(self, all_names: np.ndarray, owner: np.ndarray):
+        names, first = np.unique(all_names, return_inverse=True)
         low, high = np.full(len(names), np.iinfo(np.int64).max), np.full(len(names), np.iinfo(np.int64).min)
-        np.minimum.at(low, first, self.ids[self.owner])
-        np.maximum.at(high, first, self.ids[self.owner])
+        np.minimum.at(low, first, self.ids[owner])
+        np.maximum.at(high, first, self.ids[owner])
         for bucket, part in _runs(names >> np.uint64(32)):
             yield bucket, (names[part] & np.uint64(0xFFFFFFFF)).astype(np.uint32), (low != high)[part].astype(np.uint8)
 
-    def make_records(self, shared: np.ndarray, hot: np.ndarray) -> None:
-        """shared: names of shared anchors, sorted; hot: whether each goes string by string. Sets record bytes, and for each occurrence of a record its place and owner."""
-        at = np.searchsorted(shared, self.names)
-        at[at == len(shared)] = 0
-        found = np.flatnonzero(shared[at] == self.names) if len(shared) else _EMPTY
+    def make_records(self, shared: np.ndarray, hot: np.ndarray, longer: np.ndarray) -> None:
+        """shared: names of shared anchors, sorted; hot: whether each goes string by string; longer: sorted names of shared longer strings. Sets record bytes, and for each occurrence of a record its place and owner."""
+        found = self._found_in(shared)
+        which, names = self._longer(found)
+        if len(longer):
+            at = np.searchsorted(longer, names)
+            at[at == len(longer)] = 0
+            found = np.unique(which[longer[at] == names])
+        else:
+            found = _EMPTY
+        at = np.searchsorted(shared, self.names) if len(found) else _EMPTY
         cold = found[~hot[at[found]]] if len(found) else _EMPTY
         warm = found[hot[at[found]]] if len(found) else _EMPTY
         # Hot anchors: every 50-byte string of the document over them.
@@ -314,7 +353,7 @@ def _messages(rows, names=("bucket", "block", "a", "b", "c")) -> pa.Table:
 def _packed(x: np.ndarray) -> bytes:
     import zstandard
 
-    return zstandard.ZstdCompressor(level=1).compress(np.ascontiguousarray(x).tobytes())
+    return zstandard.ZstdCompressor(level=3).compress(np.ascontiguousarray(x).tobytes())
 
 
 def _unpacked(x: bytes, dtype) -> np.ndarray:
@@ -332,9 +371,9 @@ def _heard(table: pa.Table, kind: int):
         yield row
 
 
-def _shared_names(table: pa.Table) -> tuple[np.ndarray, np.ndarray]:
+def _shared_names(table: pa.Table, kind: int = 0) -> tuple[np.ndarray, np.ndarray]:
     names, hot = [np.zeros(0, np.uint64)], [np.zeros(0, bool)]
-    for row in _heard(table, 0):
+    for row in _heard(table, kind):
         values = np.frombuffer(row["a"], np.uint32)
         names.append(values.astype(np.uint64) | np.uint64(row["bucket"]) << np.uint64(32))
         hot.append(np.frombuffer(row["b"], np.uint8).astype(bool))
@@ -357,7 +396,13 @@ def cut_repeats(docs: DataFrame, with_text: bool = False) -> DataFrame:
         block = Block(table, n_buckets)
         return _messages([(b, key[0].as_py(), v.tobytes(), two.tobytes(), None) for b, v, two in block.anchor_messages()])
 
-    def share(key, table):
+    def longer(key, table, heard):
+        if not table.num_rows or not heard.num_rows:
+            return _messages([])
+        block = Block(table, n_buckets)
+        return _messages([(b, key[0].as_py(), v.tobytes(), two.tobytes(), None) for b, v, two in block.longer_messages(_shared_names(heard)[0])])
+
+    def share(key, table, kind=0):
         blocks = table.column("block").to_pylist()
         values = [np.frombuffer(x, np.uint32) for x in table.column("a").to_pylist()]
         two = np.concatenate([np.frombuffer(x, np.uint8) for x in table.column("b").to_pylist()]).astype(bool)
@@ -370,14 +415,20 @@ def cut_repeats(docs: DataFrame, with_text: bool = False) -> DataFrame:
             at += len(own)
             keep = several[mine]
             if keep.any():
-                rows.append((block, 0, key[0].as_py(), own[keep].tobytes(), (count[mine[keep]] >= HOT_BLOCKS).astype(np.uint8).tobytes(), None, None))
+                rows.append((block, kind, key[0].as_py(), own[keep].tobytes(), (count[mine[keep]] >= HOT_BLOCKS).astype(np.uint8).tobytes(), None, None))
         return _messages(rows, ("block", "kind", "bucket", "a", "b", "c", "d"))
 
+    def share_longer(key, table):
+        return share(key, table, 2)
+
+    def share_anchors(key, table):
+        return share(key, table, 0)
+
     def records(key, table, heard):
         if not table.num_rows or not heard.num_rows:
             return _messages([])
         block = Block(table, n_buckets)
-        block.make_records(*_shared_names(heard))
+        block.make_records(*_shared_names(heard), _shared_names(heard, 2)[0])
         return _messages([(b, key[0].as_py(), _packed(r), _packed(low), _packed(high)) for b, r, low, high in block.record_messages()])
 
     def compare(key, table):
@@ -401,7 +452,7 @@ def cut_repeats(docs: DataFrame, with_text: bool = False) -> DataFrame:
         block = Block(table, n_buckets)
         gone = np.zeros(len(block.data), bool)
         if heard.num_rows:
-            block.make_records(*_shared_names(heard))
+            block.make_records(*_shared_names(heard), _shared_names(heard, 2)[0])
             gone = block.removed([(r["bucket"], _unpacked(r["a"], np.uint32).astype(np.int64), np.frombuffer(r["b"], np.uint8), np.frombuffer(r["c"], np.uint8), _unpacked(r["d"], np.int64)) for r in _heard(heard, 1)])
         sizes, removed, spans, digests, texts = [], [], [], [], []
         for a, b in zip(block.offsets[:-1], block.offsets[1:]):
@@ -421,9 +472,10 @@ def cut_repeats(docs: DataFrame, with_text: bool = False) -> DataFrame:
             out = out.append_column(name, pa.array(values, kind))
         return out
 
-    # One plan: the exchange of the texts by block is made once and read by three steps.
+    # One plan: the exchange of the texts by block is made once and read by four steps.
     by_block = keyed.groupBy("block")
-    shared = by_block.applyInArrow(anchors, _MESSAGE).groupBy("bucket").applyInArrow(share, _REPLY)
+    shared = by_block.applyInArrow(anchors, _MESSAGE).groupBy("bucket").applyInArrow(share_anchors, _REPLY)
+    shared = shared.unionByName(by_block.cogroup(shared.groupBy("block")).applyInArrow(longer, _MESSAGE).groupBy("bucket").applyInArrow(share_longer, _REPLY))
     found = by_block.cogroup(shared.groupBy("block")).applyInArrow(records, _MESSAGE).groupBy("bucket").applyInArrow(compare, _REPLY)
     return by_block.cogroup(shared.unionByName(found).groupBy("block")).applyInArrow(cut, result)
 
