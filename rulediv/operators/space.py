@@ -9,7 +9,7 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from rulediv.plans.evaluate import WIDE
+from rulediv.plans.evaluate import WIDE, holds
 from rulediv.plans.rules import Predicate, Rule, Term, const, eq
 
 
@@ -46,11 +46,20 @@ class RuleSpace:
         parts = [p for name in body for p in self.by_name[name].predicates]
         return Rule((("t", self.relation), ("s", self.relation)), tuple(parts), self.by_name[head].predicates[0], name="+".join(sorted(body)) + "->" + head)
 
+    @property
+    def _unary(self) -> list[Predicate]:
+        """Distinct unary predicates of the space, by their text without the side."""
+        found = {str(p.rename({"s": "t"})): p.rename({"s": "t"}) for c in self.choices for p in c.predicates if p.unary}
+        return [found[k] for k in sorted(found)]
+
     @property
     def cells(self) -> DataFrame:
+        """vals: the values of all equality attributes as text; bits: which unary predicates hold; n: how many rows have both."""
         if self._cells is None:
-            attrs = sorted(set().union(*(c.attrs for c in self.choices)))
-            self._cells = self.frame.groupBy(*attrs).agg(F.count(F.lit(1)).alias("n")).cache()
+            self._attrs = sorted({a for c in self.choices if not c.predicates[0].unary for a in c.attrs})
+            bits = [F.coalesce(holds(p, prefix=False), F.lit(False)) for p in self._unary]
+            shown = self.frame.select(F.array(*(F.col(a).cast("string") for a in self._attrs)).alias("vals"), (F.array(*bits) if bits else F.array().cast("array<boolean>")).alias("bits"))
+            self._cells = shown.groupBy("vals", "bits").agg(F.count(F.lit(1)).alias("n")).cache()
         return self._cells
 
     def rows(self) -> int:
@@ -58,30 +67,21 @@ class RuleSpace:
             self._rows = self.frame.count()
         return self._rows
 
-    def _part(self, index: int, part: int, names: tuple[str, ...]):
-        """A struct (rule, part, key, whether the cell fits t, s) of a cell, or null where an equality's attribute is."""
-        keys = sorted(n for n in names if len(self.by_name[n].predicates) == 1 and not self.by_name[n].predicates[0].unary)
-        sides = []
-        for v in "ts":
-            fits = [p for n in names for p in self.by_name[n].predicates if p.unary and p.left.var == v]
-            ok = F.lit(True)
-            for p in fits:
-                c = F.col(p.left.attr)
-                ok = ok & F.coalesce({"=": c == p.right, "<>": c != p.right, "<": c < p.right, "<=": c <= p.right, ">": c > p.right, ">=": c >= p.right}[p.op], F.lit(False))
-            sides.append(ok)
-        key = F.array(*(F.col(k).cast("string") for k in keys)) if keys else F.array().cast("array<string>")
-        known = F.lit(True)
-        for k in keys:
-            known = known & F.col(k).isNotNull()
-        return F.when(known, F.struct(F.lit(index).alias("rule"), F.lit(part).alias("part"), key.alias("key"), sides[0].alias("t"), sides[1].alias("s")))
-
-    def evaluate(self, nodes: list[tuple[tuple[str, ...], str]], chunk: int = 64) -> dict:
-        """(body, head) -> (pairs that satisfy the body, pairs that satisfy the rule). Only what is not known yet is counted, `chunk` rules a job; what reaches the driver is two numbers a rule."""
+    def _part(self, index: int, part: int, names: tuple[str, ...]) -> tuple:
+        """(rule, part, places of its key in vals, places in bits that t and s need)."""
+        place = {str(p): i for i, p in enumerate(self._unary)}
+        keys = sorted(self._attrs.index(n) for n in names if not self.by_name[n].predicates[0].unary)
+        sides = [[place[str(p.rename({"s": "t"}))] for n in names for p in self.by_name[n].predicates if p.unary and p.left.var == v] for v in "ts"]
+        return index, part, keys, *sides
+
+    def evaluate(self, nodes: list[tuple[tuple[str, ...], str]], chunk: int = 256) -> dict:
+        """(body, head) -> (pairs that satisfy the body, pairs that satisfy the rule). Only what is not known yet is counted, `chunk` rules a job, which meet the cells as a broadcast table of that many rows; what reaches the driver is two numbers a rule."""
         todo = sorted({(b, h) for b, h in nodes} - set(self._known))
         for at in range(0, len(todo), chunk):
-            part = todo[at : at + chunk]
+            part, cells = todo[at : at + chunk], self.cells
             marks = [self._part(i, j, names) for i, (b, h) in enumerate(part) for j, names in enumerate((b, (*b, h)))]
-            shown = self.cells.select("n", F.explode(F.array_compact(F.array(*marks))).alias("m")).select("n", "m.*")
+            table = cells.sparkSession.createDataFrame(marks, "rule int, part int, keys array<int>, t array<int>, s array<int>")
+            shown = cells.crossJoin(F.broadcast(table)).where("forall(keys, i -> vals[i] IS NOT NULL)").selectExpr("n", "rule", "part", "transform(keys, i -> vals[i]) AS key", "forall(t, i -> bits[i]) AS t", "forall(s, i -> bits[i]) AS s").where("t OR s")
             sums = shown.groupBy("rule", "part", "key").agg(F.sum(F.when(F.col("t"), F.col("n"))).alias("n_t"), F.sum(F.when(F.col("s"), F.col("n"))).alias("n_s"), F.sum(F.when(F.col("t") & F.col("s"), F.col("n"))).alias("n_both"))
             pairs = F.col("n_t").cast(WIDE) * F.col("n_s").cast(WIDE)
             if self.pair_mode == "distinct":
