@@ -107,6 +107,10 @@ class TupleCoverage:
     def __init__(self, counter, universe: float):
         self.counter, self.universe, self.known = counter, float(universe), {}
 
+    def prefetch(self, rules, chosen):
+        if hasattr(self.counter, "prefetch"):
+            self.counter.prefetch(rules, chosen)
+
     def value(self, rules):
         return sum(self.gain(r, rules[:i]) for i, r in enumerate(rules))
 
@@ -129,6 +133,11 @@ class Combined:
     def __init__(self, parts: list, weights: list[float] | None = None):
         self.parts, self.weights = parts, weights or [1.0 / len(parts)] * len(parts)
 
+    def prefetch(self, rules, chosen):
+        for p in self.parts:
+            if hasattr(p, "prefetch"):
+                p.prefetch(rules, chosen)
+
     def _sum(self, name, *args):
         return sum(w * getattr(p, name)(*args) for p, w in zip(self.parts, self.weights))
 

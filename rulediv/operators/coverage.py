@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import math
+from decimal import Decimal
 from itertools import combinations
 
 import numpy as np
@@ -41,15 +42,23 @@ class CountedGain:
         body, _, head = rule.rule_id.partition("->")
         return frozenset(body.split("+")) | {head}
 
+    def prefetch(self, rules: list[Rule], chosen: list[Rule]) -> None:
+        """Count what several rules' gains need in one job."""
+        self.space.evaluate([node for r in rules for _, node in self._terms(r, chosen)])
+
     def __call__(self, rule: Rule, chosen: list[Rule]) -> int:
+        terms = self._terms(rule, chosen)
+        counts = self.space.evaluate([node for _, node in terms])
+        return sum(sign * counts[node][1] for sign, node in terms)
+
+    def _terms(self, rule: Rule, chosen: list[Rule]) -> list:
         own, head = self._names(rule), rule.rule_id.partition("->")[2]
         terms = []
         for n in range(len(chosen) + 1):
             for some in combinations(chosen, n):
                 names = own.union(*(self._names(r) for r in some))
                 terms.append(((-1) ** n, (tuple(sorted(names - {head}, key=self.space.order.__getitem__)), head)))
-        counts = self.space.evaluate([node for _, node in terms])
-        return sum(sign * counts[node][1] for sign, node in terms)
+        return terms
 
 
 def sample_size(error: float, doubt: float) -> int:
@@ -57,51 +66,62 @@ def sample_size(error: float, doubt: float) -> int:
     return math.ceil(math.log(2 / doubt) / (2 * error**2))
 
 
-def sampled_gain(space: RuleSpace, rule: Rule, chosen: list[Rule], m: int, seed: int = 0) -> tuple[float, float]:
-    """Estimated gain and its standard error from m pairs drawn uniformly, with replacement, from the rule's pairs, without building them.
+def sample_pairs(space: RuleSpace, rule: Rule, m: int, seed: int = 0) -> tuple[int, tuple[str, ...], list[int]]:
+    """The number of the rule's pairs, the space's equality attributes, and for each of m pairs drawn uniformly with replacement the mask of attributes on which its tuples agree; no pair is built that is not drawn.
 
     Groups of the rule's key are drawn in proportion to their squares: m points fall on the running sum of squares, kept per partition with the partitions' totals as offsets. A drawn pair is two ranks in its group; members are ranked in hit groups only. What is broadcast and collected is bounded by m."""
     names = sorted(CountedGain._names(rule))
-    attrs = sorted(set().union(*(CountedGain._names(r) for r in [rule, *chosen])))
+    attrs = tuple(sorted(c.name for c in space.choices if not c.predicates[0].unary))
     rows = space.frame.select("tid", *attrs).where(" AND ".join(f"{a} IS NOT NULL" for a in names))
     groups = rows.groupBy(*names).agg(F.count(F.lit(1)).alias("n")).withColumn("part", F.pmod(F.xxhash64(*names), F.lit(64)))
     totals = {r["part"]: int(r["w"]) for r in groups.groupBy("part").agg(F.sum(F.col("n").cast("decimal(38,0)") * F.col("n")).alias("w")).collect()}
     whole = sum(totals.values())
     if not whole:
-        return 0.0, 0.0
+        return 0, attrs, []
     rng = np.random.default_rng(seed)
     points = sorted(int(x * whole) for x in rng.random(m))
     starts, at = [], 0
     for part in sorted(totals):
-        starts.append((part, at))
+        starts.append((part, Decimal(at)))
         at += totals[part]
     spark = space.frame.sparkSession
     offsets = F.broadcast(spark.createDataFrame(starts, "part long, start decimal(38,0)"))
     run = Window.partitionBy("part").orderBy(*names).rowsBetween(Window.unboundedPreceding, 0)
     placed = groups.join(offsets, "part").withColumn("hi", F.sum(F.col("n").cast("decimal(38,0)") * F.col("n")).over(run) + F.col("start")).withColumn("lo", F.col("hi") - F.col("n") * F.col("n"))
-    drawn = F.broadcast(spark.createDataFrame([(i, p) for i, p in enumerate(points)], "draw int, point decimal(38,0)"))
+    drawn = F.broadcast(spark.createDataFrame([(i, Decimal(p)) for i, p in enumerate(points)], "draw int, point decimal(38,0)"))
     hit = placed.join(drawn, (F.col("point") >= F.col("lo")) & (F.col("point") < F.col("hi"))).select("draw", *names, F.floor((F.col("point") - F.col("lo")) / F.col("n")).cast("long").alias("i"), F.pmod(F.col("point") - F.col("lo"), F.col("n")).cast("long").alias("j"))
     hit = hit.cache()
     ranked = rows.join(F.broadcast(hit.select(*names).distinct()), names, "left_semi").withColumn("rank", F.row_number().over(Window.partitionBy(*names).orderBy("tid")) - 1)
     side = lambda v, rank: ranked.select(*names, F.col("rank").alias(rank), F.struct(*attrs).alias(v))
     pairs = hit.join(side("t", "i"), [*names, "i"]).join(side("s", "j"), [*names, "j"])
-    free = F.lit(True)
-    for r in chosen:
-        covered = F.lit(True)
-        for a in sorted(CountedGain._names(r)):
-            covered = covered & F.coalesce(F.col(f"t.{a}") == F.col(f"s.{a}"), F.lit(False))
-        free = free & ~covered
-    n, new = pairs.agg(F.count(F.lit(1)), F.sum(F.when(free, 1).otherwise(0))).first()
+    agree = sum((F.when(F.col(f"t.{a}") == F.col(f"s.{a}"), F.lit(1 << i).cast("long")).otherwise(F.lit(0)) for i, a in enumerate(attrs)), F.lit(0).cast("long"))
+    masks = [r["m"] for r in pairs.select(agree.alias("m")).collect()]
     hit.unpersist()
-    share = (new or 0) / n
-    return whole * share, whole * math.sqrt(max(share * (1 - share), 0.0) / n)
+    return whole, attrs, masks
+
+
+def gain_from(sample: tuple[int, tuple[str, ...], list[int]], chosen: list[Rule]) -> tuple[float, float]:
+    """Estimated gain over chosen rules and its standard error, from a rule's sample."""
+    whole, attrs, masks = sample
+    if not masks:
+        return 0.0, 0.0
+    needed = [sum(1 << attrs.index(a) for a in CountedGain._names(r)) for r in chosen]
+    share = sum(1 for m in masks if not any(m & n == n for n in needed)) / len(masks)
+    return whole * share, whole * math.sqrt(share * (1 - share) / len(masks))
+
+
+def sampled_gain(space: RuleSpace, rule: Rule, chosen: list[Rule], m: int, seed: int = 0) -> tuple[float, float]:
+    """Estimated gain and its standard error from m fresh pairs."""
+    return gain_from(sample_pairs(space, rule, m, seed), chosen)
 
 
 class SampledGain:
-    """`sampled_gain` as a counter for tuple coverage."""
+    """A counter for tuple coverage that draws a rule's pairs once; later rounds only test the remembered sample against the newly chosen rules, on the driver."""
 
     def __init__(self, space: RuleSpace, m: int = 2000, seed: int = 0):
-        self.space, self.m, self.seed = space, m, seed
+        self.space, self.m, self.seed, self.samples = space, m, seed, {}
 
     def __call__(self, rule, chosen):
-        return sampled_gain(self.space, rule, chosen, self.m, self.seed)[0]
+        if rule.rule_id not in self.samples:
+            self.samples[rule.rule_id] = sample_pairs(self.space, rule, self.m, self.seed)
+        return gain_from(self.samples[rule.rule_id], chosen)[0]

@@ -156,8 +156,7 @@ def mine_topk_diverse(space: RuleSpace, k: int, sigma: int, eta: float, lam: flo
 
         def consider(f: Found, best):
             """The better of the best so far and this rule; its diversity is computed only if the bound lets it win."""
-            remembered = gains.get(f.rule.rule_id, 0.0 if not isinstance(diversity, NoDiversity) else 0.0)
-            bound = lam * unit * rel(f) + (1 - lam) * (remembered if f.rule.rule_id in gains else max(0.0, _top_gain(diversity)))
+            bound = lam * unit * rel(f) + (1 - lam) * gains.get(f.rule.rule_id, _top_gain(diversity))
             if "lazy" in prune and best is not None and bound < best[0] - EPS:
                 counters["lazy_skips"] += 1
                 return best
@@ -167,6 +166,8 @@ def mine_topk_diverse(space: RuleSpace, k: int, sigma: int, eta: float, lam: flo
             trace.append((turn, f.rule.rule_id, float(rel(f)), float(gain), float(score), "past", "scored"))
             return (score, f) if better(score, f, best) else best
 
+        ahead = getattr(diversity, "prefetch", lambda rules, chosen: None)
+        ahead([f.rule for node, f in state.past.items() if node not in picked], rules())
         for node, f in sorted(state.past.items(), key=lambda x: x[1].key):
             if node not in picked:
                 best = consider(f, best)
@@ -193,6 +194,7 @@ def mine_topk_diverse(space: RuleSpace, k: int, sigma: int, eta: float, lam: flo
                 for node, (x, n) in space.evaluate(fresh).items():
                     counted[node] = Found(space.rule(*node), *node, x, n)
                     counters["evaluated"] += 1
+                ahead([counted[n].rule for n in group if n[0] and counted[n].supp >= sigma], rules())
                 for node in group:
                     if not node[0]:
                         best_bound = None  # a root has no body yet: always expanded
@@ -376,7 +378,7 @@ def rerank_mmr(found: list[Found], k: int, lam: float, relevance, similarity) ->
 def mine_maxmin_two_runs(space, k, sigma, eta, lam, relevance, diversity, max_len=3) -> MiningResult:
     """For Max-Min diversity: one run on relevance alone and one on diversity alone; the better under the true weight. Never below a quarter of the best."""
     runs = [mine_topk_diverse(space, k, sigma, eta, x, relevance, diversity, max_len) for x in (1.0, 0.0)]
-    score = lambda run: objective([f.rule for f in run.rules], {f.rule.rule_id: relevance(f) for f in run.rules}.__getitem__ if False else (lambda r, m={f.rule.rule_id: relevance(f) for f in run.rules}: m[r.rule_id]), diversity, lam, k)
+    score = lambda run: _value(run.rules, relevance, diversity, lam, k)
     best = max(runs, key=score)
     best.value = score(best)
     return best

@@ -6,17 +6,18 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-_QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
-_ORACLES: dict[str, str] = {}
+from rulediv.workloads import apply_queries, mining_queries, operator_queries, quality_queries, relevance_queries, stream_queries
+
+_PARTS = (quality_queries, mining_queries, relevance_queries, apply_queries, operator_queries, stream_queries)
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return _QUERIES
+    return {name: f for part in _PARTS for name, f in part.QUERIES.items()}
 
 
 def oracle_sql() -> dict[str, str]:
-    return _ORACLES
+    return {name: sql for part in _PARTS for name, sql in part.ORACLES.items()}
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
-    raise NotImplementedError
+    return mining_queries.QUERIES["q_topk_diverse_all"](spark, sf_dir)
