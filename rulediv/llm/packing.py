@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 import zlib
-from itertools import chain
+from itertools import chain, repeat
 
 import numpy as np
 import pyarrow as pa
@@ -17,7 +17,7 @@ from rulediv.llm.shared import text_buffers, written
 MAX_TOKENS = 2048
 END_ID = 1
 #: Distinct words whose ids a worker remembers.
-REMEMBERED = 800_000
+REMEMBERED = 1_100_000
 BATCH_BYTES = 1 << 20
 
 
@@ -98,14 +98,17 @@ class WordIds:
                 own = text.lower().split()
             words += own
             counts.append(len(own))
-        index = self.index
-        new = [w for w in dict.fromkeys(words) if w not in index]
-        if new:
-            if len(index) + len(new) > REMEMBERED:
+        look = lambda some: np.fromiter(map(self.index.get, some, repeat(-1)), np.int64, len(some))
+        which = look(words)
+        unknown = np.flatnonzero(which < 0)
+        if len(unknown):
+            new = [words[i] for i in unknown]
+            distinct = list(dict.fromkeys(new))
+            if len(self.index) + len(distinct) > REMEMBERED:
                 self.forget()
-                index, new = self.index, list(dict.fromkeys(words))
-            self._learn(new)
-        which = np.fromiter(map(index.__getitem__, words), np.int64, len(words))
+                new, unknown, distinct = words, slice(None), list(dict.fromkeys(words))
+            self._learn(distinct)
+            which[unknown] = look(new)
         sizes = self.sizes[which]
         ends = np.concatenate([[0], np.cumsum(sizes)])
         flat = self.flat[np.repeat(self.starts[which] - ends[:-1], sizes) + np.arange(ends[-1])]
