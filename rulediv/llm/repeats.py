@@ -29,8 +29,8 @@ RECORD = LEFT + LENGTH
 RIGHT_LONG, LEFT_LONG = 35, 16  # a string with less than 16 bytes before the anchor has 35 from it
 BLOCK_BYTES = 4 << 20
 BUCKET_BYTES = 8 << 20
-#: An anchor in this many blocks is sent string by string.
-HOT_BLOCKS = 48
+#: An anchor in this many blocks is sent string by string. Below it, a bucket holds at most the records of so many blocks for an anchor; string by string costs up to 31 records in place of one.
+HOT_BLOCKS = 512
 _CHUNK = 1 << 19
 _NO_LEFT, _NO_RIGHT = 0xFF, 0xFE  # never in UTF-8
 _EMPTY = np.zeros(0, np.int64)
