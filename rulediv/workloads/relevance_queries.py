@@ -1,2 +1,119 @@
-"""placeholder"""
+"""The relevance pipeline over PROFILE: graph, cleaning, labels, training and its comparisons; construction of the predicate space."""
+
+from __future__ import annotations
+
+import numpy as np
+from pyspark.sql import functions as F
+
+from rulediv.functions import relevance as rel
+from rulediv.operators import construct
+from rulediv.operators.apply import clean_with_known_rules
+from rulediv.operators.mine import mine_all_rules
+from rulediv.plans.evaluate import Relations
+from rulediv.sources.planted import relation, relation_sql
+from rulediv.workloads.common import PROFILE_ATTRS, SEGMENT_CODE, profile_space, relations, sigma_from_ratio
+
 QUERIES, ORACLES = {}, {}
+PROFILE = f"({relation_sql('profile')})"
+GRAPH_ATTRS = ["nation", "region", "segment", "seg_code"]
+
+QUERIES["q_graph_attr_edges"] = lambda s, d: rel.attribute_edges(relation(s, d, "profile"), GRAPH_ATTRS)
+ORACLES["q_graph_attr_edges"] = " UNION ALL ".join(f"SELECT concat('t', tid) AS src, '{a}' AS label, concat('{a}=', {a}) AS dst FROM {PROFILE} WHERE {a} IS NOT NULL" for a in GRAPH_ATTRS)
+QUERIES["q_graph_pred_edges"] = lambda s, d: rel.predicate_edges(relation(s, d, "profile"), ["nation", "postcode"]).groupBy("label").agg(F.count(F.lit(1)).alias("n"))
+ORACLES["q_graph_pred_edges"] = " UNION ALL ".join(f"SELECT '{a}=' AS label, count(*) AS n FROM {PROFILE} x, {PROFILE} y WHERE x.{a} = y.{a} AND x.tid < y.tid" for a in ("nation", "postcode"))
+QUERIES["q_clean_majority"] = lambda s, d: clean_with_known_rules(relations(s, d, "profile"), "profile", [SEGMENT_CODE]).select("tid", "seg_code")
+ORACLES["q_clean_majority"] = f"SELECT p.tid, m.seg_code FROM {PROFILE} p JOIN (SELECT segment, arg_min(seg_code, (-n, seg_code)) AS seg_code FROM (SELECT segment, seg_code, count(*) AS n FROM {PROFILE} GROUP BY ALL) GROUP BY segment) m USING (segment)"
+
+
+def error_counts(rels: Relations, rules, measure: str):
+    """(rule_id, errors) of rules on one relation, all in one plan: errors of a functional dependency follow from group sizes alone for G1 and G3, and from groups with several values for G2."""
+    out = None
+    name = rules[0].atoms[0][1]
+    frame = rels[name]
+    for r in rules:
+        keys, head = [p.left.attr for p in r.body], r.head.left.attr
+        known = frame.where(" AND ".join(f"{k} IS NOT NULL" for k in keys))
+        classes = known.groupBy(*keys, head).agg(F.count(F.lit(1)).alias("n")).withColumn("live", F.when(F.col(head).isNotNull(), F.col("n")).otherwise(0))
+        groups = classes.groupBy(*keys).agg(F.sum("n").alias("n"), F.sum(F.col("live") * F.col("live")).alias("same"), F.max("live").alias("top"))
+        count = {"G1": F.col("n") * F.col("n") - F.col("same"), "G2": F.when(F.col("same") < F.col("n") * F.col("n"), F.col("n")).otherwise(0), "G3": F.col("n") - F.col("top")}[measure]
+        part = groups.agg(F.coalesce(F.sum(count), F.lit(0)).cast("long").alias("errors")).select(F.lit(r.rule_id).alias("rule_id"), "errors")
+        out = part if out is None else out.unionByName(part)
+    return out
+
+
+def _some_rules(spark, sf_dir):
+    space = profile_space(spark, sf_dir, ("nation", "region", "segment", "seg_code", "currency"), ("region", "seg_code", "currency"))
+    return [space.rule((a,), h) for h in space.heads for a in ("nation", "segment", "region") if a != h]
+
+
+for _m in ("G1", "G2", "G3"):
+    QUERIES[f"q_label_pairs_{_m.lower()}"] = lambda s, d, m=_m: error_counts(relations(s, d, "profile"), _some_rules(s, d), m)
+
+
+def _count_sql(m: str) -> str:
+    rows = []
+    for h in ("region", "seg_code", "currency"):
+        for a in ("nation", "segment", "region"):
+            if a != h:
+                pairs = f"SELECT x.tid AS t, y.tid AS s FROM {PROFILE} x, {PROFILE} y WHERE x.{a} = y.{a} AND NOT coalesce(x.{h} = y.{h}, false)"
+                value = {"G1": f"(SELECT count(*) FROM ({pairs}))", "G2": f"(SELECT count(DISTINCT u) FROM (SELECT unnest([t, s]) AS u FROM ({pairs})))", "G3": f"(SELECT CAST(sum(n) - sum(top) AS BIGINT) FROM (SELECT sum(c) AS n, max(c) AS top FROM (SELECT {a}, {h}, count(*) AS c FROM {PROFILE} GROUP BY ALL) GROUP BY {a}))"}[m]
+                rows.append(f"SELECT '{a}->{h}' AS rule_id, CAST({value} AS BIGINT) AS errors")
+    return " UNION ALL ".join(rows)
+
+
+for _m in ("G1", "G2", "G3"):
+    ORACLES[f"q_label_pairs_{_m.lower()}"] = _count_sql(_m)
+
+
+def training_set(spark, sf_dir, n_sample=20_000, measure="G2", cap=200):
+    """Rules mined from a sample, with their numbers of errors in it after the known rule has cleaned it, and the embeddings of its graph."""
+    dirty = rel.sample_tuples(relation(spark, sf_dir, "profile"), n_sample).cache()
+    clean = clean_with_known_rules(Relations({"profile": dirty}), "profile", [SEGMENT_CODE]).cache()
+    space = profile_space(spark, sf_dir, PROFILE_ATTRS, ("region", "currency", "nation", "seg_code", "segment", "dial"), frame=dirty)
+    found = mine_all_rules(space, sigma_from_ratio(1e-4, space.rows()), 0.5, 2, cap=cap)
+    cleaned = profile_space(spark, sf_dir, PROFILE_ATTRS, space.heads, frame=clean)
+    counts = cleaned.evaluate([(f.body, f.head) for f in found])
+    errors = np.array([counts[(f.body, f.head)][0] - counts[(f.body, f.head)][1] for f in found]) if measure == "G1" else np.array([0])
+    if measure != "G1":
+        table = {r["rule_id"]: r["errors"] for r in error_counts(Relations({"profile": clean}), [f.rule for f in found], measure).collect()}
+        errors = np.array([table[f.rule.rule_id] for f in found])
+    edges = rel.attribute_edges(dirty.limit(500), list(PROFILE_ATTRS)).union(rel.predicate_edges(dirty.limit(500), list(PROFILE_ATTRS), cap=2000)).collect()
+    both = [(e["src"], f"{e['label'].rstrip('=')}=", e["dst"]) for e in edges]
+    return [f.rule for f in found], errors, rel.train_graph_embedding(sorted(both), 32)
+
+
+def q_pair_accuracy(spark, sf_dir):
+    """Held-out pair accuracy of the model, of its text-initialised and subjective variants, and of the text classifier."""
+    rules, errors, embedding = training_set(spark, sf_dir, measure="G1", cap=120)
+    pairs, labels = rel.label_pairs(rel.make_pairs(len(rules), 1000, 1), errors)
+    cut = int(0.8 * len(pairs))
+    names = sorted({n for r in rules for n in (*rel.predicate_names(r)[0], rel.predicate_names(r)[1])})
+    text = rel.text_embedding(names, 32)
+    rows = [
+        ("data embeddings", rel.pair_accuracy(rel.RelevanceModel.fresh(embedding, 32).fit(rules, pairs[:cut], labels[:cut], 120, rate=0.005), rules, pairs[cut:], labels[cut:])),
+        ("text embeddings", rel.pair_accuracy(rel.RelevanceModel.fresh(text, 32).fit(rules, pairs[:cut], labels[:cut], 120, rate=0.005), rules, pairs[cut:], labels[cut:])),
+        ("subjective", rel.pair_accuracy(rel.subjective_model(rules, pairs[:cut], labels[:cut], 30), rules, pairs[cut:], labels[cut:])),
+        ("text pairs", rel.TextPairModel().fit(rules, pairs[:cut], labels[:cut]).accuracy(rules, pairs[cut:], labels[cut:])),
+    ]
+    return spark.createDataFrame(rows, "model string, accuracy double")
+
+
+def q_relevance_scores(spark, sf_dir):
+    """Calibrated scores of the training rules; none above the learned bound."""
+    rules, errors, embedding = training_set(spark, sf_dir, measure="G1", cap=120)
+    pairs, labels = rel.label_pairs(rel.make_pairs(len(rules), 1000, 1), errors)
+    model = rel.RelevanceModel.fresh(embedding, 32).fit(rules, pairs, labels, 60, rate=0.005)
+    return spark.createDataFrame([(r.rule_id, int(e), round(model.score(r), 6)) for r, e in zip(rules, errors)], "rule_id string, errors long, score double")
+
+
+QUERIES |= {"q_pair_accuracy": q_pair_accuracy, "q_relevance_scores": q_relevance_scores}
+
+# Space construction
+QUERIES["q_categorical_constants"] = lambda s, d: construct.categorical_constants(relation(s, d, "profile"), ["nation", "segment", "region", "era"], 30, 20)
+ORACLES["q_categorical_constants"] = " UNION ALL ".join(f"SELECT '{a}' AS attr, {a} AS value, count(*) AS n FROM {PROFILE} WHERE {a} IS NOT NULL GROUP BY {a} HAVING count(*) >= 20" for a in ("nation", "segment", "region", "era"))
+QUERIES["q_tree_thresholds"] = lambda s, d: construct.tree_thresholds(relation(s, d, "parts"), "psize", "band", 3)
+QUERIES["q_value_overlap_pairs"] = lambda s, d: construct.value_overlap(relations(s, d, "profile", "nation", "region"), {"profile": ["nation", "region", "segment"], "nation": ["n_name"], "region": ["r_name"]}, 0.5)
+_cols = [("profile", "nation", PROFILE), ("profile", "region", PROFILE), ("profile", "segment", PROFILE), ("nation", "n_name", "nation"), ("region", "r_name", "region")]
+ORACLES["q_value_overlap_pairs"] = "WITH v AS (" + " UNION ALL ".join(f"SELECT DISTINCT '{r}.{a}' AS attr, {a} AS value FROM {src}" for r, a, src in _cols) + """), n AS (SELECT attr, count(*) AS n FROM v GROUP BY attr)
+SELECT a, b, round(c / (x.n + y.n - c)::DOUBLE, 6) AS overlap FROM (SELECT l.attr AS a, r.attr AS b, count(*) AS c FROM v l JOIN v r ON l.value = r.value AND l.attr < r.attr GROUP BY ALL) JOIN n x ON x.attr = a JOIN n y ON y.attr = b WHERE c / (x.n + y.n - c)::DOUBLE >= 0.5"""
+QUERIES["q_glasso_select"] = lambda s, d: construct.select_predicates(relation(s, d, "profile"), list(PROFILE_ATTRS), ["region"], 0.02)
