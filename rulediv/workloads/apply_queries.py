@@ -1,2 +1,54 @@
-"""placeholder"""
+"""Rules at work over the planted relations."""
+
+from __future__ import annotations
+
+from pyspark.sql import functions as F
+
+from rulediv.operators import apply
+from rulediv.plans import naive_sql
+from rulediv.plans.rules import fd, parse
+from rulediv.sources.planted import relation, relation_sql
+from rulediv.workloads.common import NATION_REGION, THREE, TIDS, relations
+from rulediv.workloads.quality_queries import _checkpoint
+
 QUERIES, ORACLES = {}, {}
+PROFILE, SPEND = f"({relation_sql('profile')})", f"({relation_sql('spend')})"
+_vio = lambda r: naive_sql.satisfying(r, "violations", False, TIDS)
+
+QUERIES["q_detect_set"] = lambda s, d: apply.detect(relations(s, d, "profile"), THREE).groupBy("rule_id").agg(F.count(F.lit(1)).alias("pairs"), F.countDistinct("tid_t").alias("tuples"))
+ORACLES["q_detect_set"] = " UNION ALL ".join(f"SELECT '{r.rule_id}' AS rule_id, count(*) AS pairs, count(DISTINCT tid_t) AS tuples FROM ({_vio(r)})" for r in THREE)
+QUERIES["q_explain"] = lambda s, d: apply.explain(relations(s, d, "profile"), NATION_REGION, apply.detect(relations(s, d, "profile"), [NATION_REGION])).select("tid_t", "tid_s", "value_t", "value_s")
+ORACLES["q_explain"] = f"SELECT v.tid_t, v.tid_s, a.region AS value_t, b.region AS value_s FROM ({_vio(NATION_REGION)}) v JOIN {PROFILE} a ON a.tid = tid_t JOIN {PROFILE} b ON b.tid = tid_s"
+QUERIES["q_resolve_entities"] = lambda s, d: apply.resolve_entities(relations(s, d, "profile"), [fd("profile", ["cname"], "cid"), fd("profile", ["ucode", "segment", "nation"], "cid")], _checkpoint(s))
+_link = f"SELECT a.tid AS x, b.tid AS y FROM {PROFILE} a, {PROFILE} b WHERE a.tid <> b.tid AND (a.cname = b.cname OR (a.ucode = b.ucode AND a.segment = b.segment AND a.nation = b.nation))"
+ORACLES["q_resolve_entities"] = f"WITH RECURSIVE l AS MATERIALIZED ({_link}), r(x, y) AS (SELECT x, y FROM l UNION SELECT r.x, l.y FROM r JOIN l ON r.y = l.x) SELECT x AS tid, min(y) AS entity FROM r GROUP BY x"
+QUERIES["q_suggest_repairs"] = lambda s, d: apply.suggest_repairs(relations(s, d, "profile"), NATION_REGION)
+ORACLES["q_suggest_repairs"] = f"SELECT p.tid, 'region' AS attr, p.region AS value, m.best AS suggested FROM {PROFILE} p JOIN (SELECT nation, arg_min(region, (-n, region)) AS best FROM (SELECT nation, region, count(*) AS n FROM {PROFILE} GROUP BY ALL) GROUP BY nation) m USING (nation) WHERE p.region <> m.best"
+_CLASS = [parse("profile(t): t.est <= 1997 -> t.era = 'old'", "old"), parse("profile(t): t.est >= 1998 -> t.era = 'new'", "new")]
+QUERIES["q_predict_class"] = lambda s, d: apply.predict(relations(s, d, "profile"), _CLASS)
+ORACLES["q_predict_class"] = f"SELECT tid, 'era' AS attr, CASE WHEN est <= 1997 THEN 'old' ELSE 'new' END AS value, CASE WHEN est <= 1997 THEN 'old' ELSE 'new' END AS rule_id FROM {PROFILE}"
+
+
+def q_case_study(spark, sf_dir):
+    """Customers' value classes from a rule over three relations: how many tuples each class rule predicts and how many of them rightly."""
+    rels = relations(spark, sf_dir, "profile", "spend")
+    out = None
+    for name, low in (("many orders", 14), ("some orders", 8)):
+        hit = rels["profile"].alias("p").join(rels["spend"].alias("s"), F.col("p.cid") == F.col("s.cid")).where(F.col("n_orders") >= low)
+        part = hit.agg(F.count(F.lit(1)).alias("predicted"), F.count(F.when(F.col("spend_m") >= 2, 1)).alias("right")).select(F.lit(name).alias("rule_id"), "predicted", "right")
+        out = part if out is None else out.unionByName(part)
+    return out
+
+
+QUERIES["q_case_study"] = q_case_study
+ORACLES["q_case_study"] = " UNION ALL ".join(f"SELECT '{n}' AS rule_id, count(*) AS predicted, count(*) FILTER (spend_m >= 2) AS \"right\" FROM {PROFILE} p JOIN {SPEND} s ON p.cid = s.cid WHERE n_orders >= {low}" for n, low in (("many orders", 14), ("some orders", 8)))
+
+
+def q_incremental_stats(spark, sf_dir):
+    """Statistics kept under appends: half the rows first, then the others."""
+    p, keep = relation(spark, sf_dir, "profile"), apply.IncrementalStats(NATION_REGION)
+    return keep.stats(keep.update(keep.state(p.where("tid % 4 < 2")), p.where("tid % 4 >= 2")))
+
+
+QUERIES["q_incremental_stats"] = q_incremental_stats
+ORACLES["q_incremental_stats"] = f"SELECT rule_id, CAST(spset_x AS BIGINT) AS spset_x, CAST(spset_rule AS BIGINT) AS spset_rule, conf FROM ({naive_sql.stats(NATION_REGION, False, TIDS)})"
