@@ -13,7 +13,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from rulediv.llm.shared import crc32_of_id
+from rulediv.llm.shared import crc32_of_id, own_names, plain_names
 
 DIMENSIONS = 1 << 16
 LANDMARKS = 256
@@ -142,5 +142,5 @@ def predict_language(docs: DataFrame, model: LanguageModel | None = None) -> Dat
 def keep_identified(docs: DataFrame, least_score: float = 0.3, model: LanguageModel | None = None) -> DataFrame:
     """The rows whose language is determined with a score of at least `least_score`; their columns as they are."""
     model = model or fit(docs)
-    inner = docs.select(*(F.col(c) for c in docs.columns))
-    return _predicted(inner, model).where((F.col("lang_pred") != UNDETERMINED) & (F.col("score") >= least_score)).select(*docs.columns)
+    plain, names = plain_names(docs, ("text",))
+    return own_names(_predicted(plain, model).where((F.col("lang_pred") != UNDETERMINED) & (F.col("score") >= least_score)), names)

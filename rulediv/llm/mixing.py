@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from rulediv.llm.shared import written
+from rulediv.llm.shared import own_names, plain_names, written
 
 WEIGHTS = (5, 2, 1)
 SHARE = 1.5
@@ -84,9 +84,10 @@ def mix(docs: DataFrame, share: float = SHARE, epochs: int = MAX_EPOCHS, seed: i
 def take_mix(docs: DataFrame, share: float = SHARE, epochs: int = MAX_EPOCHS, seed: int = SEED, weights: tuple[int, ...] = WEIGHTS) -> DataFrame:
     """The mixed rows themselves: every row as often as the mix takes it, with its columns as they are."""
     _, plan = plan_mix(docs, share, epochs, seed, weights)
-    names = [F.col(f"d.{c}") for c in docs.columns]
-    placed = docs.alias("d").join(plan.alias("p"), F.col("d.source").eqNullSafe(F.col("p.plan_source"))).withColumn("rung", rung_of(F.col("d.doc_id"), seed))
-    return placed.withColumn("turn", F.explode(F.sequence(F.lit(1), F.greatest(repetitions(), F.lit(1))))).where(F.col("turn") <= repetitions()).select(*names)
+    plain, names = plain_names(docs, ("doc_id", "source"))
+    placed = plain.withColumn("rung", rung_of(F.col("doc_id"), seed)).join(plan, F.col("source").eqNullSafe(F.col("plan_source")))
+    often = placed.withColumn("turn", F.explode(F.sequence(F.lit(1), F.greatest(repetitions(), F.lit(1))))).where(F.col("turn") <= repetitions())
+    return own_names(often, names)
 
 
 #: The default mix for DuckDB; the level is found by trying every source as the first that stays open.

@@ -20,7 +20,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from rulediv.llm.shared import text_buffers, text_bytes
+from rulediv.llm.shared import own_names, plain_names, text_buffers, text_bytes
 
 LENGTH = 50
 ANCHOR = 20
@@ -386,7 +386,7 @@ def cut_repeats(docs: DataFrame, with_text: bool = False) -> DataFrame:
     """Every row with its columns as they are and n_bytes, n_removed, n_spans, kept_sha256; with `with_text`, its text is what is left (bytes of a code point that was cut through go too).
 
     A byte goes if a 50-byte string over it also starts in a document with a smaller doc_id, judged on the input.
-    Nulls: a null text is empty. A row without a doc_id loses nothing and takes nothing from others. Rows that repeat an id take nothing from each other. Texts of less than 50 bytes stay. An empty table gives no row. Columns of the caller may have any names but those of the results."""
+    Nulls: a null text is empty. A row without a doc_id loses nothing and takes nothing from others. Rows that repeat an id take nothing from each other. Texts of less than 50 bytes stay. An empty table gives no row. Other columns must not be named like the results or `block`; `keep_rest` takes any."""
     _, size = text_bytes(docs)
     n_blocks, n_buckets = max(1, -(-size // BLOCK_BYTES)), max(1, -(-size // BUCKET_BYTES))
     names = docs.columns
@@ -487,9 +487,12 @@ def dedup_repeats(docs: DataFrame) -> DataFrame:
 
 def keep_rest(docs: DataFrame) -> DataFrame:
     """The rows with what is left of their texts, and n_chars counted anew where there is such a column. A row of whose text nothing is left goes; null and empty texts stay as they came."""
-    left = cut_repeats(docs, with_text=True)
-    names = [F.length("text").cast(docs.schema["n_chars"].dataType).alias("n_chars") if c == "n_chars" else F.col(c) for c in docs.columns]
-    return left.where((F.col("n_removed") < F.col("n_bytes")) | (F.col("n_bytes") == 0)).select(*names)
+    plain, names = plain_names(docs, ("doc_id", "text"))
+    left = cut_repeats(plain, with_text=True)
+    rest = left.where((F.col("n_removed") < F.col("n_bytes")) | (F.col("n_bytes") == 0))
+    if "n_chars" in names:
+        rest = rest.withColumn(names["n_chars"], F.length("text").cast(docs.schema["n_chars"].dataType))
+    return own_names(rest, names)
 
 
 def maximal_repeats(texts: list[bytes], least: int = LENGTH) -> list[tuple[bytes, list[tuple[int, int]]]]:

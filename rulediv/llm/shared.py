@@ -58,3 +58,14 @@ def text_bytes(docs: DataFrame) -> tuple[int, int]:
     """Rows, and UTF-8 bytes of all texts."""
     rows, size = docs.agg(F.count(F.lit(1)), F.sum(F.octet_length("text"))).first()
     return rows, size or 0
+
+
+def plain_names(docs: DataFrame, keep: tuple[str, ...]) -> tuple[DataFrame, dict[str, str]]:
+    """The table with all but some columns renamed so that no name can clash, and the new name of each column."""
+    names = {c: c if c in keep else f"_c{i}" for i, c in enumerate(docs.columns)}
+    return docs.select(*(F.col(f"`{c}`").alias(n) for c, n in names.items())), names
+
+
+def own_names(df: DataFrame, names: dict[str, str]) -> DataFrame:
+    """The columns of `plain_names` under their own names again."""
+    return df.select(*(F.col(n).alias(c) for c, n in names.items()))
