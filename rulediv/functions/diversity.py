@@ -1,6 +1,6 @@
 """Diversity of rule sets: attribute and predicate non-overlap (exact and by correlation), tuple coverage, Max-Min distance, and their sums.
 
-A measure has value(rules), gain(rule, chosen) = value(chosen + rule) - value(chosen), a least gain in any later round, and an upper bound for a rule's expansions. Scales are fixed for a run, so gains don't depend on the round but through the chosen rules."""
+A measure has value(rules), gain(rule, chosen) = value(chosen + rule) - value(chosen), a bound from above that costs little (for this and all later rounds), a least gain in any later round, and an upper bound for a rule's expansions. Scales are fixed for a run, so gains don't depend on the round but through the chosen rules."""
 
 from __future__ import annotations
 
@@ -16,6 +16,8 @@ class Diversity(Protocol):
 
     def gain(self, rule: Rule, chosen: list[Rule]) -> float: ...
 
+    def upper_gain(self, rule: Rule, chosen: list[Rule]) -> float: ...
+
     def least_gain(self, rule: Rule, chosen: list[Rule]) -> float: ...
 
     def expansion_bound(self, rule: Rule, chosen: list[Rule]) -> float: ...
@@ -28,6 +30,10 @@ class _ByGain:
     def zero(self):
         return 0.0
 
+    def upper_gain(self, rule, chosen):
+        """Overlap only grows with the chosen rules, and costs no more than its bound."""
+        return self.gain(rule, chosen)
+
     def expansion_bound(self, rule, chosen):
         """Of non-overlap a longer rule has no more, so its own gain bounds it."""
         return self.gain(rule, chosen)
@@ -94,6 +100,10 @@ class MaxMinDistance:
         now = self.value(chosen)
         return min([now, *(self.distance(rule, b) for b in chosen)]) - now
 
+    def upper_gain(self, rule, chosen):
+        """0, whatever was gained before: the distance that a rule would keep may have been lost to others meanwhile."""
+        return 0.0
+
     def least_gain(self, rule, chosen):
         return -self.value(chosen)
 
@@ -105,7 +115,7 @@ class TupleCoverage:
     """Share of `universe` pairs that the rules' supports cover together. `counter(rule, chosen)` counts what a rule adds: exactly, by inclusion and exclusion, or by sampling (see operators.coverage). Gains are remembered: an earlier gain bounds a later one from above."""
 
     def __init__(self, counter, universe: float):
-        self.counter, self.universe, self.known = counter, float(universe), {}
+        self.counter, self.universe, self.known, self.last = counter, float(universe), {}, {}
 
     def prefetch(self, rules, chosen):
         if hasattr(self.counter, "prefetch"):
@@ -118,8 +128,12 @@ class TupleCoverage:
         key = (rule.rule_id, tuple(sorted(r.rule_id for r in chosen)))
         if key not in self.known:
             self.known[key] = self.counter(rule, chosen) / self.universe
+        self.last[rule.rule_id] = self.known[key]
         return self.known[key]
 
+    def upper_gain(self, rule, chosen):
+        return self.last.get(rule.rule_id, 1.0)
+
     def least_gain(self, rule, chosen):
         return 0.0
 
@@ -147,6 +161,9 @@ class Combined:
     def gain(self, rule, chosen):
         return self._sum("gain", rule, chosen)
 
+    def upper_gain(self, rule, chosen):
+        return self._sum("upper_gain", rule, chosen)
+
     def least_gain(self, rule, chosen):
         return self._sum("least_gain", rule, chosen)
 
@@ -161,7 +178,7 @@ class NoDiversity:
     def gain(self, rule, chosen):
         return 0.0
 
-    least_gain = expansion_bound = gain
+    upper_gain = least_gain = expansion_bound = gain
 
 
 def objective(rules: list[Rule], relevance, diversity, lam: float, k: int, scaled: bool = True) -> float:

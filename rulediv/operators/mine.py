@@ -136,7 +136,7 @@ def mine_topk_diverse(space: RuleSpace, k: int, sigma: int, eta: float, lam: flo
     state = boundary or Boundary([((), h) for h in space.heads])
     chosen = list(chosen or [])
     counters = {"evaluated": 0, "dominated": 0, "infrequent": 0, "deferred": 0, "lazy_skips": 0, "gains": 0, "expanded": 0, "removed_across": 0}
-    trace, gains, relevances = [], {}, {}
+    trace, relevances = [], {}
     counted: dict[tuple, Found] = {}
 
     def rel(f: Found) -> float:
@@ -156,11 +156,11 @@ def mine_topk_diverse(space: RuleSpace, k: int, sigma: int, eta: float, lam: flo
 
         def consider(f: Found, best):
             """The better of the best so far and this rule; its diversity is computed only if the bound lets it win."""
-            bound = lam * unit * rel(f) + (1 - lam) * gains.get(f.rule.rule_id, _top_gain(diversity))
+            bound = lam * unit * rel(f) + (1 - lam) * diversity.upper_gain(f.rule, rules())
             if "lazy" in prune and best is not None and bound < best[0] - EPS:
                 counters["lazy_skips"] += 1
                 return best
-            gain = gains[f.rule.rule_id] = diversity.gain(f.rule, rules())
+            gain = diversity.gain(f.rule, rules())
             counters["gains"] += 1
             score = lam * unit * rel(f) + (1 - lam) * gain
             trace.append((turn, f.rule.rule_id, float(rel(f)), float(gain), float(score), "past", "scored"))
@@ -230,22 +230,14 @@ def mine_topk_diverse(space: RuleSpace, k: int, sigma: int, eta: float, lam: flo
             break
         chosen.append(best[1])
         if "across" in prune and len(chosen) < k:
-            counters["removed_across"] += _remove_across(state, chosen, k, lam, unit, rel, relevance, diversity, gains, counted)
+            counters["removed_across"] += _remove_across(state, chosen, k, lam, unit, rel, relevance, diversity, counted)
     value = objective([f.rule for f in chosen], lambda r: relevances[r.rule_id] if r.rule_id in relevances else relevance(next(f for f in chosen if f.rule is r)), diversity, lam, k, scaled)
     result = MiningResult(chosen, value, "complete" if len(chosen) == k else "exhausted", {**counters, "jobs": space.jobs}, trace)
     result.boundary = state
     return result
 
 
-def _top_gain(diversity) -> float:
-    """The most that any rule could add when nothing is remembered: 1 for coverage-like parts, 0 for measures that never rise."""
-    parts = getattr(diversity, "parts", None)
-    if parts is not None:
-        return sum(w * _top_gain(p) for p, w in zip(parts, diversity.weights))
-    return 1.0 if type(diversity).__name__ == "TupleCoverage" else getattr(diversity, "top_gain", 0.0)
-
-
-def _remove_across(state, chosen, k, lam, unit, rel, relevance, diversity, gains, counted) -> int:
+def _remove_across(state, chosen, k, lam, unit, rel, relevance, diversity, counted) -> int:
     """Drop what cannot be among the rules still to choose: rules and waiting nodes whose upper bound is below the i-th best lower bound of open rules, i being the rules still to choose. The i best never drop themselves; with fewer than i open rules nothing drops."""
     picked, rules = {(f.body, f.head) for f in chosen}, [f.rule for f in chosen]
     left = k - len(chosen)
@@ -255,13 +247,13 @@ def _remove_across(state, chosen, k, lam, unit, rel, relevance, diversity, gains
     lower = sorted((lam * unit * rel(f) + (1 - lam) * diversity.least_gain(f.rule, rules) for _, f in open_), reverse=True)[left - 1]
     gone = 0
     for node, f in open_:
-        upper = lam * unit * rel(f) + (1 - lam) * (gains[f.rule.rule_id] if f.rule.rule_id in gains else _top_gain(diversity))
+        upper = lam * unit * rel(f) + (1 - lam) * diversity.upper_gain(f.rule, rules)
         if upper < lower - EPS:
             del state.past[node]
             state.removed.add(node)
             gone += 1
     for node in [n for n in state.waiting if n in counted]:
-        upper = lam * unit * relevance.bound(counted[node]) + (1 - lam) * max(0.0, _top_gain(diversity))
+        upper = lam * unit * relevance.bound(counted[node]) + (1 - lam) * diversity.expansion_bound(counted[node].rule, rules)
         if upper < lower - EPS:
             state.waiting.discard(node)
             state.removed.add(node)

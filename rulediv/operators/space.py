@@ -67,30 +67,31 @@ class RuleSpace:
             self._rows = self.frame.count()
         return self._rows
 
-    def _part(self, index: int, part: int, names: tuple[str, ...]) -> tuple:
-        """(rule, part, places of its key in vals, places in bits that t and s need)."""
+    def _signature(self, names: tuple[str, ...]) -> tuple:
+        """What pairs a set of choices asks for: places of its key in vals, places in bits that t and s need. Rules share many of them: a body of one is body and head of another."""
         place = {str(p): i for i, p in enumerate(self._unary)}
         keys = sorted(self._attrs.index(n) for n in names if not self.by_name[n].predicates[0].unary)
-        sides = [[place[str(p.rename({"s": "t"}))] for n in names for p in self.by_name[n].predicates if p.unary and p.left.var == v] for v in "ts"]
-        return index, part, keys, *sides
+        sides = [sorted({place[str(p.rename({"s": "t"}))] for n in names for p in self.by_name[n].predicates if p.unary and p.left.var == v}) for v in "ts"]
+        return tuple(keys), tuple(sides[0]), tuple(sides[1])
 
     def evaluate(self, nodes: list[tuple[tuple[str, ...], str]], chunk: int = 256) -> dict:
-        """(body, head) -> (pairs that satisfy the body, pairs that satisfy the rule). Only what is not known yet is counted, `chunk` rules a job, which meet the cells as a broadcast table of that many rows; what reaches the driver is two numbers a rule."""
-        todo = sorted({(b, h) for b, h in nodes} - set(self._known))
+        """(body, head) -> (pairs that satisfy the body, pairs that satisfy the rule). Only sets of choices that are not known yet are counted, `chunk` of them a job, which meet the cells as a broadcast table of that many rows; what reaches the driver is a number a set."""
+        cells = self.cells
+        wanted = {node: (self._signature(node[0]), self._signature((*node[0], node[1]))) for node in nodes}
+        todo = sorted({sig for pair in wanted.values() for sig in pair} - set(self._known))
         for at in range(0, len(todo), chunk):
-            part, cells = todo[at : at + chunk], self.cells
-            marks = [self._part(i, j, names) for i, (b, h) in enumerate(part) for j, names in enumerate((b, (*b, h)))]
-            table = cells.sparkSession.createDataFrame(marks, "rule int, part int, keys array<int>, t array<int>, s array<int>")
-            shown = cells.crossJoin(F.broadcast(table)).where("forall(keys, i -> vals[i] IS NOT NULL)").selectExpr("n", "rule", "part", "transform(keys, i -> vals[i]) AS key", "forall(t, i -> bits[i]) AS t", "forall(s, i -> bits[i]) AS s").where("t OR s")
-            sums = shown.groupBy("rule", "part", "key").agg(F.sum(F.when(F.col("t"), F.col("n"))).alias("n_t"), F.sum(F.when(F.col("s"), F.col("n"))).alias("n_s"), F.sum(F.when(F.col("t") & F.col("s"), F.col("n"))).alias("n_both"))
+            part = todo[at : at + chunk]
+            table = cells.sparkSession.createDataFrame([(i, list(k), list(t), list(s)) for i, (k, t, s) in enumerate(part)], "sig int, keys array<int>, t array<int>, s array<int>")
+            shown = cells.crossJoin(F.broadcast(table)).where("forall(keys, i -> vals[i] IS NOT NULL)").selectExpr("n", "sig", "transform(keys, i -> vals[i]) AS key", "forall(t, i -> bits[i]) AS t", "forall(s, i -> bits[i]) AS s").where("t OR s")
+            sums = shown.groupBy("sig", "key").agg(F.sum(F.when(F.col("t"), F.col("n"))).alias("n_t"), F.sum(F.when(F.col("s"), F.col("n"))).alias("n_s"), F.sum(F.when(F.col("t") & F.col("s"), F.col("n"))).alias("n_both"))
             pairs = F.col("n_t").cast(WIDE) * F.col("n_s").cast(WIDE)
             if self.pair_mode == "distinct":
                 pairs = pairs - F.coalesce(F.col("n_both"), F.lit(0)).cast(WIDE)
-            counted = {(r["rule"], r["part"]): int(r["pairs"] or 0) for r in sums.groupBy("rule", "part").agg(F.sum(pairs).cast(WIDE).alias("pairs")).collect()}
+            counted = {r["sig"]: int(r["pairs"] or 0) for r in sums.groupBy("sig").agg(F.sum(pairs).cast(WIDE).alias("pairs")).collect()}
             self.jobs += 1
-            for i, node in enumerate(part):
-                self._known[node] = (counted.get((i, 0), 0), counted.get((i, 1), 0))
-        return {node: self._known[node] for node in {(b, h) for b, h in nodes}}
+            for i, sig in enumerate(part):
+                self._known[sig] = counted.get(i, 0)
+        return {node: (self._known[x], self._known[y]) for node, (x, y) in wanted.items()}
 
     def max_support(self) -> int:
         return max(1, self.rows() ** 2)

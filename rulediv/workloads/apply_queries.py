@@ -9,7 +9,7 @@ from rulediv.plans import naive_sql
 from rulediv.plans.rules import fd, parse
 from rulediv.sources.planted import relation, relation_sql
 from rulediv.workloads.common import NATION_REGION, THREE, TIDS, relations
-from rulediv.workloads.quality_queries import _checkpoint
+from rulediv.workloads.quality_queries import checkpointing
 
 QUERIES, ORACLES = {}, {}
 PROFILE, SPEND = f"({relation_sql('profile')})", f"({relation_sql('spend')})"
@@ -19,7 +19,7 @@ QUERIES["q_detect_set"] = lambda s, d: apply.detect(relations(s, d, "profile"),
 ORACLES["q_detect_set"] = " UNION ALL ".join(f"SELECT '{r.rule_id}' AS rule_id, count(*) AS pairs, count(DISTINCT tid_t) AS tuples FROM ({_vio(r)})" for r in THREE)
 QUERIES["q_explain"] = lambda s, d: apply.explain(relations(s, d, "profile"), NATION_REGION, apply.detect(relations(s, d, "profile"), [NATION_REGION])).select("tid_t", "tid_s", "value_t", "value_s")
 ORACLES["q_explain"] = f"SELECT v.tid_t, v.tid_s, a.region AS value_t, b.region AS value_s FROM ({_vio(NATION_REGION)}) v JOIN {PROFILE} a ON a.tid = tid_t JOIN {PROFILE} b ON b.tid = tid_s"
-QUERIES["q_resolve_entities"] = lambda s, d: apply.resolve_entities(relations(s, d, "profile"), [fd("profile", ["cname"], "cid"), fd("profile", ["ucode", "segment", "nation"], "cid")], _checkpoint(s))
+QUERIES["q_resolve_entities"] = lambda s, d: apply.resolve_entities(relations(s, d, "profile"), [fd("profile", ["cname"], "cid"), fd("profile", ["ucode", "segment", "nation"], "cid")], checkpointing(s))
 _link = f"SELECT a.tid AS x, b.tid AS y FROM {PROFILE} a, {PROFILE} b WHERE a.tid <> b.tid AND (a.cname = b.cname OR (a.ucode = b.ucode AND a.segment = b.segment AND a.nation = b.nation))"
 ORACLES["q_resolve_entities"] = f"WITH RECURSIVE l AS MATERIALIZED ({_link}), r(x, y) AS (SELECT x, y FROM l UNION SELECT r.x, l.y FROM r JOIN l ON r.y = l.x) SELECT x AS tid, min(y) AS entity FROM r GROUP BY x"
 QUERIES["q_suggest_repairs"] = lambda s, d: apply.suggest_repairs(relations(s, d, "profile"), NATION_REGION)

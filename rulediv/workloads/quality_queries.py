@@ -147,12 +147,12 @@ ORACLES["q_g3_fd"] = " UNION ALL ".join(
 )
 QUERIES["q_g3_unary"] = lambda s, d: errors.g3_unary(relations(s, d, "profile"), _UNARY)
 ORACLES["q_g3_unary"] = f"SELECT '{_UNARY.rule_id.replace(chr(39), chr(39) * 2)}' AS rule_id, count(*) AS g3 FROM ({_vio(_UNARY)})"
-QUERIES["q_g3_cover"] = lambda s, d: errors.g3_cover(relations(s, d, "profile"), _POST, _checkpoint(s))
+QUERIES["q_g3_cover"] = lambda s, d: errors.g3_cover(relations(s, d, "profile"), _POST, checkpointing(s))
 QUERIES["q_rule_compare"] = lambda s, d: one_row(s, g1=errors.compare_rules(relations(s, d, "profile"), NATION_REGION, SEGMENT_CODE, "G1"), g2=errors.compare_rules(relations(s, d, "profile"), NATION_REGION, SEGMENT_CODE, "G2"))
 ORACLES["q_rule_compare"] = f"SELECT CAST(sign((SELECT count(*) FROM ({_vio(SEGMENT_CODE)})) - (SELECT count(*) FROM ({_vio(NATION_REGION)}))) AS BIGINT) AS g1, CAST(sign((SELECT count(DISTINCT t) FROM (SELECT unnest([tid_t, tid_s]) AS t FROM ({_vio(SEGMENT_CODE)}))) - (SELECT count(DISTINCT t) FROM (SELECT unnest([tid_t, tid_s]) AS t FROM ({_vio(NATION_REGION)})))) AS BIGINT) AS g2"
 
 
-def _checkpoint(spark):
+def checkpointing(spark):
     """df.checkpoint() to the shared folder; to one of our own where none is set."""
     if spark.sparkContext.getCheckpointDir() is None:
         import tempfile
