@@ -6,9 +6,9 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from rulediv.workloads import apply_queries, mining_queries, operator_queries, quality_queries, relevance_queries, stream_queries
+from rulediv.workloads import apply_queries, experiments, mining_queries, operator_queries, quality_queries, relevance_queries, stream_queries
 
-_PARTS = (quality_queries, mining_queries, relevance_queries, apply_queries, operator_queries, stream_queries)
+_PARTS = (quality_queries, mining_queries, relevance_queries, apply_queries, operator_queries, stream_queries, experiments)
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
