@@ -20,6 +20,8 @@ THRESHOLDS = (1, 2, 3, 4, 5, 6, 8, 10)
 COMMON_BYTES = 16_000
 PRIMER_BYTES = 96
 SEGMENT_BYTES = 8_000
+#: Share of toxic texts in which a fragment must be to count as theirs; ordinary text has many rare ones.
+SUPPORT = 0.035
 #: Labelled rows of each class that are fetched for training, the first by a hash of their id; the only bound on what is learned from.
 TRAINING_ROWS = (4_000, 2_000)
 _GRAMS = (5, 6, 7)
@@ -123,7 +125,7 @@ def train(texts: list[str], labels: list[int]) -> ToxicityModel:
             docs[label] += 1
             words[label].update(own)
             grams[label].update(set().union(*map(_grams, own)) if own else ())
-    support = max(3, round(0.012 * docs[1]))
+    support = max(3, round(SUPPORT * docs[1]))
     odds = docs[0] / max(1, docs[1])
     marked = {g for g, n in grams[1].items() if n >= support and grams[0][g] * 64 <= n * odds}
     plain = {g for g, n in grams[0].items() if n >= support * odds and grams[1][g] * odds * 64 <= n}
