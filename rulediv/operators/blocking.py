@@ -7,45 +7,46 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-SMALL = 5_000
+#: Rows of one side of a block of vector pairs.
+BLOCK = 2048
 
 
-def cosine_pairs(df: DataFrame, key: str, vector: str, least: float, planes: int = 12, tables: int = 10, seed: int = 0) -> DataFrame:
-    """(tid_t, tid_s) of different rows whose vectors have a cosine of at least `least`. Up to `SMALL` rows, counted first, are compared with all, as one broadcast matrix; larger tables by random-hyperplane buckets, which may miss pairs near the threshold, and verification within them."""
-    rows = df.select(F.col(key).cast("long").alias("id"), F.col(vector).cast("array<double>").alias("v"))
-    if rows.limit(SMALL + 1).count() <= SMALL:
-        known = rows.toPandas()
-        ids, matrix = known["id"].to_numpy(), np.array(known["v"].tolist())
-        matrix = matrix / np.maximum(np.linalg.norm(matrix, axis=1, keepdims=True), 1e-12) if len(matrix) else matrix
-        shared = df.sparkSession.sparkContext.broadcast((ids, matrix))
+def cosines(df: DataFrame, key: str, vector: str, least: float | None = None, within: str | None = None) -> DataFrame:
+    """(a, b, c) of all pairs a < b of rows, of one value of `within` if given, with their cosine c; only those of at least `least`, if given.
 
-        def run(batches):
-            other, m = shared.value
-            for batch in batches:
-                own = np.array(batch.column("v").to_pylist())
-                mine = batch.column("id").to_numpy()
-                if not len(mine):
-                    continue
-                own = own / np.maximum(np.linalg.norm(own, axis=1, keepdims=True), 1e-12)
-                i, j = np.nonzero(own @ m.T >= least)
-                keep = mine[i] != other[j]
-                yield pa.RecordBatch.from_arrays([pa.array(mine[i[keep]]), pa.array(other[j[keep]])], ["tid_t", "tid_s"])
+    Every block of rows meets every block of its group once, each pair of blocks in one task by a matrix product: no pair is left out at any size, and memory is bounded by two blocks. A vector of zeros has the cosine NaN and reaches no `least`; rows with a null id, vector or group are in no pair."""
+    rows = df.select(F.col(key).cast("long").alias("id"), F.col(vector).cast("array<double>").alias("v"), (F.lit(0) if within is None else F.col(within)).alias("g")).where("id IS NOT NULL AND v IS NOT NULL AND g IS NOT NULL")
+    sizes = rows.groupBy("g").agg(F.ceil(F.count(F.lit(1)) / BLOCK).cast("int").alias("blocks"))
+    placed = rows.join(sizes, "g").withColumn("block", F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int"))
+    sides = placed.select("g", "id", "v", "block", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("other")).select("g", "id", "v", "block", F.least("block", "other").alias("low"), F.greatest("block", "other").alias("high"))
 
-        return rows.mapInArrow(run, "tid_t long, tid_s long")
-    size = len(rows.first()["v"])
-    normals = np.random.default_rng(seed).normal(size=(tables, planes, size))
+    def run(table: pa.Table) -> pa.Table:
+        ids, block = table.column("id").to_numpy(), table.column("block").to_numpy()
+        low, high = table.column("low")[0].as_py(), table.column("high")[0].as_py()
+        own, other = np.flatnonzero(block == low), np.flatnonzero(block == high)
+        flat = table.column("v").combine_chunks().flatten().to_numpy()
+        m = flat.reshape(len(ids), -1)
+        with np.errstate(divide="ignore", invalid="ignore"):
+            m = m / np.linalg.norm(m, axis=1, keepdims=True)
+        parts = []
+        for at in range(0, len(own), 256):
+            mine = own[at : at + 256]
+            c = m[mine] @ m[other].T
+            # Within a block each pair is met from both sides.
+            keep = ids[mine][:, None] < ids[other] if low == high else ids[mine][:, None] != ids[other]
+            i, j = np.nonzero(keep if least is None else keep & (c >= least))
+            x, y = ids[mine[i]], ids[other[j]]
+            parts.append(pa.table({"a": np.minimum(x, y), "b": np.maximum(x, y), "c": pa.array(c[i, j], from_pandas=False)}))
+        return pa.concat_tables(parts) if parts else pa.table({"a": pa.array([], pa.int64()), "b": pa.array([], pa.int64()), "c": pa.array([], pa.float64())})
 
-    def bucket(batches):
-        for batch in batches:
-            v = np.array(batch.column("v").to_pylist())
-            bits = (np.einsum("nd,tpd->ntp", v, normals) > 0) @ (1 << np.arange(planes))
-            n = len(v)
-            yield pa.RecordBatch.from_arrays([batch.column("id").take(pa.array(np.repeat(np.arange(n), tables))), batch.column("v").take(pa.array(np.repeat(np.arange(n), tables))), pa.array((bits + np.arange(tables) * (1 << planes)).ravel())], ["id", "v", "bucket"])
+    return sides.groupBy("g", "low", "high").applyInArrow(run, "a long, b long, c double")
 
-    hashed = rows.mapInArrow(bucket, "id long, v array<double>, bucket long")
-    pairs = hashed.select("bucket", F.col("id").alias("tid_t"), F.col("v").alias("x")).join(hashed.select("bucket", F.col("id").alias("tid_s"), F.col("v").alias("y")), "bucket").where("tid_t <> tid_s")
-    dot = lambda a, b: f"aggregate(zip_with({a}, {b}, (p, q) -> p * q), 0D, (s, z) -> s + z)"
-    return pairs.where(F.expr(f"{dot('x', 'y')} >= {least} * sqrt({dot('x', 'x')}) * sqrt({dot('y', 'y')})")).select("tid_t", "tid_s").distinct()
+
+def cosine_pairs(df: DataFrame, key: str, vector: str, least: float) -> DataFrame:
+    """(tid_t, tid_s) of different rows whose vectors have a cosine of at least `least`, each pair in both orders."""
+    pairs = cosines(df, key, vector, least)
+    turn = F.explode(F.array(F.struct(F.col("a").alias("tid_t"), F.col("b").alias("tid_s")), F.struct(F.col("b").alias("tid_t"), F.col("a").alias("tid_s"))))
+    return pairs.select(turn.alias("p")).select("p.*")
 
 
 def shingles(text, n: int = 3):

@@ -64,7 +64,7 @@ def _name_pairs(spark, sf_dir):
 
 
 def _vector_pairs(spark, sf_dir, least=0.3):
-    """Pairs with cosine of at least `least`. All pairs of vectors of the given table are compared; the table is a few hundred rows, and larger ones go through `operators.blocking.vector_pairs`."""
+    """Pairs with cosine of at least `least`. All pairs of vectors are compared, at every size."""
     from rulediv.operators.blocking import cosine_pairs
 
     return cosine_pairs(relation(spark, sf_dir, "embeddings"), "vec_id", "embedding", least)
