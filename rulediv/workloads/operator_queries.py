@@ -245,8 +245,8 @@ def _(s, d):
 
 @_sql("q_vector_cosine", "SELECT a.vec_id AS a, b.vec_id AS b, round(list_cosine_similarity(CAST(a.embedding AS DOUBLE[]), CAST(b.embedding AS DOUBLE[])), 4) AS c FROM embeddings a, embeddings b WHERE a.label = b.label AND a.vec_id < b.vec_id AND a.vec_id < 100 AND b.vec_id < 100")
 def _(s, d):
-    e = base(s, d, "embeddings").where("vec_id < 100")
-    return e.select(F.col("vec_id").alias("a"), "label", F.col("embedding").alias("x")).join(e.select(F.col("vec_id").alias("b"), "label", F.col("embedding").alias("y")), "label").where("a < b").select("a", "b", F.round(relational.cosine("x", "y"), 4).alias("c"))
+    pairs = blocking.cosines(base(s, d, "embeddings"), "vec_id", "embedding", within="label")
+    return pairs.select("a", "b", F.round("c", 4).alias("c"))
 
 
 @_sql("q_contamination", "SELECT doc_id, item_id FROM documents d, benchmark b WHERE contains(d.text, b.text)")

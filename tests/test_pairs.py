@@ -32,3 +32,15 @@ def test_cosine_pairs_of_edge_rows(spark):
     got = blocking.cosine_pairs(spark.createDataFrame(rows, "id long, v array<double>"), "id", "v", 0.3).collect()
     assert sorted(tuple(r) for r in got) == [(1, 5), (5, 1)]
     assert blocking.cosine_pairs(spark.createDataFrame([], "id long, v array<double>"), "id", "v", 0.3).collect() == []
+
+
+def test_vector_query_joins_all_ids(spark, tmp_path, monkeypatch):
+    from rulediv import registry
+
+    monkeypatch.setattr(blocking, "BLOCK", 40)
+    m, labels = vectors(300, 1), np.arange(300) % 3
+    spark.createDataFrame([(i, v.tolist(), int(x)) for i, (v, x) in enumerate(zip(m, labels))], "vec_id long, embedding array<float>, label int").write.parquet(str(tmp_path / "embeddings.parquet"))
+    got = {(r["a"], r["b"]): r["c"] for r in registry.queries()["q_vector_cosine"](spark, str(tmp_path)).collect()}
+    want = brute_cosines(m.astype(np.float32).astype(float))
+    assert set(got) == {(i, j) for i in range(300) for j in range(i + 1, 300) if labels[i] == labels[j]}
+    assert all(abs(c - want[p]) < 5.1e-5 for p, c in got.items())
