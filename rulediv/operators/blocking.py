@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+import hashlib
+import re
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -49,18 +52,49 @@ def cosine_pairs(df: DataFrame, key: str, vector: str, least: float) -> DataFram
     return pairs.select(turn.alias("p")).select("p.*")
 
 
-def shingles(text, n: int = 3):
-    """Distinct n-word shingles of a text column."""
-    words = F.filter(F.split(F.lower(text), r"\s+"), lambda w: w != "")
-    count = F.greatest(F.size(words) - (n - 1), F.lit(0))
-    return F.array_distinct(F.transform(F.when(count > 0, F.sequence(F.lit(1), count)).otherwise(F.array().cast("array<int>")), lambda i: F.array_join(F.slice(words, i, n), " ")))
+def jaccard_pairs(df: DataFrame, key: str, text, least: float, n: int = 3) -> DataFrame:
+    """(tid_t, tid_s, score) of pairs tid_t < tid_s whose shingle sets are at least `least` > 0 alike, the score rounded to six places.
+
+    Sets are ordered by how many texts have a shingle, rare ones first. Two sets that are so much alike share a shingle among the first of each, as many as a set can lack and one more; only pairs that do, and whose sizes and places allow the score, are compared in full. Hashes find the pairs, the shingles themselves score them."""
+    low = least - 5e-7  # what is rounded to `least`
+    docs = df.select(F.col(key).cast("long").alias("id"), F.lower(text).alias("text")).where("id IS NOT NULL AND text IS NOT NULL")
+
+    blank = re.compile("[ \\t\\n\\x0b\\f\\r]+")
+
+    def shingle_set(text):
+        words = [w for w in blank.split(text or "") if w]
+        return {" ".join(words[i : i + n]) for i in range(len(words) - n + 1)}
+
+    def hashes(batches):
+        for batch in batches:
+            ids, sets = batch.column("id").to_pylist(), [shingle_set(t.as_py()) for t in batch.column("text")]
+            for i in range(0, len(ids), 500):
+                flat = b"".join(hashlib.blake2b(x.encode(), digest_size=8).digest() for found in sets[i : i + 500] for x in found)
+                sizes = [len(found) for found in sets[i : i + 500]]
+                yield pa.RecordBatch.from_arrays([pa.array(np.repeat(np.array(ids[i : i + 500], np.int64), sizes)), pa.array(np.repeat(np.array(sizes, np.int32), sizes)), pa.array(np.frombuffer(flat, np.int64))], ["id", "n", "h"])
+
+    hashed = docs.mapInArrow(hashes, "id long, n int, h long")
+    shared = hashed.groupBy("h").agg(F.count(F.lit(1)).alias("texts")).where("texts > 1")
+    # A shingle of one text alone comes first and meets nothing: it takes a place only.
+    ranked = hashed.join(shared, "h").groupBy("id", "n").agg(F.array_sort(F.collect_list(F.struct("texts", "h"))).alias("hs"))
+    placed = ranked.withColumn("alone", F.col("n") - F.size("hs")).withColumn("room", F.floor(F.col("n") * (1 - low) + 1e-9).cast("int") + 1 - F.col("alone")).where("room > 0")
+    first = placed.select("id", "n", "alone", F.posexplode(F.slice("hs", F.lit(1), F.col("room"))).alias("at", "x")).select("id", "n", (F.col("n") - F.col("alone") - F.col("at")).alias("left"), F.col("x.h").alias("h"))
+    a, b = (first.select("h", *(F.col(c).alias(f"{c}_{s}") for c in ("id", "n", "left"))) for s in "ts")
+    allowed = F.least("left_t", "left_s") + 1e-9 >= low / (1 + low) * (F.col("n_t") + F.col("n_s"))
+    pairs = a.join(b, "h").where((F.col("id_t") < F.col("id_s")) & allowed).select("id_t", "id_s").distinct()
+    full = pairs.join(docs.select(F.col("id").alias("id_t"), F.col("text").alias("text_t")), "id_t").join(docs.select(F.col("id").alias("id_s"), F.col("text").alias("text_s")), "id_s")
 
+    def score(batches):
+        last, known = None, set()
+        for batch in batches:
+            out = []
+            for y, s, t in zip(batch.column("id_s").to_pylist(), batch.column("text_t"), batch.column("text_s")):
+                if y != last:
+                    last, known = y, shingle_set(t.as_py())
+                own = shingle_set(s.as_py())
+                both = len(own & known)
+                out.append(both / (len(own) + len(known) - both))
+            yield pa.RecordBatch.from_arrays([batch.column("id_t"), batch.column("id_s"), pa.array(out, pa.float64())], ["tid_t", "tid_s", "score"])
 
-def jaccard_pairs(df: DataFrame, key: str, block, text, least: float, n: int = 3) -> DataFrame:
-    """(tid_t, tid_s, score) of pairs tid_t < tid_s that share a block value and whose shingle sets are at least `least` alike, from counts of shared shingles."""
-    rows = df.select(F.col(key).alias("id"), block.alias("block"), F.explode(shingles(text, n)).alias("sh"))
-    sizes = rows.groupBy("id").agg(F.count(F.lit(1)).alias("n"))
-    both = rows.alias("a").join(rows.alias("b"), (F.col("a.block") == F.col("b.block")) & (F.col("a.sh") == F.col("b.sh")) & (F.col("a.id") < F.col("b.id"))).groupBy(F.col("a.id").alias("tid_t"), F.col("b.id").alias("tid_s")).agg(F.count(F.lit(1)).alias("both"))
-    scored = both.join(sizes.withColumnRenamed("id", "tid_t").withColumnRenamed("n", "n_t"), "tid_t").join(sizes.withColumnRenamed("id", "tid_s").withColumnRenamed("n", "n_s"), "tid_s")
-    score = F.col("both") / (F.col("n_t") + F.col("n_s") - F.col("both"))
-    return scored.select("tid_t", "tid_s", F.round(score, 6).alias("score")).where(F.col("score") >= least)
+    scored = full.select("id_t", "id_s", "text_t", "text_s").mapInArrow(score, "tid_t long, tid_s long, score double")
+    return scored.select("tid_t", "tid_s", F.round("score", 6).alias("score")).where(F.col("score") >= least)

@@ -44,3 +44,28 @@ def test_vector_query_joins_all_ids(spark, tmp_path, monkeypatch):
     want = brute_cosines(m.astype(np.float32).astype(float))
     assert set(got) == {(i, j) for i in range(300) for j in range(i + 1, 300) if labels[i] == labels[j]}
     assert all(abs(c - want[p]) < 5.1e-5 for p, c in got.items())
+
+
+def test_text_query_joins_texts_of_any_beginning(spark, tmp_path):
+    from rulediv import registry
+
+    rng = np.random.default_rng(2)
+    words = np.array([f"w{i}" for i in range(400)])
+    texts = [" ".join(rng.choice(words, 80)) for _ in range(40)]
+    for i in range(40):
+        own = texts[i].split()
+        texts.append("A new headline over the text " + texts[i])
+        own[:: 5 + i % 30] = ["edited"] * len(own[:: 5 + i % 30])
+        texts.append(" ".join(own).upper())
+    texts += ["", None, "one two", " \n", texts[0], "w1 w2 w3", "W1  w2\tw3"]
+    spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").write.parquet(str(tmp_path / "documents.parquet"))
+
+    def sets(t):
+        w = (t or "").lower().split()
+        return {tuple(w[i : i + 3]) for i in range(len(w) - 2)}
+
+    s = [sets(t) for t in texts]
+    want = {(i, j, round(len(s[i] & s[j]) / len(s[i] | s[j]), 6)) for i in range(len(s)) for j in range(i + 1, len(s)) if s[i] & s[j]}
+    want = {x for x in want if x[2] >= 0.5}
+    got = registry.queries()["q_text_jaccard"](spark, str(tmp_path)).collect()
+    assert len(want) > 80 and {tuple(r) for r in got} == want and len(got) == len(want)
