@@ -30,7 +30,7 @@ ORACLES["q_predict_class"] = f"SELECT tid, 'era' AS attr, CASE WHEN est <= 1997
 
 
 def q_case_study(spark, sf_dir):
-    """Customers' value classes from a rule over three relations: how many tuples each class rule predicts and how many of them rightly."""
+    """Two fixed filters over two joined relations: how many tuples each predicts as of high value and how many of them rightly. Mines no rule; the case study of mined class rules is not built."""
     rels = relations(spark, sf_dir, "profile", "spend")
     out = None
     for name, low in (("many orders", 14), ("some orders", 8)):
