@@ -1,11 +1,14 @@
 """Operator 4, MinHash near-dedup: a multi-index Hamming join of b-bit signatures.
 
-A set of shingles has a signature of 48 minhashes of 16 bits each. Of two sets whose similarity just reaches the threshold, more than `MAX_ERRORS` signature places differ with a probability below 1e-7. The places are split into chunks such that, by the pigeonhole principle, a pair within `MAX_ERRORS` differs in at most one place of some chunk. Every chunk is therefore a key once for each of its places left out: the join on such keys finds all pairs within the distance. Pairs within it are confirmed on their full sets of shingles; components of confirmed links follow.
+A set of shingles has a signature of minhashes of 16 bits each; a `Scheme` derives their number from the threshold (48 for 85 %, 64 for 80 %) such that of two sets whose similarity just reaches it more than `errors` places differ with a probability below 1e-7. The places are split into chunks of four such that, by the pigeonhole principle, a pair within `errors` differs in at most one place of some chunk. Every chunk is therefore a key once for each of its places left out: the join on such keys finds all pairs within the distance. Pairs within it are confirmed on their full sets of shingles; components of confirmed links follow.
 
-Equal sets are one class and compared once. Keys shared by many classes are not turned into pairs of all with all. First every class is compared with the center, the least class, of each of its keys; after components of those links, only centers whose members lie in several components are looked at again, and there only pairs across components, in blocks of bounded size, of which only links leave a task."""
+Equal sets are one class and compared once. Keys shared by many classes are not turned into pairs of all with all. First every class is compared with the center, the least class, of each of its keys; after components of those links, only centers whose members lie in several components are looked at again, and there only pairs across components. These come from the members' shingles, rare ones first: two sets that are alike enough share one among the first of each, so a template that many texts have in common makes no pairs. Members that meet many others even so are compared in blocks of bounded size, of which only links leave a task."""
 
 from __future__ import annotations
 
+from dataclasses import dataclass
+from math import comb
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -14,10 +17,33 @@ from pyspark.sql import functions as F
 from rulediv.llm.shared import text_buffers, written
 
 WORDS = 5
-THRESHOLD = 85  # percent
-PLACES = 48
-MAX_ERRORS = 22
-CHUNKS = 12  # 2 x 12 > 22: some chunk has at most one error
+THRESHOLD = 85  # percent, of the query's contract
+STAGE_THRESHOLD = 80  # percent, of a pipeline's stage
+MOST_PLACES = 256
+DOUBT = 1e-7
+
+
+@dataclass(frozen=True)
+class Scheme:
+    """How signatures are made and met for a threshold in percent."""
+
+    threshold: int
+    places: int
+    errors: int
+    chunks: int
+
+    @classmethod
+    def of(cls, threshold: int) -> "Scheme":
+        """The least multiple of 16 places of which half or more differ, at the threshold, with a probability below `DOUBT`. With chunks of four, fewer than half leave some chunk with one error at most."""
+        miss = 1 - threshold / 100
+        for places in range(16, MOST_PLACES + 1, 16):
+            if sum(comb(places, i) * miss**i * (1 - miss) ** (places - i) for i in range(places // 2, places + 1)) < DOUBT:
+                return cls(threshold, places, places // 2 - 1, places // 4)
+        raise ValueError(f"no signature of up to {MOST_PLACES} places finds all pairs of {threshold} %")
+
+
+#: Members of a shingle from which on they are compared in blocks instead of as pairs.
+HOT = 64
 #: Rows of one side of a block of pairs.
 BLOCK = 1024
 BROADCAST_BYTES = 64 << 20
@@ -35,7 +61,7 @@ _BYTE = _random(256, 1)
 _BASE = int(_random(1, 2)[0])
 _INVERSE = pow(_BASE, -1, 1 << 64)
 _WORD = _random(WORDS, 3)
-_TIMES, _PLUS = _random(PLACES, 4), _random(PLACES, 5)
+_TIMES, _PLUS = _random(MOST_PLACES, 4), _random(MOST_PLACES, 5)
 
 
 def _mixed(x: np.ndarray) -> np.ndarray:
@@ -81,25 +107,25 @@ def shingle_hashes(data: np.ndarray, offsets: np.ndarray) -> list[np.ndarray]:
     return out
 
 
-def signature(hashes: np.ndarray) -> np.ndarray:
-    """48 minhashes, 16 bits each."""
-    least = np.full(PLACES, np.uint64(2**64 - 1))
+def signature(hashes: np.ndarray, places: int) -> np.ndarray:
+    """So many minhashes, 16 bits each."""
+    least = np.full(places, np.uint64(2**64 - 1))
     for at in range(0, len(hashes), 512):
-        least = np.minimum(least, (hashes[at : at + 512, None] * _TIMES + _PLUS).min(axis=0))
+        least = np.minimum(least, (hashes[at : at + 512, None] * _TIMES[:places] + _PLUS[:places]).min(axis=0))
     return (_mixed(least) >> np.uint64(48)).astype(np.uint16)
 
 
-def chunk_keys(signatures: np.ndarray) -> np.ndarray:
+def chunk_keys(signatures: np.ndarray, scheme: Scheme) -> np.ndarray:
     """Keys of each signature: every chunk once for each of its places left out."""
     keys = []
-    for chunk, places in enumerate(np.array_split(np.arange(PLACES), CHUNKS)):
+    for chunk, places in enumerate(np.array_split(np.arange(scheme.places), scheme.chunks)):
         for out in places:
-            key = np.full(len(signatures), np.uint64(chunk * PLACES + int(out) + 1))
+            key = np.full(len(signatures), np.uint64(chunk * scheme.places + int(out) + 1))
             for p in places:
                 if p != out:
                     key = _mixed(key * np.uint64(0x9E3779B97F4A7C15) + signatures[:, p].astype(np.uint64) + np.uint64(1))
             keys.append(key)
-    return np.stack(keys, axis=1).view(np.int64) if len(signatures) else np.zeros((0, PLACES), np.int64)
+    return np.stack(keys, axis=1).view(np.int64) if len(signatures) else np.zeros((0, scheme.places), np.int64)
 
 
 def _batches_of(batch: pa.RecordBatch, limit: int = 1 << 21):
@@ -113,8 +139,8 @@ def _batches_of(batch: pa.RecordBatch, limit: int = 1 << 21):
             start, total = i + 1, 0
 
 
-def sketch(docs: DataFrame) -> DataFrame:
-    """doc_id, n_shingles, set_hash (16 bytes over the sorted shingle hashes; null for an empty set) and sig (96 bytes)."""
+def sketch(docs: DataFrame, scheme: Scheme) -> DataFrame:
+    """doc_id, n_shingles, set_hash (16 bytes over the sorted shingle hashes; null for an empty set) and sig (two bytes a place)."""
     import hashlib
 
     def run(batches):
@@ -126,7 +152,7 @@ def sketch(docs: DataFrame) -> DataFrame:
                         batch.column("doc_id"),
                         pa.array([len(s) for s in sets], pa.int64()),
                         pa.array([hashlib.blake2b(s.tobytes(), digest_size=16).digest() if len(s) else None for s in sets], pa.binary()),
-                        pa.array([signature(s).tobytes() if len(s) else None for s in sets], pa.binary()),
+                        pa.array([signature(s, scheme.places).tobytes() if len(s) else None for s in sets], pa.binary()),
                     ],
                     ["doc_id", "n_shingles", "set_hash", "sig"],
                 )
@@ -134,14 +160,14 @@ def sketch(docs: DataFrame) -> DataFrame:
     return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, n_shingles long, set_hash binary, sig binary")
 
 
-def _keys(classes: DataFrame) -> DataFrame:
+def _keys(classes: DataFrame, scheme: Scheme) -> DataFrame:
     """(key, id) rows of the classes."""
 
     def run(batches):
         for batch in batches:
-            sigs = np.frombuffer(b"".join(batch.column("sig").to_pylist()), np.uint16).reshape(-1, PLACES)
-            keys = chunk_keys(sigs)
-            ids = np.repeat(batch.column("id").to_numpy(zero_copy_only=False), PLACES)
+            sigs = np.frombuffer(b"".join(batch.column("sig").to_pylist()), np.uint16).reshape(-1, scheme.places)
+            keys = chunk_keys(sigs, scheme)
+            ids = np.repeat(batch.column("id").to_numpy(zero_copy_only=False), scheme.places)
             yield pa.RecordBatch.from_arrays([pa.array(keys.ravel(), pa.int64()), pa.array(ids, pa.int64())], ["key", "id"])
 
     return classes.select("id", "sig").mapInArrow(run, "key long, id long")
@@ -154,7 +180,7 @@ def _shingle_set(text: str) -> frozenset:
     return frozenset(zip(*(words[j:] for j in range(WORDS))))
 
 
-def confirmed(pairs: DataFrame, texts: DataFrame) -> DataFrame:
+def confirmed(pairs: DataFrame, texts: DataFrame, threshold: int) -> DataFrame:
     """The pairs (a, b) of ids of `texts` (id, text) whose full sets of shingles, compared as words, reach the threshold.
 
     Texts come by two joins on unique ids; a class that is in many pairs meets them in a join whose large partitions Spark splits."""
@@ -171,7 +197,7 @@ def confirmed(pairs: DataFrame, texts: DataFrame) -> DataFrame:
                     last, known = y, _shingle_set(t.as_py() or "")
                 own = _shingle_set(s.as_py() or "")
                 shared = len(own & known)
-                if 100 * shared >= THRESHOLD * (len(own) + len(known) - shared):
+                if 100 * shared >= threshold * (len(own) + len(known) - shared):
                     keep.append(i)
             yield pa.RecordBatch.from_arrays([pa.array([a[i] for i in keep], pa.int64()), pa.array([b[i] for i in keep], pa.int64())], ["a", "b"])
 
@@ -194,7 +220,37 @@ def components(edges: DataFrame, name: str = "labels") -> DataFrame:
         labels = after.select("id", F.col("new").alias("label"))
 
 
-def _cross_links(members: DataFrame) -> DataFrame:
+def _rare_first(members: DataFrame, threshold: int) -> DataFrame:
+    """(h, id, label, n, left) of distinct members (id, label, text): the first of each one's n shingles in an order of all, as many as it can lack at the threshold and one more; `left` counts the shingles from there on.
+
+    Shingles that no two components share come first, as they can link none across them: they take a place only. The others follow by the number of members that have them."""
+
+    def run(batches):
+        for whole in batches:
+            for batch in _batches_of(whole):
+                sets = shingle_hashes(*text_buffers(batch.column("text")))
+                sizes = np.array([len(x) for x in sets], np.int64)
+                ids, labels = (batch.column(c).to_numpy(zero_copy_only=False) for c in ("id", "label"))
+                flat = np.concatenate([np.zeros(0, np.uint64), *sets]).view(np.int64)
+                yield pa.RecordBatch.from_arrays([pa.array(flat), pa.array(np.repeat(ids, sizes)), pa.array(np.repeat(labels, sizes)), pa.array(np.repeat(sizes, sizes))], ["h", "id", "label", "n"])
+
+    hashed = members.select("id", "label", "text").mapInArrow(run, "h long, id long, label long, n long")
+    across = hashed.groupBy("h").agg(F.count(F.lit(1)).alias("have"), F.min("label").alias("x"), F.max("label").alias("y")).where("x <> y").select("h", "have")
+    ordered = hashed.join(across, "h").groupBy("id", "label", "n").agg(F.array_sort(F.collect_list(F.struct("have", "h"))).alias("hs"))
+    alone = F.col("n") - F.size("hs")
+    room = ordered.withColumn("alone", alone).withColumn("room", (F.col("n") - F.ceil(F.col("n") * threshold / 100) + 1 - F.col("alone")).cast("int")).where("room > 0")
+    first = room.select("id", "label", "n", "alone", F.posexplode(F.slice("hs", F.lit(1), F.col("room"))).alias("at", "x"))
+    return first.select(F.col("x.h").alias("h"), "id", "label", "n", (F.col("n") - F.col("alone") - F.col("at")).alias("left"))
+
+
+def _near_across(first: DataFrame, threshold: int) -> DataFrame:
+    """(a, b) of members of different components that share one of their first shingles, by which and by their sizes the threshold can be reached."""
+    left, right = (first.select("h", *(F.col(c).alias(f"{c}_{side}") for c in ("id", "label", "n", "left"))) for side in "ab")
+    allowed = (100 + threshold) * F.least("left_a", "left_b") >= threshold * (F.col("n_a") + F.col("n_b"))
+    return left.join(right, "h").where((F.col("id_a") > F.col("id_b")) & (F.col("label_a") != F.col("label_b")) & allowed).select(F.col("id_a").alias("a"), F.col("id_b").alias("b")).distinct()
+
+
+def _cross_links(members: DataFrame, threshold: int) -> DataFrame:
     """Links across components within each center's members (center, id, label, main, minor_blocks, blocks, text).
 
     Members outside a center's largest component probe all its members. Both sides come in blocks, each pair of blocks in one task: memory is bounded by two blocks, and a large component is not copied more often than there are blocks of others. A probe meets a block's members through an index from shingles to members, so only links leave the task."""
@@ -217,7 +273,7 @@ def _cross_links(members: DataFrame) -> DataFrame:
             n = last - first
             at = np.repeat(first - np.cumsum(n) + n, n) + np.arange(n.sum())
             both = np.bincount(owners[at], minlength=len(cols))
-            near = cols[(100 * both >= THRESHOLD * (sizes + len(sets[i]) - both)) & (labels[cols] != labels[i])]
+            near = cols[(100 * both >= threshold * (sizes + len(sets[i]) - both)) & (labels[cols] != labels[i])]
             a += np.maximum(ids[near], ids[i]).tolist()
             b += np.minimum(ids[near], ids[i]).tolist()
         return pa.table({"a": pa.array(a, pa.int64()), "b": pa.array(b, pa.int64())})
@@ -225,16 +281,17 @@ def _cross_links(members: DataFrame) -> DataFrame:
     return probes.unionByName(others).groupBy("center", "low", "high").applyInArrow(run, "a long, b long").distinct()
 
 
-def near_duplicates(docs: DataFrame) -> DataFrame:
-    """doc_id, n_shingles, component_id, kept of every row.
+def near_duplicates(docs: DataFrame, threshold: int = THRESHOLD) -> DataFrame:
+    """doc_id, n_shingles, component_id, kept of every row; texts with a similarity of at least `threshold` percent are linked.
 
     Nulls: a text that is null or has no word has 0 shingles and is linked with nothing: it is its own component and kept. A null doc_id has a null component and kept true. Rows that repeat an id are one document, the union of whose links counts. An empty table gives no row. Other columns are not read."""
-    sketches = written(sketch(docs), "sketches")
+    scheme = Scheme.of(threshold)
+    sketches = written(sketch(docs, scheme), "sketches")
     known = sketches.where(F.col("set_hash").isNotNull() & F.col("doc_id").isNotNull())
     # Equal sets: the least id stands for all. A set's rows are combined before they are exchanged.
     least = known.groupBy("set_hash").agg(F.min(F.struct("doc_id", "sig")).alias("first"))
     classes = written(least.select(F.col("first.doc_id").alias("id"), "set_hash", F.col("first.sig").alias("sig")), "classes")
-    keys = _keys(classes)
+    keys = _keys(classes, scheme)
     shared_keys = written(keys.groupBy("key").agg(F.min("id").alias("center"), F.max("id").alias("last")).where("center < last").select("key", "center"), "shared-keys")
     used = written(keys.join(shared_keys, "key").select("key", "id", "center"), "used-keys")
     signatures = classes.select("id", "sig")
@@ -243,8 +300,8 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     # Ids of up to BROADCAST_BYTES go to the texts; more meet them in an exchange.
     wanted = F.broadcast(in_stars) if in_stars.count() * 16 <= BROADCAST_BYTES else in_stars
     texts = written(docs.select(F.col("doc_id").alias("id"), "text").join(wanted, "id"), "star-texts")
-    near = _within(stars.join(signatures, "id").join(signatures.select(F.col("id").alias("center"), F.col("sig").alias("center_sig")), "center"))
-    links = written(confirmed(near, texts), "links")
+    near = _within(stars.join(signatures, "id").join(signatures.select(F.col("id").alias("center"), F.col("sig").alias("center_sig")), "center"), scheme)
+    links = written(confirmed(near, texts, threshold), "links")
     # Rows of one id with several sets link these.
     several = known.groupBy("doc_id").agg(F.min("set_hash").alias("x"), F.max("set_hash").alias("y")).where("x <> y").select("doc_id")
     tied = written(known.join(several, "doc_id").join(classes.select("set_hash", F.col("id").alias("b")), "set_hash").select(F.col("doc_id").alias("a"), "b").where("a <> b").distinct(), "tied")
@@ -256,8 +313,14 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     split = by_label.groupBy("center").agg(F.max(F.struct("n", "label")).alias("most"), F.sum("n").alias("n"), F.count(F.lit(1)).alias("labels")).where("labels > 1")
     blocks = lambda n: F.ceil(n / BLOCK).cast("int")
     split = written(split.select("center", F.col("most.label").alias("main"), blocks(F.col("n") - F.col("most.n")).alias("minor_blocks"), blocks(F.col("n")).alias("blocks")), "split-centers")
-    members = labelled.join(split, "center").join(texts, "id")
-    more = written(confirmed(written(_cross_links(members), "cross-links"), texts), "more-links")
+    crossing = labelled.join(split.select("center"), "center").select("id", "label").distinct().join(texts, "id")
+    first = written(_rare_first(crossing, threshold), "first-shingles")
+    met = written(first.groupBy("h").agg(F.count(F.lit(1)).alias("have")).where(F.col("have") > HOT).select("h"), "hot-shingles")
+    pairs = written(_near_across(first.join(met, "h", "left_anti"), threshold), "cross-pairs")
+    hot = first.join(met, "h", "left_semi").select("id").distinct()
+    members = labelled.join(split, "center").join(hot, "id", "left_semi").join(texts, "id")
+    cross = pairs.unionByName(written(_cross_links(members, threshold), "cross-links")).distinct()
+    more = written(confirmed(cross, texts, threshold), "more-links")
     final = components(links.unionByName(tied).unionByName(more), "last-labels")
     sets = written(classes.join(final, "id", "left").select("set_hash", F.coalesce("label", "id").alias("label")), "set-labels")
     numbered = sketches.select("doc_id", "n_shingles", "set_hash").join(sets, "set_hash", "left")
@@ -265,21 +328,21 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     return numbered.select("doc_id", "n_shingles", component.alias("component_id"), F.coalesce(F.col("doc_id") == component, F.lit(True)).alias("kept"))
 
 
-def _within(pairs: DataFrame) -> DataFrame:
-    """(a, b) of pairs (id, center, sig, center_sig) whose signatures differ in at most `MAX_ERRORS` places."""
+def _within(pairs: DataFrame, scheme: Scheme) -> DataFrame:
+    """(a, b) of pairs (id, center, sig, center_sig) whose signatures differ in at most `scheme.errors` places."""
 
     def run(batches):
         for batch in batches:
-            x, y = (np.frombuffer(b"".join(batch.column(c).to_pylist()), np.uint16).reshape(-1, PLACES) for c in ("sig", "center_sig"))
-            near = np.flatnonzero((x != y).sum(axis=1) <= MAX_ERRORS)
+            x, y = (np.frombuffer(b"".join(batch.column(c).to_pylist()), np.uint16).reshape(-1, scheme.places) for c in ("sig", "center_sig"))
+            near = np.flatnonzero((x != y).sum(axis=1) <= scheme.errors)
             yield pa.RecordBatch.from_arrays([batch.column("id").take(pa.array(near)), batch.column("center").take(pa.array(near))], ["a", "b"])
 
     return pairs.select("id", "center", "sig", "center_sig").mapInArrow(run, "a long, b long")
 
 
-def keep_one_of_each(docs: DataFrame) -> DataFrame:
-    """The rows of documents that are kept, with their columns as they are. Rows that repeat a kept id all stay, as do rows without an id."""
-    dropped = near_duplicates(docs).where(~F.col("kept")).select("doc_id").distinct()
+def keep_one_of_each(docs: DataFrame, threshold: int = STAGE_THRESHOLD) -> DataFrame:
+    """The rows of documents that are kept, with their columns as they are; documents with a similarity of at least `threshold` percent are one group. Rows that repeat a kept id all stay, as do rows without an id."""
+    dropped = near_duplicates(docs, threshold).where(~F.col("kept")).select("doc_id").distinct()
     return docs.join(dropped, "doc_id", "left_anti").select(*docs.columns)
 
 

@@ -137,11 +137,60 @@ def test_near_duplicates_equal_sql(spark, edge, edge_rows, empty, clashing):
 
 def test_signature_keys_meet_within_the_distance():
     rng = np.random.default_rng(0)
-    sigs = rng.integers(0, 1 << 16, (300, minhash.PLACES)).astype(np.uint16)
-    near = sigs.copy()
-    for row in near:
-        row[rng.permutation(minhash.PLACES)[: minhash.MAX_ERRORS]] ^= 1
-    assert ((minhash.chunk_keys(sigs)[:, None, :] == minhash.chunk_keys(near)[:, None, :]).any(axis=2)).all()
+    for threshold, places in ((85, 48), (80, 64)):
+        scheme = minhash.Scheme.of(threshold)
+        assert scheme.places == places
+        sigs = rng.integers(0, 1 << 16, (300, places)).astype(np.uint16)
+        near = sigs.copy()
+        for row in near:
+            row[rng.permutation(places)[: scheme.errors]] ^= 1
+        a, b = minhash.chunk_keys(sigs, scheme), minhash.chunk_keys(near, scheme)
+        assert (a == b).any(axis=1).all()
+
+
+def brute_components(texts, threshold):
+    sets = []
+    for t in texts:
+        w = (t or "").lower().split()
+        sets.append(set(zip(*(w[j:] for j in range(5)))) if len(w) >= 5 else {tuple(w)} - {()})
+    label = list(range(len(texts)))
+    def root(i):
+        while label[i] != i:
+            i = label[i]
+        return i
+    for i in range(len(texts)):
+        for j in range(i):
+            both = len(sets[i] & sets[j])
+            if both and 100 * both >= threshold * (len(sets[i]) + len(sets[j]) - both):
+                a, b = sorted((root(i), root(j)))
+                label[b] = a
+    return [root(i) for i in range(len(texts))]
+
+
+@pytest.mark.parametrize("threshold,hot", [(85, 64), (80, 64), (80, 2)])
+def test_texts_around_the_threshold_and_of_a_template(spark, monkeypatch, threshold, hot):
+    """Chains of edits from 100 % down, and texts that share a template but are not linked; `hot` sends them through blocks."""
+    monkeypatch.setattr(minhash, "HOT", hot)
+    monkeypatch.setattr(minhash, "BLOCK", 16)
+    rng, texts = np.random.default_rng(3), []
+    for family in range(12):
+        words = [f"f{family}w{j}" for j in range(160)]
+        for edits in range(9):
+            own = list(words)
+            for at in rng.permutation(160)[:edits]:
+                own[at] = f"e{rng.integers(1 << 30)}"
+            texts.append(" ".join(own))
+    template = [f"t{j}" for j in range(300)]
+    for i in range(60):
+        own = list(template)
+        for at in rng.permutation(300)[:22]:
+            own[at] = f"u{i}x{at}"
+        texts.append(" ".join(own))
+        texts.append(" ".join(own[: 270 + i % 5]))
+    want = brute_components(texts, threshold)
+    got = rows(minhash.near_duplicates(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(4), threshold))
+    assert {r["doc_id"]: r["component_id"] for r in got} == dict(enumerate(want))
+    assert 20 < len(set(want)) < len(texts)
 
 
 def test_token_counts(edge, edge_rows, empty, clashing):
