@@ -309,6 +309,58 @@ def test_fingerprints_insert_and_delete(spark):
     assert x["ins"] and x["del"]
 
 
+def test_whole_fingerprints_insert_and_delete(spark):
+    from pyspark.sql import functions as F
+
+    whole, part, rest = "One. Two two!\n\nThree? Four.\nFive", "Five\nOne. Two two!", "\nThree? Four."
+    df = spark.createDataFrame([(1, whole), (2, part), (3, rest)], "doc_id long, text string")
+    fp = {r["doc_id"]: r["fingerprint"] for r in fingerprints.fingerprint_documents(df).collect()}
+    row = spark.createDataFrame([(fp[2], rest, fp[1], part)], "a string, b string, c string, d string")
+    got = row.select(fingerprints.inserted("a", "b").alias("i"), fingerprints.deleted("c", "b").alias("d"), fingerprints.deleted("c", "d").alias("e")).first()
+    assert (got["i"], got["d"], got["e"]) == (fp[1], fp[2], fp[3])
+
+
+def brute_likeness(a, b):
+    """Cosine of the multisets of sentences."""
+    import math
+    import re
+    from collections import Counter
+
+    x, y = (Counter(p for line in t.split("\n") for p in re.split(r"[.!?]+\s*", line) if p) for t in (a, b))
+    dot = sum(x[k] * y[k] for k in x)
+    return 1.0 if x == y else dot / math.sqrt(sum(v * v for v in x.values()) * sum(v * v for v in y.values())) if x and y else 0.0
+
+
+def test_likeness_is_near_the_cosine_of_sentences(spark):
+    texts = [". ".join(prose(i // 3 * 31 + (j if j < 8 else 100 * i + j), 6) for j in range(12 + i % 3)) for i in range(40)]
+    got = by_id(fingerprints.fingerprint_documents(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")))
+    for i, t in enumerate(texts):
+        after = texts[(i + 1) % 40]
+        edited = t[: len(t) - len(t) // 2] + after[: len(t) // 2]
+        assert abs(got[i]["near_next"] - brute_likeness(t, after)) < 0.35 and abs(got[i]["near_edited"] - brute_likeness(t, edited)) < 0.35
+    # 126 signs: the error is 1 / sqrt(126) or so.
+    errors = [got[i]["near_next"] - max(0, brute_likeness(texts[i], texts[(i + 1) % 40])) for i in range(40)]
+    assert np.mean(np.abs(errors)) < 0.12
+
+
+@pytest.mark.parametrize("per_bucket", [3, 512])
+def test_next_documents_of_outlying_repeated_and_missing_ids(spark, monkeypatch, per_bucket):
+    """One id at 2^60 among small ones, many rows without an id, repeated ids: no bucket takes the rest, and each row has its own successor."""
+    monkeypatch.setattr(fingerprints, "ROWS_PER_BUCKET", per_bucket)
+    docs = [(i, f"text {i}") for i in range(300)] + [(1 << 60, "far"), (-(1 << 62), "low")] + [(None, f"none {i}") for i in range(50)] + [(7, "again"), (7, "zz")]
+    df = spark.createDataFrame(docs, "doc_id long, text string").repartition(4)
+    sizes = [r["n"] for r in fingerprints._placed(df).groupBy("bucket").count().withColumnRenamed("count", "n").collect()]
+    assert max(sizes) <= (12 if per_bucket == 3 else 400)
+    ordered = sorted((d for d in docs if d[0] is not None))
+    want = []
+    for k, (i, text) in enumerate(ordered):
+        half = len(text) // 2
+        want.append((i, hashlib.sha256((text[: len(text) - half] + ordered[(k + 1) % len(ordered)][1][:half]).encode()).hexdigest()))
+    want += [(None, hashlib.sha256(t[: len(t) - len(t) // 2].encode()).hexdigest()) for i, t in docs if i is None]
+    got = [(r["doc_id"], r["edited_sha256"]) for r in rows(fingerprints.fingerprint_documents(df))]
+    assert sorted(got, key=str) == sorted(want, key=str)
+
+
 def test_next_documents_over_many_buckets(spark, monkeypatch):
     monkeypatch.setattr(fingerprints, "ROWS_PER_BUCKET", 3)
     docs = [(i * i * 1_000_003 - 5_000, f"text {i}\nline {i % 3}") for i in range(40)]
