@@ -13,7 +13,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from rulediv.llm.shared import crc32_of_id, own_names, plain_names
+from rulediv.llm.shared import crc32_of_id, own_names, parts_by_bytes, plain_names, sampled_texts
 
 DIMENSIONS = 1 << 16
 LANDMARKS = 256
@@ -104,14 +104,9 @@ def train(texts: list[str], langs: list[str], landmarks: int = LANDMARKS, ridge:
 
 def fit(docs: DataFrame, rows: int = TRAINING_ROWS) -> LanguageModel:
     """A model from rows with a language whose crc32(doc_id) mod 4 is not 2; `rows` of them at most, by a hash of the id."""
-    found = (
-        docs.where(F.col("lang").isNotNull() & F.col("doc_id").isNotNull() & (crc32_of_id() % 4 != 2))
-        .select("doc_id", "lang", F.xxhash64("doc_id").alias("turn"))
-        .orderBy("turn", "doc_id", "lang")
-        .limit(rows)
-    )
-    texts = docs.select("doc_id", "lang", F.coalesce("text", F.lit("")).alias("text")).join(F.broadcast(found.distinct()), ["doc_id", "lang"]).collect()
-    texts.sort(key=lambda r: (r.turn, r.doc_id, r.lang, r.text))
+    known = docs.where(F.col("lang").isNotNull() & F.col("doc_id").isNotNull() & (crc32_of_id() % 4 != 2))
+    chosen = known.groupBy("doc_id").agg(F.min("lang").alias("lang")).orderBy(F.xxhash64("doc_id"), "doc_id").limit(rows)
+    texts = sampled_texts(known, chosen, rows)
     return train([r.text for r in texts], [r.lang for r in texts])
 
 

@@ -14,7 +14,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from rulediv.llm.shared import text_buffers, written
+from rulediv.llm.shared import parts_by_bytes, text_buffers, written
 
 WORDS = 5
 THRESHOLD = 85  # percent, of the query's contract
@@ -47,6 +47,7 @@ HOT = 64
 #: Rows of one side of a block of pairs.
 BLOCK = 1024
 BROADCAST_BYTES = 64 << 20
+PART_BYTES = 2 << 20
 _BLANK = np.zeros(256, bool)
 _BLANK[[0x20, 9, 10, 11, 12, 13]] = True
 _LOWER = np.arange(256, dtype=np.uint8)
@@ -128,24 +129,13 @@ def chunk_keys(signatures: np.ndarray, scheme: Scheme) -> np.ndarray:
     return np.stack(keys, axis=1).view(np.int64) if len(signatures) else np.zeros((0, scheme.places), np.int64)
 
 
-def _batches_of(batch: pa.RecordBatch, limit: int = 1 << 21):
-    """Parts of a batch with about `limit` bytes of text."""
-    sizes = np.diff(text_buffers(batch.column("text"))[1])
-    start, total = 0, 0
-    for i, n in enumerate(sizes):
-        total += int(n)
-        if total >= limit or i == len(sizes) - 1:
-            yield batch.slice(start, i + 1 - start)
-            start, total = i + 1, 0
-
-
 def sketch(docs: DataFrame, scheme: Scheme) -> DataFrame:
     """doc_id, n_shingles, set_hash (16 bytes over the sorted shingle hashes; null for an empty set) and sig (two bytes a place)."""
     import hashlib
 
     def run(batches):
         for whole in batches:
-            for batch in _batches_of(whole):
+            for batch in parts_by_bytes(whole, PART_BYTES):
                 sets = shingle_hashes(*text_buffers(batch.column("text")))
                 yield pa.RecordBatch.from_arrays(
                     [
@@ -227,7 +217,7 @@ def _rare_first(members: DataFrame, threshold: int) -> DataFrame:
 
     def run(batches):
         for whole in batches:
-            for batch in _batches_of(whole):
+            for batch in parts_by_bytes(whole, PART_BYTES):
                 sets = shingle_hashes(*text_buffers(batch.column("text")))
                 sizes = np.array([len(x) for x in sets], np.int64)
                 ids, labels = (batch.column(c).to_numpy(zero_copy_only=False) for c in ("id", "label"))

@@ -11,7 +11,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from rulediv.llm.shared import text_buffers, written
+from rulediv.llm.shared import sampled_texts, text_buffers, written
 
 ABSTAIN = 2
 TRIGRAMS = 1 << 14
@@ -149,7 +149,7 @@ def classify_quality(docs: DataFrame, training_rows: int = TRAINING_ROWS) -> Dat
     model = estimate(patterns, np.array([r["count"] for r in counted])) if len(counted) else LabelModel(0.5, np.full((LABELLERS, 3, 2), 1 / 3))
     believed = {r.pattern: float(p) for r, p in zip(counted, model.posterior(patterns) if len(counted) else [])}
     chosen = voted.where(F.col("doc_id").isNotNull()).select("doc_id", "pattern", F.xxhash64("doc_id").alias("turn")).orderBy("turn", "doc_id", "pattern").limit(training_rows)
-    found = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text")).join(F.broadcast(chosen.select("doc_id", "pattern").distinct()), "doc_id").collect()
+    found = sampled_texts(docs, chosen.groupBy("doc_id").agg(F.min("pattern").alias("pattern")), training_rows)
     found.sort(key=lambda r: (r.doc_id % 1013, r.doc_id, r.pattern, r.text))
     shared = docs.sparkSession.sparkContext.broadcast((believed, fit_scorer([(r.text.encode(), believed[r.pattern]) for r in found])))
 

@@ -13,9 +13,11 @@ from pyspark.sql import functions as F
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The folder that driver and executors share: spark.checkpoint.dir, or one of our own where that is unset (tests)."""
+    """The folder that driver and executors share: spark.checkpoint.dir, or one of our own where that is unset and all runs on one machine (tests). On a cluster it must be set, as executors can't read a folder of the driver's machine."""
     folder = spark.sparkContext.getConf().get("spark.checkpoint.dir")
     if not folder:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("spark.checkpoint.dir must name a folder that driver and executors share")
         folder = getattr(spark, "_rulediv_shared", None)
         if folder is None:
             folder = f"file://{tempfile.mkdtemp(prefix='rulediv-')}"
@@ -49,11 +51,34 @@ def text_buffers(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return raw[at[0] : at[-1]], at - at[0]
 
 
+def parts_by_bytes(batch: pa.RecordBatch, limit: int, column: str = "text"):
+    """Parts of an Arrow batch that end where their texts reach `limit` bytes; a longer text is a part of its own. Spark bounds the batch itself (spark.sql.execution.arrow.maxBytesPerBatch, 64 MB)."""
+    sizes = np.diff(text_buffers(batch.column(column))[1])
+    start, total = 0, 0
+    for i, n in enumerate(sizes.tolist()):
+        if i > start and total + n > limit:
+            yield batch.slice(start, i - start)
+            start, total = i, 0
+        total += n
+    if start < len(sizes):
+        yield batch.slice(start)
+
+
 def crc32_of_id(column="doc_id"):
     """crc32 of the decimal text of an id; the folds of the learned operators are taken from it."""
     return F.crc32(F.col(column).cast("string"))
 
 
+#: Longest text that a model learns from; with a number of rows it bounds what the driver holds.
+TRAINING_TEXT_BYTES = 32 << 10
+
+
+def sampled_texts(docs: DataFrame, chosen: DataFrame, rows: int, text_bytes: int = TRAINING_TEXT_BYTES) -> list:
+    """The rows of documents to learn from: those of the chosen ids (at most `rows`, with a unique doc_id and columns of their own) with texts of up to `text_bytes`, null ones as empty. Ids that repeat bring no more than `rows` rows either."""
+    texts = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text")).where(F.octet_length("text") <= text_bytes)
+    return texts.join(F.broadcast(chosen), "doc_id").orderBy(F.xxhash64("doc_id"), "doc_id", "text").limit(rows).collect()
+
+
 def text_bytes(docs: DataFrame) -> tuple[int, int]:
     """Rows, and UTF-8 bytes of all texts."""
     rows, size = docs.agg(F.count(F.lit(1)), F.sum(F.octet_length("text"))).first()

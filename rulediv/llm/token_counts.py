@@ -2,11 +2,17 @@
 
 from __future__ import annotations
 
+import heapq
 import re
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
+from rulediv.llm.shared import parts_by_bytes, text_buffers
+
+#: Bytes of texts that are in memory as Python strings at once, and of a batch that is encoded.
+PART_BYTES = 8 << 20
 BATCH_BYTES = 1 << 20
 PART_CHARS = 1 << 14
 # A lone space between two characters that are neither spaces nor the vocabulary's space mark U+2581.
@@ -40,25 +46,21 @@ def split_safely(text: str, limit: int = PART_CHARS) -> list[str]:
 
 
 def batch_lengths(texts, model, batch_bytes: int = BATCH_BYTES) -> list[int]:
-    """Token counts of texts; encoded in batches that end at `batch_bytes` characters rather than at a number of rows."""
-    counts, parts, owners, size = [0] * len(texts), [], [], 0
-
-    def flush():
-        for owner, ids in zip(owners, model.encode(parts, num_threads=1)):
-            counts[owner] += len(ids)
-        parts.clear()
-        owners.clear()
-
+    """Token counts of texts, encoded in batches balanced by bytes: the parts, longest first, each go to the batch with the fewest bytes so far, of as many batches as hold `batch_bytes` each."""
+    counts, parts, owners = [0] * len(texts), [], []
     for i, text in enumerate(texts):
         for part in split_safely(text or ""):
             parts.append(part)
             owners.append(i)
-            size += len(part)
-            if size >= batch_bytes:
-                flush()
-                size = 0
-    if parts:
-        flush()
+    sizes = [len(p.encode()) for p in parts]
+    batches = [(0, i, []) for i in range(max(1, -(-sum(sizes) // batch_bytes)))]
+    for k in sorted(range(len(parts)), key=lambda k: -sizes[k]):
+        size, i, members = batches[0]
+        members.append(k)
+        heapq.heapreplace(batches, (size + sizes[k], i, members))
+    for _, _, members in batches:
+        for k, ids in zip(members, model.encode([parts[k] for k in members], num_threads=1) if members else ()):
+            counts[owners[k]] += len(ids)
     return counts
 
 
@@ -66,14 +68,15 @@ def count_tokens(docs: DataFrame, model_path: str, limit: int = 4096) -> DataFra
     """doc_id, n_bytes, n_tokens, over_limit for every row.
 
     Nulls: a null text counts as empty (0 tokens); a null doc_id stays null. Repeated rows give repeated results. Other columns of `docs` are not read.
-    Narrow: one pass, no exchange; memory is bounded by a batch and the longest text."""
+    Narrow: one pass, no exchange; memory is bounded by `PART_BYTES` of texts, or the longest text."""
 
     def run(batches):
         model = _model(model_path)
-        for batch in batches:
-            texts = batch.column("text").to_pylist()
-            counts = batch_lengths(texts, model)
-            sizes = [len(t.encode()) if t else 0 for t in texts]
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(sizes, pa.int64()), pa.array(counts, pa.int64()), pa.array([n > limit for n in counts], pa.bool_())], ["doc_id", "n_bytes", "n_tokens", "over_limit"])
+        for whole in batches:
+            for batch in parts_by_bytes(whole, PART_BYTES):
+                texts = batch.column("text").to_pylist()
+                counts = batch_lengths(texts, model)
+                sizes = np.diff(text_buffers(batch.column("text"))[1])
+                yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(sizes, pa.int64()), pa.array(counts, pa.int64()), pa.array([n > limit for n in counts], pa.bool_())], ["doc_id", "n_bytes", "n_tokens", "over_limit"])
 
     return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, n_bytes long, n_tokens long, over_limit boolean")

@@ -115,6 +115,38 @@ def test_toxicity(spark, edge, empty, clashing):
     assert len(rows(toxicity.score_toxicity(edge, labels.limit(0)))) == 14
 
 
+def test_toxicity_scores_equal_a_plain_recomputation():
+    """Dictionaries are zstandard's own, and a score is what their compressed lengths say."""
+    import zstandard as z
+
+    texts = [prose(i, 80) + (" vileword nastyterm " + prose(900 + i, 10) + " foulphrase vileword" if i % 3 == 0 else "") for i in range(300)]
+    model = toxicity.train(texts, [int(i % 3 == 0) for i in range(300)])
+    assert model.toxic.startswith(model.ordinary[:1000]) and z.ZstdCompressionDict(model.ordinary[:20_000]).dict_id() and any(w in model.toxic and w not in model.ordinary for w in (b"vilew", b"lewor", b"nasty", b"styte", b"foulp", b"lphra"))
+    params = z.ZstdCompressionParameters.from_level(6, format=z.FORMAT_ZSTD1_MAGICLESS, write_content_size=False, write_checksum=False, write_dict_id=False, min_match=5)
+    size = lambda d, w: len(z.ZstdCompressor(dict_data=z.ZstdCompressionDict(d, dict_type=z.DICT_TYPE_RAWCONTENT), compression_params=params).compress(w))
+    for text in (texts[0], texts[1], "", "vileword " * 40):
+        words = text.lower().encode().split()
+        cut = [b" " + b" ".join(words[i : i + 8]) + b" " for i in range(0, max(1, len(words)), 8)]
+        far = np.array([size(model.ordinary, model.ordinary[:96] + w) - size(model.toxic, model.ordinary[:96] + w) for w in cut])
+        shares = np.array([(far >= t).mean() for t in toxicity.THRESHOLDS])
+        x = np.concatenate([shares, shares**0.5, np.log1p(shares * len(far)), [(far <= -t).mean() for t in (1, 2, 3, 4)], [np.log1p(len(far)), max(0, far.max()), far.mean(), far.sum() / len(far) ** 0.5]])
+        want = 1 / (1 + np.exp(-(((x - model.center) / model.scale) @ model.weights[:-1] + model.weights[-1])))
+        assert model.score([text])[0] == pytest.approx(want)
+    assert model.score([texts[0]])[0] > 0.5 > model.score([texts[1]])[0]
+
+
+def test_toxicity_of_long_texts_and_repeated_training_ids(spark, edge):
+    texts = [(i, prose(i, 60) + (" vileword nastyterm vileword" if i % 4 == 0 else "")) for i in range(200)]
+    long = "longtoken" * 30_000
+    docs = spark.createDataFrame(texts + texts + [(1000, long), (1001, long + " " + prose(1, 50_000))], "doc_id long, text string")
+    labels = spark.createDataFrame([(i, int(i % 4 == 0)) for i in range(200)] + [(1000, 1), (4, 0)], "doc_id long, toxic int")
+    got = rows(toxicity.score_toxicity(docs, labels))
+    assert len(got) == 402
+    seen = {}
+    for r in got:
+        assert seen.setdefault(r["doc_id"], r["score"]) == r["score"]
+
+
 def test_near_duplicates_equal_sql(spark, edge, edge_rows, empty, clashing):
     base = prose(50, 150).split()
     more = [(100 + i, " ".join(base[:k] + [f"new{i}"] + base[k + 1 :]), None, None, None) for i, k in enumerate((0, 40, 80, 120, 149))]
