@@ -175,7 +175,7 @@ def train(texts: list[str], labels: list[int], supports: tuple[float, ...] = SUP
         marked = {g for g, n in grams[1].items() if n >= least and grams[0][g] * ODDS * sizes[1] <= n * sizes[0]}
         toxic = dictionary([b"".join(_segment(w, marked) for w in own) for own in words[1]], TOXIC_BYTES, 16)
         # Equal lengths keep the ordinary part equally far away in both.
-        model = ToxicityModel(ordinary + b"\0" * len(toxic) + b" ", ordinary + toxic + b" ", None, None, None)
+        model = ToxicityModel(ordinary + toxic + b" ", ordinary + b"\0" * len(toxic) + b" ", None, None, None)
         x = np.array([model.features(texts[i]) for i in rest])
         loss = _loss(x, y[rest])
         if best is None or loss < best[0] - 1e-9:
