@@ -27,10 +27,15 @@ class Found:
     head: str
     spset_x: int
     spset_rule: int
+    unary: bool = False  # the head is on one variable: sets are of tuples, and support is the square
+
+    @classmethod
+    def of(cls, space: RuleSpace, node: tuple, counts: tuple[int, int]) -> "Found":
+        return cls(space.rule(*node), *node, *counts, space.unary_head(node[1]))
 
     @property
     def supp(self) -> int:
-        return self.spset_rule
+        return self.spset_rule**2 if self.unary else self.spset_rule
 
     @property
     def conf(self) -> float | None:
@@ -67,6 +72,38 @@ class WithModel:
         return self.weight * self.base.bound(f) + (1 - self.weight) * self.top
 
 
+class ErrorCounts:
+    """Relevance by the errors that rules find in clean data, as ranks in [0, 1]: what a learned model is trained to follow, without one. `errors` by rule id; unknown rules score 0."""
+
+    def __init__(self, errors: dict[str, int]):
+        ranked = sorted(set(errors.values()))
+        self.scores = {r: (ranked.index(e) + 1) / len(ranked) for r, e in errors.items()}
+
+    def __call__(self, f):
+        return self.scores.get(f.rule.rule_id, 0.0)
+
+    def bound(self, f):
+        return 1.0
+
+
+class SatisfyingShare:
+    """Relevance by the largest part of the relation on which a rule holds: rows less the tuples to delete, over rows (`space.errors` counts them in batches)."""
+
+    def __init__(self, space: RuleSpace):
+        self.space, self.known = space, {}
+
+    def prefetch(self, nodes: list[tuple]) -> None:
+        fresh = [n for n in nodes if n not in self.known]
+        self.known |= {n: 1 - e[2] / max(1, self.space.rows()) for n, e in self.space.errors(fresh).items()} if fresh else {}
+
+    def __call__(self, f):
+        self.prefetch([(f.body, f.head)])
+        return self.known[(f.body, f.head)]
+
+    def bound(self, f):
+        return 1.0
+
+
 class NoRelevance:
     def __call__(self, f):
         return 0.0
@@ -84,7 +121,7 @@ class MiningResult:
     trace: list[tuple] = field(default_factory=list)
 
     def to_df(self, spark: SparkSession) -> DataFrame:
-        rows = [(i + 1, f.rule.rule_id, len(f.body), int(f.spset_x), int(f.spset_rule), round(f.conf or 0.0, 6)) for i, f in enumerate(self.rules)]
+        rows = [(i + 1, f.rule.rule_id, len(f.body), int(f.spset_x), int(f.supp), round(f.conf or 0.0, 6)) for i, f in enumerate(self.rules)]
         return spark.createDataFrame(rows, "rank int, rule_id string, len int, spset_x long, supp long, conf double")
 
     def trace_df(self, spark: SparkSession) -> DataFrame:
@@ -120,7 +157,7 @@ class Boundary:
         out.removed = {(tuple(b), h) for b, h in data["removed"]}
         for body, head, x, n in data["past"]:
             node = (tuple(body), head)
-            out.past[node] = Found(space.rule(*node), node[0], head, x, n)
+            out.past[node] = Found.of(space, node, (x, n))
             out.close(node)
         for node in out.removed:
             out.close(node)
@@ -191,8 +228,8 @@ def mine_topk_diverse(space: RuleSpace, k: int, sigma: int, eta: float, lam: flo
             for at in range(0, len(live), size):
                 group = [n for n in live[at : at + size]]
                 fresh = [n for n in group if n not in counted and n[0]]
-                for node, (x, n) in space.evaluate(fresh).items():
-                    counted[node] = Found(space.rule(*node), *node, x, n)
+                for node, counts in space.evaluate(fresh).items():
+                    counted[node] = Found.of(space, node, counts)
                     counters["evaluated"] += 1
                 ahead([counted[n].rule for n in group if n[0] and counted[n].supp >= sigma], rules())
                 for node in group:
@@ -263,20 +300,20 @@ def _remove_across(state, chosen, k, lam, unit, rel, relevance, diversity, count
 
 
 def mine_all_rules(space: RuleSpace, sigma: int, eta: float, max_len: int = 3, minimal_only: bool = True, order: str = "level", cap: int | None = None) -> list[Found]:
-    """All valid rules, level by level or depth first; minimal ones only, or with all their valid supersets."""
+    """All valid rules; minimal ones only, or with all their valid supersets. Orders: by level, one job a level; depth first, one job for the children of a node; hybrid, the first two levels at once and depth first below them."""
     out, closed = [], {}
-    queue = [((), h) for h in space.heads]
+    queue = [[((), h) for h in space.heads]]
     while queue:
-        if order == "level":
-            group, queue = queue, []
+        if order == "level" or (order == "hybrid" and all(len(n[0]) < 2 for g in queue for n in g)):
+            group, queue = [n for g in queue for n in g], []
         else:
-            group = [queue.pop()]
+            group = queue.pop()
         group = [n for n in group if not any(c < frozenset(n[0]) for c in closed.get(n[1], ()))]
         counts = space.evaluate([n for n in group if n[0]])
         for node in group:
             expand = True
             if node[0]:
-                f = Found(space.rule(*node), *node, *counts[node])
+                f = Found.of(space, node, counts[node])
                 if f.supp < sigma:
                     closed.setdefault(node[1], []).append(frozenset(node[0]))
                     continue
@@ -286,7 +323,7 @@ def mine_all_rules(space: RuleSpace, sigma: int, eta: float, max_len: int = 3, m
                         closed.setdefault(node[1], []).append(frozenset(node[0]))
                         expand = False
             if expand and len(node[0]) < max_len:
-                queue += [(b, node[1]) for b in space.children(*node)]
+                queue.append([(b, node[1]) for b in space.children(*node)])
         if cap is not None and len(out) >= cap:
             break
     if minimal_only:
@@ -324,7 +361,7 @@ def mine_topk_relevance_only(space, k, sigma, eta, relevance=None, max_len=3) ->
         for node in group:
             if node[0]:
                 examined += 1
-                f = Found(space.rule(*node), *node, *counts[node])
+                f = Found.of(space, node, counts[node])
                 if f.supp < sigma:
                     closed.setdefault(node[1], []).append(frozenset(node[0]))
                     continue

@@ -1,105 +1,379 @@
-"""A space of rules over one relation and the batched evaluation of many of them.
+"""A space of rules over the pairs (t, s) of one relation's tuples, and the batched evaluation of many of them.
 
-Predicates are equalities of an attribute on both sides, and constants that both sides (or one) must have. All rules of a level are counted in one job over `cells`: the relation grouped once by every attribute that some predicate names, with a count. A rule maps each cell to its key; partial sums by rule and key come before the exchange."""
+A choice is a predicate that a body may take: an equality of an attribute on both sides, a comparison of an attribute between them, constants that both sides or one must have, or a table of pairs, which holds the predictions of a model or the ends of a path over other relations. Heads are choices as well; the head of a rule may have constants on t alone, and then s is existential.
+
+Rules are counted from `cells`, the relation grouped once by every attribute that some choice names, with numbers of rows, in jobs of many rules: cells are first rolled up to a few smaller cuboids, of which each serves many rules, and these to the keys of the rules. What reaches the driver is a number a rule."""
 
 from __future__ import annotations
 
+import math
 from dataclasses import dataclass
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
-from rulediv.plans.evaluate import WIDE, holds
-from rulediv.plans.rules import Predicate, Rule, Term, const, eq
+from rulediv.plans.evaluate import WIDE, Relations, _count_part, _joined, holds, running_sum
+from rulediv.plans.rules import Predicate, Rule, Term, cmp, const, eq
 
 
 @dataclass(frozen=True)
 class Choice:
-    """A predicate of the space, or two for a constant on both sides."""
+    """A predicate of the space; two for a constant on both sides; several, with atoms of more relations, for a path. `pairs` says that it is evaluated as a table of pairs."""
 
     name: str
     predicates: tuple[Predicate, ...]
+    atoms: tuple[tuple[str, str], ...] = ()
+    pairs: bool = False
 
     @property
     def attrs(self) -> set[str]:
-        return {t.attr for p in self.predicates for t in (p.left, p.right) if isinstance(t, Term)}
+        """Attributes of t and s."""
+        return {t.attr for p in self.predicates for t in (p.left, p.right) if isinstance(t, Term) and t.var in "ts"}
+
+    @property
+    def unary(self) -> bool:
+        return not self.pairs and all(p.unary for p in self.predicates)
+
+    @property
+    def op(self) -> str:
+        """Of a choice between t and s: =, a comparison, or pairs."""
+        return "pairs" if self.pairs else "" if self.unary else self.predicates[0].op
 
 
 def equality(attr: str) -> Choice:
     return Choice(attr, (eq(attr),))
 
 
+def comparison(attr: str, op: str) -> Choice:
+    """t.attr op s.attr for one of <, <=, >, >=, <>."""
+    return Choice(f"{attr}{op}", (cmp("t", attr, op, "s", attr),))
+
+
 def constant(attr: str, op: str, value, sides: str = "ts") -> Choice:
     return Choice(f"{attr}{op}{value}" + ("" if sides == "ts" else f"@{sides}"), tuple(const(v, attr, op, value) for v in sides))
 
 
+def similar(model: str, attr: str, other: str | None = None) -> Choice:
+    """A model predicate; its table of pairs is the model of that name in the space's relations."""
+    return Choice(f"{model}({attr})", (Predicate(Term("t", attr), f"model:{model}", Term("s", other or attr)),), pairs=True)
+
+
+def path(name: str, atoms: dict[str, str], predicates: list[Predicate]) -> Choice:
+    """A choice over more relations: predicates that link t and s through other variables."""
+    return Choice(name, tuple(predicates), tuple(atoms.items()), True)
+
+
+@dataclass(frozen=True)
+class Signature:
+    """What a set of choices asks of pairs. Rules share many signatures: a body of one is body and head of another."""
+
+    keys: int = 0  # attributes that both sides share, as bits
+    t: int = 0  # unary predicates that t needs
+    s: int = 0
+    order: tuple[str, str] | None = None  # an attribute and its comparison
+    exists: bool = False  # counts tuples t that have a partner instead of pairs
+    choices: frozenset[str] = frozenset()  # instead of all that: choices with a table of pairs, or that only a join can count
+
+
 class RuleSpace:
-    """relation: its name; frame: its rows with `tid`; choices in their order; heads: names of equality choices that may be consequences."""
+    """relation: its name; frame: its rows with `tid`; choices in their order; heads: names of choices that may be consequences. `rels` has the relations and models that paths and model predicates need; paths become tables of pairs once, of a size that the user's data must allow."""
 
-    def __init__(self, relation: str, frame: DataFrame, choices: list[Choice], heads: list[str], pair_mode: str = "all"):
+    def __init__(self, relation: str, frame: DataFrame, choices: list[Choice], heads: list[str], pair_mode: str = "all", rels: Relations | None = None):
         self.relation, self.frame, self.choices, self.heads, self.pair_mode = relation, frame, choices, heads, pair_mode
         self.by_name = {c.name: c for c in choices}
         self.order = {c.name: i for i, c in enumerate(choices)}
-        self._cells, self._known, self._rows, self.jobs = None, {}, None, 0
+        self.rels = Relations({**(rels.frames if rels else {}), relation: frame}, rels.models if rels else {})
+        self._attrs = sorted({a for c in choices if not c.unary and not c.pairs for a in c.attrs})
+        self._place = {a: i for i, a in enumerate(self._attrs)}
+        found = {str(p.rename({"s": "t"})): p.rename({"s": "t"}) for c in choices if c.unary for p in c.predicates}
+        self._unary = [found[k] for k in sorted(found)]
+        self._bit = {str(p): i for i, p in enumerate(self._unary)}
+        if max(len(self._attrs), len(self._unary), len(choices)) > 62:
+            raise ValueError("a space holds at most 62 choices")
+        self._cells, self._known, self._rows, self._sizes, self._evidence, self.jobs = None, {}, None, None, {}, 0
 
     def rule(self, body: tuple[str, ...], head: str) -> Rule:
-        parts = [p for name in body for p in self.by_name[name].predicates]
-        return Rule((("t", self.relation), ("s", self.relation)), tuple(parts), self.by_name[head].predicates[0], name="+".join(sorted(body)) + "->" + head)
+        own = [self.by_name[n] for n in body]
+        parts = tuple(p for c in own for p in c.predicates)
+        first = self.by_name[head].predicates[0]
+        used = {v for p in (*parts, first) for v in p.vars}
+        atoms = [(v, self.relation) for v in "ts" if v in used] + [a for c in own for a in c.atoms]
+        return Rule(tuple(dict.fromkeys(atoms)), parts, first, name="+".join(sorted(body)) + "->" + head, parts=(*body, head))
 
-    @property
-    def _unary(self) -> list[Predicate]:
-        """Distinct unary predicates of the space, by their text without the side."""
-        found = {str(p.rename({"s": "t"})): p.rename({"s": "t"}) for c in self.choices for p in c.predicates if p.unary}
-        return [found[k] for k in sorted(found)]
+    def unary_head(self, head: str) -> bool:
+        return self.by_name[head].unary
 
     @property
     def cells(self) -> DataFrame:
-        """vals: the values of all equality attributes as text; bits: which unary predicates hold; n: how many rows have both."""
+        """a0, a1, ...: the attributes' values; nulls: which of them are unknown; bits: which unary predicates hold; n: how many rows have all that."""
         if self._cells is None:
-            self._attrs = sorted({a for c in self.choices if not c.predicates[0].unary for a in c.attrs})
-            bits = [F.coalesce(holds(p, prefix=False), F.lit(False)) for p in self._unary]
-            shown = self.frame.select(F.array(*(F.col(a).cast("string") for a in self._attrs)).alias("vals"), (F.array(*bits) if bits else F.array().cast("array<boolean>")).alias("bits"))
-            self._cells = shown.groupBy("vals", "bits").agg(F.count(F.lit(1)).alias("n")).cache()
+            columns = [F.col(a).alias(f"a{i}") for i, a in enumerate(self._attrs)]
+            self._cells = self.frame.select(*columns, self._nulls().alias("nulls"), self._bits().alias("bits")).groupBy(*self._columns, "nulls", "bits").agg(F.count(F.lit(1)).alias("n")).cache()
         return self._cells
 
+    @property
+    def _columns(self) -> list[str]:
+        return [f"a{i}" for i in range(len(self._attrs))]
+
+    def _nulls(self):
+        return sum((F.when(F.col(a).isNull(), F.lit(1 << i).cast("long")).otherwise(F.lit(0).cast("long")) for i, a in enumerate(self._attrs)), F.lit(0).cast("long"))
+
+    def _bits(self):
+        return sum((F.when(holds(p, prefix=False), F.lit(1 << i).cast("long")).otherwise(F.lit(0).cast("long")) for i, p in enumerate(self._unary)), F.lit(0).cast("long"))
+
     def rows(self) -> int:
         if self._rows is None:
             self._rows = self.frame.count()
         return self._rows
 
-    def _signature(self, names: tuple[str, ...]) -> tuple:
-        """What pairs a set of choices asks for: places of its key in vals, places in bits that t and s need. Rules share many of them: a body of one is body and head of another."""
-        place = {str(p): i for i, p in enumerate(self._unary)}
-        keys = sorted(self._attrs.index(n) for n in names if not self.by_name[n].predicates[0].unary)
-        sides = [sorted({place[str(p.rename({"s": "t"}))] for n in names for p in self.by_name[n].predicates if p.unary and p.left.var == v}) for v in "ts"]
-        return tuple(keys), tuple(sides[0]), tuple(sides[1])
-
-    def evaluate(self, nodes: list[tuple[tuple[str, ...], str]], chunk: int = 256) -> dict:
-        """(body, head) -> (pairs that satisfy the body, pairs that satisfy the rule). Only sets of choices that are not known yet are counted, `chunk` of them a job, which meet the cells as a broadcast table of that many rows; what reaches the driver is a number a set."""
-        cells = self.cells
-        wanted = {node: (self._signature(node[0]), self._signature((*node[0], node[1]))) for node in nodes}
-        todo = sorted({sig for pair in wanted.values() for sig in pair} - set(self._known))
-        for at in range(0, len(todo), chunk):
-            part = todo[at : at + chunk]
-            table = cells.sparkSession.createDataFrame([(i, list(k), list(t), list(s)) for i, (k, t, s) in enumerate(part)], "sig int, keys array<int>, t array<int>, s array<int>")
-            shown = cells.crossJoin(F.broadcast(table)).where("forall(keys, i -> vals[i] IS NOT NULL)").selectExpr("n", "sig", "transform(keys, i -> vals[i]) AS key", "forall(t, i -> bits[i]) AS t", "forall(s, i -> bits[i]) AS s").where("t OR s")
-            sums = shown.groupBy("sig", "key").agg(F.sum(F.when(F.col("t"), F.col("n"))).alias("n_t"), F.sum(F.when(F.col("s"), F.col("n"))).alias("n_s"), F.sum(F.when(F.col("t") & F.col("s"), F.col("n"))).alias("n_both"))
-            pairs = F.col("n_t").cast(WIDE) * F.col("n_s").cast(WIDE)
+    def max_support(self) -> int:
+        return max(1, self.rows() ** 2)
+
+    def signature(self, names, exists: bool = False) -> Signature:
+        own = [self.by_name[n] for n in names]
+        orders = [c for c in own if c.op not in ("", "=", "pairs")]
+        plain = all(c.op != "=" or (len(c.attrs) == 1 and len(c.predicates) == 1) for c in own) and all(len(c.attrs) == 1 for c in orders)
+        if len(orders) > 1 or not plain or any(c.pairs for c in own):
+            return Signature(choices=frozenset(names), exists=exists)
+        keys = sum({1 << self._place[a] for c in own if c.op == "=" for a in c.attrs})
+        side = lambda v: sum({1 << self._bit[str(p.rename({"s": "t"}))] for c in own if c.unary for p in c.predicates if p.left.var == v})
+        return Signature(keys, side("t"), side("s"), (next(iter(orders[0].attrs)), orders[0].op) if orders else None, exists)
+
+    def _wanted(self, node) -> tuple[Signature, Signature]:
+        body, head = node
+        exists = self.unary_head(head)
+        return self.signature(body, exists), self.signature((*body, head), exists)
+
+    def evaluate(self, nodes: list[tuple[tuple[str, ...], str]], chunk: int = 512) -> dict:
+        """(body, head) -> (pairs that satisfy the body, pairs that satisfy the rule); of a head on t alone, tuples t instead of pairs. Only signatures that are not known yet are counted."""
+        wanted = {node: self._wanted(node) for node in nodes}
+        todo = sorted({sig for pair in wanted.values() for sig in pair} - set(self._known), key=repr)
+        plain = [x for x in todo if not x.choices and x.order is None]
+        for at in range(0, len(plain), chunk):
+            self._remember(plain[at : at + chunk], self._by_groups(plain[at : at + chunk]))
+        for attr in sorted({x.order[0] for x in todo if x.order}):
+            some = [x for x in todo if x.order and x.order[0] == attr]
+            self._remember(some, self._by_order(some, attr))
+        tables = {}
+        for x in todo:
+            if x.choices:
+                first = next((c for c in sorted(x.choices) if self.by_name[c].pairs), None)
+                tables.setdefault(first, []).append(x)
+        for first, some in tables.items():
+            if first is not None:
+                self._remember(some, self._by_pairs(some, first))
+            else:
+                for x in some:
+                    self._known[x] = self._by_join(x)
+                    self.jobs += 1
+        return {node: (self._known[x], self._known[y]) for node, (x, y) in wanted.items()}
+
+    def _remember(self, signatures: list[Signature], counted: DataFrame) -> None:
+        """Numbers of a job: (sig, pairs)."""
+        found = {r["sig"]: int(r["pairs"] or 0) for r in counted.collect()}
+        self.jobs += 1
+        for i, x in enumerate(signatures):
+            self._known[x] = found.get(i, 0)
+
+    def _distinct(self, mask: int) -> float:
+        """About how many values the attributes of a mask have together, and no more than there are rows."""
+        if self._sizes is None:
+            seen = self.cells.agg(F.sum("n").alias("rows"), *(F.approx_count_distinct(c).alias(c) for c in self._columns)).first()
+            self._rows = int(seen["rows"] or 0)
+            self._sizes = [seen[c] + 1 for c in self._columns]
+        return min(float(self._rows), math.prod(s for i, s in enumerate(self._sizes) if mask >> i & 1) * 2.0 ** min(8, len(self._unary)))
+
+    def _cuboids(self, masks: list[int]) -> tuple[list[int], dict[int, int]]:
+        """Masks of cuboids from which several of the given masks are rolled up, and which cuboid each has; -1 where only the cells will do. A cuboid has at most an eighth of the relation's rows, so the many roll-ups read little, and the cells are read once a cuboid."""
+        limit, bins, place = self.rows() / 8, [], {}
+        for mask in sorted(masks, key=lambda m: (-m.bit_count(), m)):
+            if self._distinct(mask) > limit:
+                place[mask] = -1
+                continue
+            best = next((i for i, b in enumerate(bins) if b & mask == mask), None)
+            if best is None:
+                best = next((i for i, b in enumerate(bins) if self._distinct(b | mask) <= limit), None)
+            if best is None:
+                bins.append(mask)
+                best = len(bins) - 1
+            bins[best] |= mask
+            place[mask] = best
+        return bins, place
+
+    def _kept(self, mask, columns):
+        """Columns of a mask, the others null."""
+        return [F.when(F.shiftright(mask, i).bitwiseAND(F.lit(1)) == 1, F.col(c)).alias(c) for i, c in enumerate(columns)]
+
+    def _rolled(self, signatures: list[Signature], extra: list[int] | None = None, fields: tuple = ()) -> DataFrame:
+        """Cells or cuboids that have all a signature's keys, once for each signature: sig, mask, own fields of a signature, columns and n. `extra` are further attributes that a signature must see, which may be unknown."""
+        spark = self.cells.sparkSession
+        extra = extra or [0] * len(signatures)
+        masks = [x.keys | e for x, e in zip(signatures, extra)]
+        bins, place = self._cuboids(sorted(set(masks)))
+        cuts = spark.createDataFrame([(i, b) for i, b in enumerate(bins)] or [(-2, 0)], "bin int, cut long")
+        narrow = self.cells.crossJoin(F.broadcast(cuts)).where("bin >= 0").select("bin", *self._kept(F.col("cut"), self._columns), F.col("nulls").bitwiseAND(F.col("cut")).alias("nulls"), "bits", "n")
+        cuboids = narrow.groupBy("bin", *self._columns, "nulls", "bits").agg(F.sum("n").alias("n"))
+        table = spark.createDataFrame([(place[m], i, x.keys, m, x.t, x.s, x.exists) for i, (x, m) in enumerate(zip(signatures, masks))], "bin int, sig int, keys long, mask long, t long, s long, ex boolean")
+        whole = self.cells.withColumn("bin", F.lit(-1))
+        parts = [x for x, used in ((cuboids, bins), (whole, -1 in place.values())) if used]
+        source = parts[0] if len(parts) == 1 else parts[0].unionByName(parts[1])
+        return source.join(F.broadcast(table), "bin").where(F.col("keys").bitwiseAND(F.col("nulls")) == 0)
+
+    def _sided(self, rolled: DataFrame, keys: list) -> DataFrame:
+        """Numbers of rows that can be t, s and both, by signature and keys."""
+        has = lambda v: F.col("bits").bitwiseAND(F.col(v)) == F.col(v)
+        rows = rolled.where(has("t") | has("s"))
+        total = lambda c: F.coalesce(F.sum(F.when(c, F.col("n"))), F.lit(0)).cast(WIDE)
+        return rows.groupBy("sig", "ex", *keys).agg(total(has("t")).alias("n_t"), total(has("s")).alias("n_s"), total(has("t") & has("s")).alias("n_both"))
+
+    def _paired(self, matches, self_match):
+        """Pairs, or tuples t with a partner, of a group whose every t has so many matches, one of them perhaps itself."""
+        n_t, both, zero = F.col("n_t"), F.col("n_both"), F.lit(0).cast(WIDE)
+        if self.pair_mode != "distinct":
+            return F.when(F.col("ex"), F.when(matches > 0, n_t).otherwise(zero)).otherwise(n_t * matches).cast(WIDE)
+        own = F.when(self_match, both).otherwise(zero)
+        tuples = F.when(matches > 1, n_t).when(matches > 0, n_t - own).otherwise(zero)
+        return F.when(F.col("ex"), tuples).otherwise(n_t * matches - own).cast(WIDE)
+
+    def _by_groups(self, signatures: list[Signature]) -> DataFrame:
+        sums = self._sided(self._rolled(signatures), self._kept(F.col("mask"), self._columns))
+        return sums.groupBy("sig").agg(F.sum(self._paired(F.col("n_s"), F.lit(True))).cast(WIDE).alias("pairs"))
+
+    def _by_order(self, signatures: list[Signature], attr: str) -> DataFrame:
+        """With a comparison of one attribute: rows of s up to each value within a key, by running sums."""
+        at = self._place[attr]
+        rolled = self._rolled(signatures, [1 << at] * len(signatures)).where(F.col("nulls").bitwiseAND(F.lit(1 << at)) == 0)
+        sums = self._sided(rolled, [*self._kept(F.col("keys"), self._columns), F.col(f"a{at}").alias("value")])
+        keys = ["sig", "ex", *self._columns]
+        # Unused columns are null in all rows of a signature.
+        upto = running_sum(sums, keys, "value", "n_s", "upto")
+        totals = sums.groupBy(*keys).agg(F.sum("n_s").cast(WIDE).alias("total"))
+        same = lambda a, b: a.eqNullSafe(b)
+        renamed = totals.select(*(F.col(c).alias(f"k_{c}") for c in keys), "total")
+        on = None
+        for c in keys:
+            on = same(F.col(c), F.col(f"k_{c}")) if on is None else on & same(F.col(c), F.col(f"k_{c}"))
+        both = upto.join(renamed, on)
+        ops = self.cells.sparkSession.createDataFrame([(i, x.order[1]) for i, x in enumerate(signatures)], "sig int, op string")
+        whole, upto_, own = F.col("total"), F.col("upto"), F.col("n_s")
+        matches = F.when(F.col("op") == "<", whole - upto_).when(F.col("op") == "<=", whole - upto_ + own).when(F.col("op") == ">", upto_ - own).when(F.col("op") == ">=", upto_).otherwise(whole - own)
+        counted = both.join(F.broadcast(ops), "sig").withColumn("matches", matches.cast(WIDE))
+        return counted.groupBy("sig").agg(F.sum(self._paired(F.col("matches"), F.col("op").isin("<=", ">="))).cast(WIDE).alias("pairs"))
+
+    def pair_table(self, name: str) -> DataFrame:
+        """Distinct (tid_t, tid_s) of a choice with a table of pairs."""
+        c = self.by_name[name]
+        atoms = (("t", self.relation), ("s", self.relation), *c.atoms)
+        joined = _joined(self.rels, Rule(atoms, c.predicates, cmp("t", "tid", "<>", "s", "tid")), list(c.predicates))
+        out = joined.select(F.col("t__tid").alias("tid_t"), F.col("s__tid").alias("tid_s")).distinct()
+        return out.where("tid_t <> tid_s") if self.pair_mode == "distinct" else out
+
+    def evidence(self, name: str) -> DataFrame:
+        """(tid_t, tid_s, m) of a table of pairs: m has a bit for each choice that holds on a pair."""
+        if name not in self._evidence:
+            used = sorted({t.attr for c in self.choices if not c.pairs for p in c.predicates for t in (p.left, p.right) if isinstance(t, Term)} - {"tid"})
+            side = lambda v: self.frame.select(F.col("tid").alias(f"tid_{v}"), *(F.col(a).alias(f"{v}__{a}") for a in used))
+            met = self.pair_table(name).join(side("t"), "tid_t").join(side("s"), "tid_s")
+            bits = []
+            for i, c in enumerate(self.choices):
+                if c.pairs and c.name != name:
+                    met = met.join(self.pair_table(c.name).withColumn(f"has{i}", F.lit(True)), ["tid_t", "tid_s"], "left")
+                    condition = F.col(f"has{i}").isNotNull()
+                elif c.pairs:
+                    condition = F.lit(True)
+                else:
+                    condition = F.lit(True)
+                    for p in c.predicates:
+                        condition = condition & holds(p)
+                bits.append(F.when(condition, F.lit(1 << i).cast("long")).otherwise(F.lit(0).cast("long")))
+            self._evidence[name] = met.select("tid_t", "tid_s", sum(bits, F.lit(0).cast("long")).alias("m")).cache()
+        return self._evidence[name]
+
+    def mask(self, names) -> int:
+        return sum(1 << self.order[n] for n in set(names))
+
+    def _by_pairs(self, signatures: list[Signature], first: str) -> DataFrame:
+        table = self.cells.sparkSession.createDataFrame([(i, self.mask(x.choices), x.exists) for i, x in enumerate(signatures)], "sig int, need long, ex boolean")
+        met = self.evidence(first).crossJoin(F.broadcast(table)).where(F.col("m").bitwiseAND(F.col("need")) == F.col("need"))
+        by_tuple = met.groupBy("sig", "ex", "tid_t").agg(F.count(F.lit(1)).alias("c"))
+        return by_tuple.groupBy("sig").agg(F.sum(F.when(F.col("ex"), 1).otherwise(F.col("c"))).cast(WIDE).alias("pairs"))
+
+    def _by_join(self, x: Signature) -> int:
+        """What neither groups nor tables count: several comparisons, by a join on the equalities."""
+        names = sorted(x.choices, key=self.order.__getitem__)
+        parts = tuple(p for n in names for p in self.by_name[n].predicates)
+        head = const("t", "tid", "=", 0) if x.exists else cmp("t", "tid", "<>", "s", "tid")
+        r = Rule((("t", self.relation), ("s", self.relation)), parts, head)
+        if x.exists or self.pair_mode == "distinct":
+            joined = _joined(self.rels, r, list(parts))
             if self.pair_mode == "distinct":
-                pairs = pairs - F.coalesce(F.col("n_both"), F.lit(0)).cast(WIDE)
-            counted = {r["sig"]: int(r["pairs"] or 0) for r in sums.groupBy("sig").agg(F.sum(pairs).cast(WIDE).alias("pairs")).collect()}
+                joined = joined.where("t__tid <> s__tid")
+            return joined.select("t__tid").distinct().count() if x.exists else joined.count()
+        return int(_count_part(self.rels, r, "body").first()["n"])
+
+    def errors(self, nodes: list[tuple[tuple[str, ...], str]], chunk: int = 512) -> dict:
+        """(body, head) -> (violating pairs, tuples in a violation, tuples to delete until the rule holds), G1 to G3, of rules with an equality head whose body is the same for t and s; of others with a unary head all three are the violating tuples. From groups alone, in jobs of many rules."""
+        out, rest = {}, []
+        for node in nodes:
+            x = self.signature(node[0])
+            if self.unary_head(node[1]):
+                a, b = self.evaluate([node])[node]
+                out[node] = (a - b,) * 3
+            elif x.choices or x.order or x.t != x.s or self.by_name[node[1]].op != "=":
+                raise ValueError(f"{node} has no errors by groups")
+            else:
+                rest.append(node)
+        for at in range(0, len(rest), chunk):
+            part = rest[at : at + chunk]
+            heads = [1 << self._place[next(iter(self.by_name[h].attrs))] for _, h in part]
+            rolled = self._rolled([self.signature(b) for b, _ in part], heads).where(F.col("bits").bitwiseAND(F.col("t")) == F.col("t"))
+            known = F.col("nulls").bitwiseAND(F.col("mask").bitwiseXOR(F.col("keys"))) == 0
+            # A head that is a key as well never differs.
+            classes = rolled.groupBy("sig", "keys", *self._kept(F.col("mask"), self._columns), known.alias("known")).agg(F.sum("n").cast(WIDE).alias("n"))
+            live = F.when(F.col("known"), F.col("n")).otherwise(F.lit(0).cast(WIDE))
+            groups = classes.groupBy("sig", *self._kept(F.col("keys"), self._columns)).agg(F.sum("n").alias("n"), F.sum(live * live).alias("same"), F.max(live).alias("top"))
+            whole = F.col("n") * F.col("n")
+            sums = groups.groupBy("sig").agg(F.sum(whole - F.col("same")).alias("g1"), F.sum(F.when(F.col("same") < whole, F.col("n"))).alias("g2"), F.sum(F.col("n") - F.col("top")).alias("g3"))
+            found = {r["sig"]: tuple(int(r[g] or 0) for g in ("g1", "g2", "g3")) for r in sums.collect()}
             self.jobs += 1
-            for i, sig in enumerate(part):
-                self._known[sig] = counted.get(i, 0)
-        return {node: (self._known[x], self._known[y]) for node, (x, y) in wanted.items()}
+            out |= {node: found.get(i, (0, 0, 0)) for i, node in enumerate(part)}
+        return out
 
-    def max_support(self) -> int:
-        return max(1, self.rows() ** 2)
+    def covered_tuples(self, rule: Rule) -> DataFrame:
+        """(tid) of the tuples t that a rule with a unary head covers: a semi-join with what s offers, never a join of pairs."""
+        x = self.signature(rule.parts, True)
+        if x.choices:
+            first = next((c for c in sorted(x.choices) if self.by_name[c].pairs), None)
+            if first is not None:
+                need = self.mask(x.choices)
+                return self.evidence(first).where(F.col("m").bitwiseAND(F.lit(need)) == need).select(F.col("tid_t").alias("tid")).distinct()
+            parts = tuple(p for n in rule.parts for p in self.by_name[n].predicates)
+            return _joined(self.rels, Rule((("t", self.relation), ("s", self.relation)), parts, const("t", "tid", "=", 0)), list(parts)).select(F.col("t__tid").alias("tid")).distinct()
+        keys = [a for i, a in enumerate(self._attrs) if x.keys >> i & 1]
+        rows = self.frame.withColumn("_bits", self._bits()).where(" AND ".join([f"`{a}` IS NOT NULL" for a in keys]) or "true")
+        t = rows.where(F.col("_bits").bitwiseAND(F.lit(x.t)) == x.t)
+        s = rows.where(F.col("_bits").bitwiseAND(F.lit(x.s)) == x.s)
+        if x.order is None:
+            offers = s.groupBy(*keys).agg(F.count(F.lit(1)).alias("_n")).where("_n > 0")
+            return (t.join(offers, keys, "left_semi") if keys else t.crossJoin(F.broadcast(offers))).select("tid")
+        attr, op = x.order
+        ends = s.groupBy(*keys).agg(F.min(attr).alias("_low"), F.max(attr).alias("_high"))
+        met = t.join(ends, keys) if keys else t.crossJoin(F.broadcast(ends))
+        reach = {"<": f"`{attr}` < _high", "<=": f"`{attr}` <= _high", ">": f"`{attr}` > _low", ">=": f"`{attr}` >= _low", "<>": f"`{attr}` <> _low OR `{attr}` <> _high"}[op]
+        return met.where(reach).select("tid")
 
     def children(self, body: tuple[str, ...], head: str):
-        """The body with one more choice, later in the order than all it has."""
+        """The body with one more choice, later in the order than all it has, that doesn't imply the head by itself."""
         last = max((self.order[n] for n in body), default=-1)
-        taken = self.by_name[head].attrs
         for c in self.choices[last + 1 :]:
-            if c.name != head and not (c.attrs & taken and c.name == head):
+            if c.name != head and not self._trivial(c, self.by_name[head]):
                 yield (*body, c.name)
+
+    def _trivial(self, c: Choice, head: Choice) -> bool:
+        """Whether a choice decides the head's attribute: the same attribute of t compared with s or with a constant for a head on t; a constant on both sides for an equality."""
+        if not c.attrs & head.attrs or c.pairs:
+            return False
+        if head.unary:
+            return not c.unary or any(p.left.var == "t" for p in c.predicates)
+        return (c.unary and len(c.predicates) == 2 and c.predicates[0].op == "=") or (head.op != "=" and c.op == "=")

@@ -193,6 +193,34 @@ def _without_ne(rels, r, predicates) -> DataFrame:
     return total.agg(F.sum("n").cast(WIDE).alias("n"))
 
 
+#: Ranges of values into which running sums are cut.
+RANGES = 256
+
+
+def running_sum(df: DataFrame, keys: list[str], value: str, number: str, name: str, ascending: bool = True) -> DataFrame:
+    """The rows with the sum of a number over the rows of the same keys up to the value, own one included. Rows are distinct by keys and value.
+
+    Values are cut into ranges by quantiles; sums run within a range, and ranges' totals are added, so that a key with all rows, or no key at all, is no single task's. Values that have no quantiles (texts) make one range."""
+    kind = df.schema[value].dataType.typeName()
+    if kind in ("string", "boolean", "binary", "array", "struct", "map"):
+        cut = df.withColumn("_range", F.lit(0))
+    else:
+        cuts = df.agg(F.approx_percentile(value, [i / RANGES for i in range(1, RANGES)], 10 * RANGES).alias("_cuts"))
+        # One row of an array.
+        steps = F.array(*(F.lit(1 << i) for i in reversed(range(RANGES.bit_length() - 1))))
+        place = F.aggregate(steps, F.lit(0), lambda at, step: F.when((at + step <= F.size("_cuts")) & (F.get("_cuts", at + step - 1) <= F.col(value)), at + step).otherwise(at))
+        cut = df.crossJoin(F.broadcast(cuts)).withColumn("_range", F.when(F.col("_cuts").isNull(), 0).otherwise(place)).drop("_cuts")
+    turn = (lambda c: F.col(c).asc()) if ascending else (lambda c: F.col(c).desc())
+    inner = Window.partitionBy(*keys, "_range").orderBy(turn(value)).rowsBetween(Window.unboundedPreceding, 0)
+    totals = cut.groupBy(*keys, "_range").agg(F.sum(number).cast(WIDE).alias("_sum"))
+    outer = Window.partitionBy(*keys).orderBy(turn("_range")).rowsBetween(Window.unboundedPreceding, -1)
+    before = totals.withColumn("_before", F.coalesce(F.sum("_sum").over(outer), F.lit(0).cast(WIDE))).select(*(F.col(k).alias(f"_k{i}") for i, k in enumerate(keys)), F.col("_range").alias("_at"), "_before")
+    on = F.col("_range") == F.col("_at")
+    for i, k in enumerate(keys):
+        on = on & F.col(k).eqNullSafe(F.col(f"_k{i}"))
+    return cut.withColumn("_own", F.sum(number).over(inner).cast(WIDE)).join(before, on).withColumn(name, (F.col("_own") + F.col("_before")).cast(WIDE)).drop("_own", "_before", "_at", "_range", *(f"_k{i}" for i in range(len(keys))))
+
+
 def _prefix_count(rels, r, predicates) -> DataFrame:
     """Pairs with equalities and one inequality: both sides' sizes by key and value; each of t's rows counts s's rows on the right side of its value by a running sum."""
     t, s = r.pivots
@@ -203,9 +231,8 @@ def _prefix_count(rels, r, predicates) -> DataFrame:
     other = _grouped(rels, r, s, predicates, [*right, bound.right.attr], "n_s").withColumn("n_t", F.lit(0).cast(WIDE))
     keys, value = [f"k{i}" for i in range(len(left))], f"k{len(left)}"
     both = one.unionByName(other).groupBy(*keys, value).agg(F.sum("n_t").alias("n_t"), F.sum("n_s").alias("n_s"))
-    order = Window.partitionBy(*keys).orderBy(F.col(value).asc() if bound.op in (">", ">=") else F.col(value).desc())
-    frame = order.rowsBetween(Window.unboundedPreceding, 0)
-    seen = F.sum("n_s").over(frame) - (F.col("n_s") if bound.op in ("<", ">") else F.lit(0))
+    both = running_sum(both, keys, value, "n_s", "upto", bound.op in (">", ">="))
+    seen = F.col("upto") - (F.col("n_s") if bound.op in ("<", ">") else F.lit(0))
     return both.select((F.col("n_t") * seen).cast(WIDE).alias("n")).agg(F.coalesce(F.sum("n").cast(WIDE), F.lit(0).cast(WIDE)).alias("n"))
 
 

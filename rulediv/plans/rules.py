@@ -80,6 +80,7 @@ class Rule:
     body: tuple[Predicate, ...]
     head: Predicate
     name: str = field(default="", compare=False)
+    parts: tuple[str, ...] = field(default=(), compare=False)  # names of a space's choices, the head's last
 
     def __post_init__(self):
         known = {v for v, _ in self.atoms}

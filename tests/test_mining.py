@@ -6,7 +6,7 @@ import random
 import pytest
 
 from rulediv.functions.diversity import Combined, MaxMinDistance, NoDiversity, NonOverlap, TupleCoverage, objective
-from rulediv.operators.coverage import CountedGain, exact_gain, gain_from, sample_pairs, sample_size
+from rulediv.operators.coverage import CountedGain, exact_gain, sample_size, sampled_gain
 from rulediv.operators.mine import ALL_BOUNDS, Boundary, Found, NoRelevance, SupportConfidence, best_subset, greedy_select, mine_all_rules, mine_maxmin_two_runs, mine_topk_diverse, mine_topk_relevance_only, swap_search
 from rulediv.plans.evaluate import Relations
 from rulediv.plans.rules import Rule, const, fd, rule
@@ -79,7 +79,7 @@ def test_coverage_counts_equal_pairs_and_samples(space, spark, found):
     target, chosen = rules["nation->currency"], [rules["nation->region"], rules["segment->seg_code"]]
     exact = exact_gain(rels, target, chosen)
     assert CountedGain(space)(target, chosen) == exact
-    value, error = gain_from(sample_pairs(space, target, 3000, 5), chosen)
+    value, error = sampled_gain(space, target, chosen, 3000, 5)
     assert abs(value - exact) <= 4 * error + 1
     assert sample_size(0.05, 0.01) == math.ceil(math.log(200) / 0.005)
 
