@@ -228,13 +228,11 @@ class RuleSpace:
         return rows.groupBy("sig", "ex", *keys).agg(total(has("t")).alias("n_t"), total(has("s")).alias("n_s"), total(has("t") & has("s")).alias("n_both"))
 
     def _paired(self, matches, self_match):
-        """Pairs, or tuples t with a partner, of a group whose every t has so many matches, one of them perhaps itself."""
-        n_t, both, zero = F.col("n_t"), F.col("n_both"), F.lit(0).cast(WIDE)
-        if self.pair_mode != "distinct":
-            return F.when(F.col("ex"), F.when(matches > 0, n_t).otherwise(zero)).otherwise(n_t * matches).cast(WIDE)
-        own = F.when(self_match, both).otherwise(zero)
-        tuples = F.when(matches > 1, n_t).when(matches > 0, n_t - own).otherwise(zero)
-        return F.when(F.col("ex"), tuples).otherwise(n_t * matches - own).cast(WIDE)
+        """Pairs, or tuples t with a partner, of a group whose every t has so many matches, one of them perhaps itself. A tuple may be its own partner in any mode; only pairs of a tuple with itself can be left out."""
+        pairs = F.col("n_t") * matches
+        if self.pair_mode == "distinct":
+            pairs = pairs - F.when(self_match, F.col("n_both")).otherwise(F.lit(0).cast(WIDE))
+        return F.when(F.col("ex"), F.when(matches > 0, F.col("n_t")).otherwise(F.lit(0).cast(WIDE))).otherwise(pairs).cast(WIDE)
 
     def _by_groups(self, signatures: list[Signature]) -> DataFrame:
         sums = self._sided(self._rolled(signatures), self._kept(F.col("mask"), self._columns))
@@ -266,8 +264,7 @@ class RuleSpace:
         c = self.by_name[name]
         atoms = (("t", self.relation), ("s", self.relation), *c.atoms)
         joined = _joined(self.rels, Rule(atoms, c.predicates, cmp("t", "tid", "<>", "s", "tid")), list(c.predicates))
-        out = joined.select(F.col("t__tid").alias("tid_t"), F.col("s__tid").alias("tid_s")).distinct()
-        return out.where("tid_t <> tid_s") if self.pair_mode == "distinct" else out
+        return joined.select(F.col("t__tid").alias("tid_t"), F.col("s__tid").alias("tid_s")).distinct()
 
     def evidence(self, name: str) -> DataFrame:
         """(tid_t, tid_s, m) of a table of pairs: m has a bit for each choice that holds on a pair."""
@@ -296,6 +293,8 @@ class RuleSpace:
     def _by_pairs(self, signatures: list[Signature], first: str) -> DataFrame:
         table = self.cells.sparkSession.createDataFrame([(i, self.mask(x.choices), x.exists) for i, x in enumerate(signatures)], "sig int, need long, ex boolean")
         met = self.evidence(first).crossJoin(F.broadcast(table)).where(F.col("m").bitwiseAND(F.col("need")) == F.col("need"))
+        if self.pair_mode == "distinct":
+            met = met.where("ex OR tid_t <> tid_s")
         by_tuple = met.groupBy("sig", "ex", "tid_t").agg(F.count(F.lit(1)).alias("c"))
         return by_tuple.groupBy("sig").agg(F.sum(F.when(F.col("ex"), 1).otherwise(F.col("c"))).cast(WIDE).alias("pairs"))
 
@@ -307,7 +306,7 @@ class RuleSpace:
         r = Rule((("t", self.relation), ("s", self.relation)), parts, head)
         if x.exists or self.pair_mode == "distinct":
             joined = _joined(self.rels, r, list(parts))
-            if self.pair_mode == "distinct":
+            if self.pair_mode == "distinct" and not x.exists:
                 joined = joined.where("t__tid <> s__tid")
             return joined.select("t__tid").distinct().count() if x.exists else joined.count()
         return int(_count_part(self.rels, r, "body").first()["n"])
