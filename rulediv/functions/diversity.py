@@ -44,9 +44,10 @@ def covers(over: str):
 
 
 class NonOverlap(_ByGain):
-    """Minus the number of repeated uses of attributes (or predicates); in [0, 1] as 1 + value / (k * longest)."""
+    """Minus the number of repeated uses of attributes (or predicates); in [0, 1] as 1 + value / (k * longest). `printed` takes the wider lower bound that counts two attributes (or one) a predicate instead of those a rule has."""
 
-    def __init__(self, over: str = "attr", k: int | None = None, longest: int | None = None):
+    def __init__(self, over: str = "attr", k: int | None = None, longest: int | None = None, printed: bool = False):
+        self.printed = (2 if over == "attr" else 1) if printed else 0
         self.cover, self.scale = covers(over), 1.0 / (k * longest) if k else 1.0
         self.base = 1.0 if k else 0.0
 
@@ -58,6 +59,8 @@ class NonOverlap(_ByGain):
         return -self.scale * len(self.cover(rule) & used)
 
     def least_gain(self, rule, chosen):
+        if self.printed:
+            return -self.scale * self.printed * (len(rule.body) + 1)
         return -self.scale * len(self.cover(rule))
 
 
@@ -80,9 +83,10 @@ class ApproximateNonOverlap(_ByGain):
 
 
 class MaxMinDistance:
-    """Least pairwise distance: Jaccard, or edit distance of 0/1 strings over all `universe` elements. With fewer than two rules it is the greatest possible, so that it never rises."""
+    """Least pairwise distance: Jaccard, or edit distance of 0/1 strings over all `universe` elements. With fewer than two rules it is the greatest possible, so that it never rises. `room`, the number of elements that an expansion can still add, tightens the bound of expansions: what a rule shares with a chosen one it keeps."""
 
-    def __init__(self, over: str = "attr", kind: str = "jaccard", universe: int = 1, scaled: bool = True):
+    def __init__(self, over: str = "attr", kind: str = "jaccard", universe: int = 1, scaled: bool = True, room: int | None = None):
+        self.room = room
         self.cover, self.kind = covers(over), kind
         self.top = 1.0 if kind == "jaccard" or scaled else float(universe)
         self.unit = universe if kind == "edit" and scaled else 1
@@ -108,7 +112,17 @@ class MaxMinDistance:
         return -self.value(chosen)
 
     def expansion_bound(self, rule, chosen):
-        return 0.0
+        if self.room is None or not chosen:
+            return 0.0
+        own, now = self.cover(rule), self.value(chosen)
+        far = []
+        for b in chosen:
+            x = self.cover(b)
+            if self.kind == "edit":
+                far.append((len(own ^ x) + self.room) / self.unit)
+            else:
+                far.append(1.0 - len(own & x) / (len(own | x) + self.room))
+        return min(now, *far) - now
 
 
 class TupleCoverage:
@@ -137,8 +151,13 @@ class TupleCoverage:
     def least_gain(self, rule, chosen):
         return 0.0
 
+    @property
+    def cheap_bound(self) -> bool:
+        """Whether expansions are bounded without counting the rule's own gain."""
+        return hasattr(self.counter, "bound")
+
     def expansion_bound(self, rule, chosen):
-        return self.gain(rule, chosen)
+        return self.counter.bound(rule) / self.universe if self.cheap_bound else self.gain(rule, chosen)
 
 
 class Combined:
@@ -147,6 +166,10 @@ class Combined:
     def __init__(self, parts: list, weights: list[float] | None = None):
         self.parts, self.weights = parts, weights or [1.0 / len(parts)] * len(parts)
 
+    @property
+    def cheap_bound(self) -> bool:
+        return all(getattr(p, "cheap_bound", True) for p in self.parts)
+
     def prefetch(self, rules, chosen):
         for p in self.parts:
             if hasattr(p, "prefetch"):

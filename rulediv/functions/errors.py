@@ -35,13 +35,29 @@ def g1(rels: Relations, r: Rule) -> DataFrame:
 
 
 def g2(rels: Relations, r: Rule) -> DataFrame:
-    """One row g2: distinct tuples that are in a violation."""
+    """One row g2: distinct tuples that are in a violation. Tuples that agree on the rule's attributes are in violations together, so they are counted as cells, and no pair of tuples is made; rules over several relations, or with models, need their pairs."""
+    if len(set(r.relations.values())) == 1 and not any(p.is_model for p in (*r.body, r.head)):
+        name, attrs = r.atoms[0][1], sorted({a.split(".", 1)[1] for a in r.attribute_cover})
+        cells = rels[name].groupBy(*attrs).agg(F.count(F.lit(1)).alias("n")).select(*attrs, F.struct(*attrs, "n").alias("tid"))
+        found = violations(Relations({name: cells}), r)
+        sides = [found.select(F.col(c).alias("tid")) for _, c in zip(r.pivots, ("tid_t", "tid_s"))]
+        both = sides[0] if len(sides) == 1 else sides[0].unionByName(sides[1])
+        return both.distinct().agg(F.coalesce(F.sum("tid.n"), F.lit(0)).cast("long").alias("g2")).select(F.lit(r.rule_id).alias("rule_id"), "g2")
     found = violations(rels, r)
     sides = [found.select(F.lit(r.relations[v]).alias("rel"), F.col(c).alias("tid")) for v, c in zip(r.pivots, ("tid_t", "tid_s"))]
     both = sides[0] if len(sides) == 1 else sides[0].unionByName(sides[1])
     return both.distinct().agg(F.count(F.lit(1)).cast("long").alias("g2")).select(F.lit(r.rule_id).alias("rule_id"), "g2")
 
 
+def rule_holds(rels: Relations, r: Rule) -> bool:
+    """Whether a relation satisfies a rule: no violation; the search ends at the first."""
+    return violations(rels, r).isEmpty()
+
+
+def all_hold(rels: Relations, rules: list[Rule]) -> bool:
+    return all(rule_holds(rels, r) for r in rules)
+
+
 def g3_fd(rels: Relations, r: Rule) -> DataFrame:
     """One row g3 of a functional dependency, exactly: in each group all but the most frequent value. Tuples with an unknown key never violate; an unknown head value never agrees, not even with itself, and goes as a class of its own."""
     name = r.atoms[0][1]

@@ -2,17 +2,38 @@
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from rulediv.functions.metrics import violations_of
+from rulediv.functions.errors import violations
 from rulediv.plans.evaluate import Relations, satisfying
 from rulediv.plans.rules import Rule
 
 
 def detect(rels: Relations, rules: list[Rule]) -> DataFrame:
-    """Violations of a set of rules."""
-    return violations_of(rels, rules)
+    """rule_id, tid_t, tid_s (null for unary heads) of all violations of a set of rules."""
+    return reduce(lambda a, b: a.unionByName(b, allowMissingColumns=True), (violations(rels, r) for r in rules))
+
+
+def common_violations(found: DataFrame, a: str, b: str) -> DataFrame:
+    """(tid_t, tid_s) of violations of both rules, of those of `detect`."""
+    return _of(found, a).intersect(_of(found, b))
+
+
+def own_violations(found: DataFrame, a: str, b: str) -> DataFrame:
+    """Violations of one rule that the other lacks."""
+    return _of(found, a).exceptAll(_of(found, b))
+
+
+def all_violations(found: DataFrame) -> DataFrame:
+    """Distinct violations of any rule."""
+    return found.select("tid_t", "tid_s").distinct()
+
+
+def _of(found: DataFrame, rule_id: str) -> DataFrame:
+    return found.where(F.col("rule_id") == rule_id).select("tid_t", "tid_s")
 
 
 def explain(rels: Relations, r: Rule, found: DataFrame) -> DataFrame:

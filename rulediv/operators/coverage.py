@@ -4,10 +4,10 @@ from __future__ import annotations
 
 import math
 from dataclasses import dataclass
-from decimal import Decimal
 from itertools import combinations
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
@@ -104,7 +104,7 @@ def _pair_masks(space: RuleSpace, pairs: DataFrame, keep: list[str]) -> DataFram
 def sample_rules(space: RuleSpace, rules: list[Rule], m: int, seed: int = 0) -> dict[str, Sample]:
     """Samples of some m elements for each of several rules, drawn uniformly in jobs for all of them; no pair is built that is not drawn.
 
-    Groups of the equalities' key are drawn in proportion to their pairs: points fall on running sums, kept by part of the groups with the parts' totals as offsets. A drawn pair is two ranks in its group; members are ranked by part, so that a group with a third of all rows is no single task's. A comparison takes part by rejection: pairs of the rule without it are drawn, more by its share. Rules with a table of pairs are sampled from that, rules with a head on one tuple from the tuples they cover, both by a seeded hash. What is broadcast and collected is bounded by m and the number of rules."""
+    Groups of the equalities' key are drawn in proportion to their pairs: first a part of the groups by the parts' totals, then a point on the part's running sum. A drawn pair is a group and two ranks in it; members are ranked by part, so that a group with a third of all rows is no single task's. A comparison takes part by rejection: pairs of the rule without it are drawn, more by its share. Rules with a table of pairs are sampled from that, rules with a head on one tuple from the tuples they cover, both by a seeded hash. What is broadcast and collected is bounded by m and the number of rules."""
     out, plain = {}, []
     for r in rules:
         x = space.signature(r.parts, space.unary_head(r.parts[-1]))
@@ -137,30 +137,32 @@ def _sample_plain(space: RuleSpace, rules: list[Rule], m: int, seed: int) -> dic
         totals.setdefault(row["sig"], []).append((row["part"], int(row["w"])))
     wholes = [sum(w for _, w in totals.get(i, ())) for i in range(len(rules))]
     exact = space.evaluate([(r.parts[:-1], r.parts[-1]) for r in rules])
-    points = []
+    columns = {c: [] for c in ("sig", "part", "draw", "x", "y", "z")}
     for i, r in enumerate(rules):
         own = exact[(r.parts[:-1], r.parts[-1])][1]
         if not own or not wholes[i]:
             continue
         draws = min(64 * m, math.ceil(m * wholes[i] / own)) if loose[i] != r.parts else m
-        ends = np.cumsum([float(w) for _, w in sorted(totals[i])])
-        part = np.searchsorted(ends / ends[-1], rng.random(draws), "right").clip(0, len(ends) - 1)
-        for d, (p, x) in enumerate(zip(part, rng.random(draws))):
-            name, weight = sorted(totals[i])[p]
-            points.append((i, int(name), d, Decimal(min(weight - 1, int(x * weight)))))
-    if not points:
+        parts = sorted(totals[i])
+        ends = np.cumsum([float(w) for _, w in parts])
+        which = np.searchsorted(ends / ends[-1], rng.random(draws), "right").clip(0, len(ends) - 1)
+        columns["sig"].append(np.full(draws, i))
+        columns["part"].append(np.array([p for p, _ in parts])[which])
+        columns["draw"].append(np.arange(draws))
+        columns["x"].append(rng.random(draws) * np.array([float(w) for _, w in parts])[which])
+        columns["y"].append(rng.random(draws))
+        columns["z"].append(rng.random(draws))
+    if not columns["sig"]:
         groups.unpersist()
         return {r.rule_id: Sample(0, space.mask(r.parts), np.zeros(0, np.int64)) for r in rules}
-    drawn = F.broadcast(spark.createDataFrame(points, "sig int, part long, draw int, point decimal(38,0)"))
-    run = Window.partitionBy("sig", "part").orderBy(*space._columns).rowsBetween(Window.unboundedPreceding, 0)
-    placed = groups.withColumn("hi", F.sum("w").over(run).cast("decimal(38,0)"))
-    local = (F.col("point") - (F.col("hi") - F.col("w"))).cast("decimal(38,0)")
-    hit = placed.join(drawn, ["sig", "part"]).where((F.col("point") < F.col("hi")) & (F.col("point") >= F.col("hi") - F.col("w")))
-    div = F.floor(local / F.col("n_s"))
-    # Division of wide decimals rounds; the remainder is set right.
-    first = F.when(div * F.col("n_s") > local, div - 1).when((div + 1) * F.col("n_s") <= local, div + 1).otherwise(div).cast("long")
-    hit = hit.withColumn("i", first).withColumn("j", (local - F.col("i") * F.col("n_s")).cast("long"))
-    hit = hit.select("sig", "draw", F.xxhash64("sig", *space._columns).alias("g"), "i", "j", *space._columns).cache()
+    points = pa.table({c: np.concatenate(v) for c, v in columns.items()})
+    drawn = F.broadcast(spark.createDataFrame(points).select(F.col("sig").cast("int").alias("sig"), F.col("part").cast("long").alias("part"), "draw", "x", "y", "z"))
+    run = Window.partitionBy("sig", "part").orderBy(*space._columns)
+    # Ends of the groups as numbers that can't leave a gap; the last of a part reaches to infinity.
+    placed = groups.withColumn("hi", F.sum("w").over(run.rowsBetween(Window.unboundedPreceding, 0)).cast("double")).withColumn("lo", F.coalesce(F.lag("hi").over(run), F.lit(-1.0))).withColumn("hi", F.when(F.lead("hi").over(run).isNull(), F.lit(float("inf"))).otherwise(F.col("hi")))
+    hit = placed.join(drawn, ["sig", "part"]).where((F.col("x") >= F.col("lo")) & (F.col("x") < F.col("hi")))
+    rank = lambda u, n: F.least(F.floor(F.col(u) * F.col(n).cast("double")).cast("long"), F.col(n).cast("long") - 1)
+    hit = hit.select("sig", "draw", F.xxhash64("sig", *space._columns).alias("g"), rank("y", "n_t").alias("i"), rank("z", "n_s").alias("j"), *space._columns).cache()
     table = spark.createDataFrame([(i, x.keys, x.t, x.s) for i, x in enumerate(signatures)], "sig int, mask long, t long, s long")
     members = space.frame.select("tid", *(F.col(a).alias(c) for a, c in zip(space._attrs, space._columns)), space._nulls().alias("nulls"), space._bits().alias("bits")).crossJoin(F.broadcast(table)).where(F.col("mask").bitwiseAND(F.col("nulls")) == 0)
     has = lambda v: F.col("bits").bitwiseAND(F.col(v)) == F.col(v)
@@ -179,9 +181,9 @@ def _sample_plain(space: RuleSpace, rules: list[Rule], m: int, seed: int) -> dic
         ranked = own.withColumn("rank", F.row_number().over(Window.partitionBy("sig", "g", "bucket").orderBy("tid")) - 1)
         there = pairs.join(starts, ["sig", "g"]).where((F.col(rank) >= F.col("start")) & (F.col(rank) < F.col("start") + F.col("n"))).withColumn("rank", F.col(rank) - F.col("start"))
         pairs = there.join(ranked.select("sig", "g", "bucket", "rank", F.col("tid").alias(name)), ["sig", "g", "bucket", "rank"]).drop("bucket", "rank", "start", "n")
-    found = {}
-    for row in _pair_masks(space, pairs.select("sig", "tid_t", "tid_s"), ["sig"]).collect():
-        found.setdefault(row["sig"], []).append(row["m"])
+    met = _pair_masks(space, pairs.select("sig", "tid_t", "tid_s"), ["sig"]).toArrow()
+    sig, masks = met.column("sig").to_numpy(), met.column("m").to_numpy()
+    found = {i: masks[sig == i] for i in range(len(rules))}
     for frame in (groups, hit, members):
         frame.unpersist()
     return {r.rule_id: Sample(wholes[i], space.mask(r.parts), np.array(found.get(i, []), np.int64)) for i, r in enumerate(rules)}
@@ -229,6 +231,11 @@ class SampledGain:
                 hit = self.space.covered_tuples(r).join(F.broadcast(ids), "tid", "left_semi").collect()
                 self.covered[r.rule_id], self._tested[r.rule_id] = {x["tid"] for x in hit}, set(tuples)
 
+    def bound(self, rule: Rule) -> int:
+        """The rule's own elements, which no gain of it or of longer rules exceeds; known before anything is drawn."""
+        node = (rule.parts[:-1], rule.parts[-1])
+        return self.space.evaluate([node])[node][1]
+
     def __call__(self, rule, chosen):
         self.prefetch([rule], chosen)
         return gain_from(self.space, self.samples[rule.rule_id], chosen, self.covered)[0]

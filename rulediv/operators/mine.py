@@ -203,7 +203,7 @@ def mine_topk_diverse(space: RuleSpace, k: int, sigma: int, eta: float, lam: flo
             trace.append((turn, f.rule.rule_id, float(rel(f)), float(gain), float(score), "past", "scored"))
             return (score, f) if better(score, f, best) else best
 
-        ahead = getattr(diversity, "prefetch", lambda rules, chosen: None)
+        ahead, cheap = getattr(diversity, "prefetch", lambda rules, chosen: None), getattr(diversity, "cheap_bound", False)
         ahead([f.rule for node, f in state.past.items() if node not in picked], rules())
         for node, f in sorted(state.past.items(), key=lambda x: x[1].key):
             if node not in picked:
@@ -231,7 +231,8 @@ def mine_topk_diverse(space: RuleSpace, k: int, sigma: int, eta: float, lam: flo
                 for node, counts in space.evaluate(fresh).items():
                     counted[node] = Found.of(space, node, counts)
                     counters["evaluated"] += 1
-                ahead([counted[n].rule for n in group if n[0] and counted[n].supp >= sigma], rules())
+                known = [counted[n] for n in group if n[0] and counted[n].supp >= sigma]
+                ahead([f.rule for f in known if not cheap or (f.conf is not None and f.conf >= eta - EPS)], rules())
                 for node in group:
                     if not node[0]:
                         best_bound = None  # a root has no body yet: always expanded
@@ -331,6 +332,24 @@ def mine_all_rules(space: RuleSpace, sigma: int, eta: float, max_len: int = 3, m
     return sorted(out, key=lambda f: f.key)[:cap]
 
 
+def mine_training_rules(space: RuleSpace, cap: int, sigma: int, eta: float, max_len: int = 2, mode: str = "level", seed: int = 0) -> list[Found]:
+    """At most `cap` rules to train a relevance model on, supersets of valid ones too: level by level, or random combinations of choices, of which all that are valid stay."""
+    if mode == "level":
+        return mine_all_rules(space, sigma, eta, max_len, minimal_only=False, cap=cap)
+    draw, nodes = random.Random(seed), set()
+    for _ in range(20 * cap):
+        head = draw.choice(space.heads)
+        free = [c.name for c in space.choices if c.name != head and not space._trivial(c, space.by_name[head])]
+        body = draw.sample(free, draw.randint(1, min(max_len, len(free))))
+        nodes.add((tuple(sorted(body, key=space.order.__getitem__)), head))
+        if len(nodes) >= 4 * cap:
+            break
+    nodes = sorted(nodes)
+    found = [Found.of(space, n, c) for n, c in space.evaluate(nodes).items()]
+    valid = sorted((f for f in found if f.supp >= sigma and f.conf is not None and f.conf >= eta - EPS), key=lambda f: f.key)
+    return draw.sample(valid, min(cap, len(valid)))
+
+
 def greedy_select(found: list[Found], k: int, lam: float, relevance, diversity, scaled: bool = True) -> list[Found]:
     """k greedy rounds over rules that are all known: the reference for the miner's pruning."""
     chosen, unit = [], 1.0 / k if scaled else 1.0

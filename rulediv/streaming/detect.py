@@ -22,7 +22,11 @@ def events_stream(spark: SparkSession, path: str, files_per_trigger: int = 1) ->
 def drained(stream: DataFrame, mode: str = "append") -> DataFrame:
     """Run a stream over what is there (availableNow) and return all it wrote."""
     spark, name = stream.sparkSession, f"rulediv_{uuid.uuid4().hex}"
-    shared = spark.sparkContext.getConf().get("spark.checkpoint.dir") or tempfile.mkdtemp(prefix="rulediv-stream-")
+    shared = spark.sparkContext.getConf().get("spark.checkpoint.dir")
+    if not shared:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("spark.checkpoint.dir must name a folder that driver and executors share")
+        shared = tempfile.mkdtemp(prefix="rulediv-stream-")
     query = stream.writeStream.outputMode(mode).format("memory").queryName(name).option("checkpointLocation", f"{shared.rstrip('/')}/{name}").trigger(availableNow=True).start()
     query.awaitTermination()
     return spark.table(name)

@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from rulediv.functions.diversity import Combined, MaxMinDistance, NonOverlap, TupleCoverage
+from rulediv.operators.coverage import coverage_counter
 from rulediv.operators.space import RuleSpace, equality
 from rulediv.plans.evaluate import Relations
 from rulediv.plans.rules import Rule, fd
@@ -36,6 +38,11 @@ def sigma_from_ratio(ratio: float, rows: int) -> int:
     return max(1, int(ratio * rows * rows))
 
 
+def all_measures(space: RuleSpace, k: int, longest: int, samples: int = 2000) -> Combined:
+    """Attribute and predicate non-overlap, Max-Min distance and tuple coverage, a quarter each; coverage is exact for up to three rules and sampled beyond."""
+    return Combined([NonOverlap("attr", k, longest), NonOverlap("pred", k, longest), MaxMinDistance(), TupleCoverage(coverage_counter(space, k, samples), space.max_support())])
+
+
 def one_row(spark: SparkSession, **values) -> DataFrame:
     return spark.createDataFrame([tuple(values.values())], list(values))
 

@@ -153,8 +153,14 @@ ORACLES["q_rule_compare"] = f"SELECT CAST(sign((SELECT count(*) FROM ({_vio(SEGM
 
 
 def checkpointing(spark):
-    """df.checkpoint() to the shared folder; to one of our own where none is set."""
+    """df.checkpoint() to the shared folder, spark.checkpoint.dir; to one of our own where none is set and all runs on one machine."""
     if spark.sparkContext.getCheckpointDir() is None:
+        shared = spark.sparkContext.getConf().get("spark.checkpoint.dir")
+        if shared:
+            spark.sparkContext.setCheckpointDir(shared)
+            return lambda df: df.checkpoint()
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("spark.checkpoint.dir must name a folder that driver and executors share")
         import tempfile
 
         spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="rulediv-"))
@@ -261,7 +267,7 @@ def planted_errors(spark, sf_dir, attr="region"):
     return p.join(n, F.col("nation") == F.col("n_name")).where(F.col(attr) != true).select("tid")
 
 
-QUERIES["q_error_prf"] = lambda s, d: error_prf(violations_of(relations(s, d, "profile"), [NATION_REGION]), planted_errors(s, d))
+QUERIES["q_error_prf"] = lambda s, d: error_prf(violations_of(relations(s, d, "profile"), [NATION_REGION], planted_errors(s, d)), planted_errors(s, d).distinct().count())
 _truth = f"(SELECT p.tid FROM {PROFILE} p JOIN nation ON p.nation = n_name JOIN region ON n_regionkey = r_regionkey WHERE p.region <> r_name)"
 ORACLES["q_error_prf"] = f"""WITH v AS ({_vio(NATION_REGION)}), t AS {_truth}, h AS (SELECT count(*) AS n FROM (SELECT tid_t FROM v UNION SELECT tid_s FROM v) x WHERE tid_t IN (SELECT tid FROM t)),
 m AS (SELECT (SELECT avg(CASE WHEN tid_t IN (SELECT tid FROM t) OR tid_s IN (SELECT tid FROM t) THEN 1.0 ELSE 0.0 END) FROM v)::DOUBLE AS p, (SELECT n FROM h)::DOUBLE / (SELECT count(*) FROM t) AS r)

@@ -31,11 +31,13 @@ def test_cover_is_a_cover_within_twice_the_least(spark, rels):
 
 
 def test_metrics_goldens(spark, rels):
-    found = violations_of(rels, THREE).cache()
+    one = errors.violations(rels, THREE[0]).first().tid_t
+    truth = spark.createDataFrame([(one,)], "tid long")
+    found = violations_of(rels, THREE, truth).cache()
     assert error_coverage_ratio(found, [THREE[0].rule_id]).first().ratio == round(4_948 / 42_738, 6)
     assert error_dissimilarity(found, 3).first().jd == pytest.approx(0.994372, abs=1e-6)
-    truth = spark.createDataFrame([(found.first().tid_t,)], "tid long")
-    assert error_prf(found, truth, "tuple").first().recall == 1
+    assert error_prf(found, 1, "tuple").first().recall == 1
+    assert int(found.agg({"w": "sum"}).first()[0]) == sum(errors.violations(rels, r).count() for r in THREE)
 
 
 def test_t_distribution():
