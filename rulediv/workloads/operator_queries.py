@@ -236,14 +236,14 @@ def _(s, d):
 _words = "list_filter(regexp_split_to_array(lower(text), '\\s+'), lambda w: w <> '')"
 
 
-@_sql("q_text_jaccard", f"""WITH w AS (SELECT doc_id AS id, substring(lower(text), 1, 30) AS block, {_words} AS w FROM documents), sh AS (SELECT DISTINCT id, block, unnest(list_transform(range(1, greatest(len(w) - 2, 0) + 1), lambda i: array_to_string(w[i:i+2], ' '))) AS sh FROM w),
-n AS (SELECT id, count(*) AS n FROM sh GROUP BY id), b AS (SELECT a.id AS tid_t, b.id AS tid_s, count(*) AS c FROM sh a JOIN sh b ON a.block = b.block AND a.sh = b.sh AND a.id < b.id GROUP BY ALL)
+@_sql("q_text_jaccard", f"""WITH w AS (SELECT doc_id AS id, {_words} AS w FROM documents), sh AS (SELECT DISTINCT id, unnest(list_transform(range(1, greatest(len(w) - 2, 0) + 1), lambda i: array_to_string(w[i:i+2], ' '))) AS sh FROM w),
+n AS (SELECT id, count(*) AS n FROM sh GROUP BY id), b AS (SELECT a.id AS tid_t, b.id AS tid_s, count(*) AS c FROM sh a JOIN sh b ON a.sh = b.sh AND a.id < b.id GROUP BY ALL)
 SELECT tid_t, tid_s, round(c / (x.n + y.n - c)::DOUBLE, 6) AS score FROM b JOIN n x ON x.id = tid_t JOIN n y ON y.id = tid_s WHERE round(c / (x.n + y.n - c)::DOUBLE, 6) >= 0.5""")
 def _(s, d):
     return blocking.jaccard_pairs(base(s, d, "documents"), "doc_id", F.col("text"), 0.5)
 
 
-@_sql("q_vector_cosine", "SELECT a.vec_id AS a, b.vec_id AS b, round(list_cosine_similarity(CAST(a.embedding AS DOUBLE[]), CAST(b.embedding AS DOUBLE[])), 4) AS c FROM embeddings a, embeddings b WHERE a.label = b.label AND a.vec_id < b.vec_id AND a.vec_id < 100 AND b.vec_id < 100")
+@_sql("q_vector_cosine", "SELECT a.vec_id AS a, b.vec_id AS b, round(list_cosine_similarity(CAST(a.embedding AS DOUBLE[]), CAST(b.embedding AS DOUBLE[])), 4) AS c FROM embeddings a, embeddings b WHERE a.label = b.label AND a.vec_id < b.vec_id")
 def _(s, d):
     pairs = blocking.cosines(base(s, d, "embeddings"), "vec_id", "embedding", within="label")
     return pairs.select("a", "b", F.round("c", 4).alias("c"))
