@@ -52,6 +52,29 @@ def cosine_pairs(df: DataFrame, key: str, vector: str, least: float) -> DataFram
     return pairs.select(turn.alias("p")).select("p.*")
 
 
+def precomputed(pairs: DataFrame, path: str) -> DataFrame:
+    """A model's table of pairs, written once and read from then on, so that no rule computes its predictions again."""
+    pairs.write.mode("overwrite").parquet(path)
+    return pairs.sparkSession.read.schema(pairs.schema).parquet(path)
+
+
+def minhash_pairs(df: DataFrame, key: str, text, least: float, tables: int = 5, n: int = 3, features: int = 1 << 18) -> DataFrame:
+    """(tid_t, tid_s, score) of pairs that MLlib's MinHash tables bring together, with their Jaccard similarity on hashed shingles of at least `least`. Approximate: `jaccard_pairs` is the exact way."""
+    from pyspark.ml.feature import HashingTF, MinHashLSH
+
+    words = F.filter(F.split(F.lower(text), "\\s+"), lambda w: w != "")
+    split = df.select(F.col(key).cast("long").alias("id"), words.alias("w")).where(F.size("w") >= n)
+    # Words zipped with those that follow: no lambda holds the split, which would be made again for every shingle.
+    joined = F.col("w")
+    for k in range(2, n + 1):
+        joined = F.zip_with(joined, F.slice("w", F.lit(k), F.size("w")), lambda a, b: F.concat(a, F.lit(" "), b))
+    shingles = split.select("id", F.filter(joined, lambda x: x.isNotNull()).alias("shingles"))
+    hashed = HashingTF(inputCol="shingles", outputCol="v", numFeatures=features, binary=True).transform(shingles).select("id", "v")
+    model = MinHashLSH(inputCol="v", outputCol="h", numHashTables=tables, seed=1).fit(hashed)
+    met = model.approxSimilarityJoin(hashed, hashed, 1 - least + 1e-9, "d")
+    return met.where("datasetA.id < datasetB.id").select(F.col("datasetA.id").alias("tid_t"), F.col("datasetB.id").alias("tid_s"), F.round(1 - F.col("d"), 6).alias("score"))
+
+
 def jaccard_pairs(df: DataFrame, key: str, text, least: float, n: int = 3) -> DataFrame:
     """(tid_t, tid_s, score) of pairs tid_t < tid_s whose shingle sets are at least `least` > 0 alike, the score rounded to six places.
 

@@ -81,8 +81,10 @@ def select_predicates(frame: DataFrame, attrs: list[str], heads: list[str], alph
     from pyspark.sql.window import Window
 
     near = Window.partitionBy("bucket").orderBy("turn", "tid")
-    rows = frame.select("tid", *attrs, F.xxhash64("tid", F.lit(seed)).alias("turn")).withColumn("bucket", F.pmod("turn", F.lit(64)))
-    both = rows.select(*(F.coalesce(F.col(a) == F.lag(a).over(near), F.lit(False)).cast("double").alias(a) for a in attrs)).limit(pairs)
+    # A uniform sample, whatever the files' order; the windows are over its `pairs` rows.
+    drawn = frame.select("tid", *attrs, F.xxhash64("tid", F.lit(seed)).alias("turn")).orderBy("turn", "tid").limit(pairs)
+    rows = drawn.withColumn("bucket", F.pmod(F.xxhash64("turn"), F.lit(64)))
+    both = rows.select(*(F.coalesce(F.col(a) == F.lag(a).over(near), F.lit(False)).cast("double").alias(a) for a in attrs))
     sums = both.agg(F.count(F.lit(1)).alias("n"), *(F.sum(F.col(a)).alias(f"s{i}") for i, a in enumerate(attrs)), *(F.sum(F.col(a) * F.col(b)).alias(f"p{i}_{j}") for i, a in enumerate(attrs) for j, b in enumerate(attrs) if i <= j)).first()
     mean = np.array([sums[f"s{i}"] for i in range(len(attrs))]) / sums["n"]
     cov = np.array([[sums[f"p{min(i, j)}_{max(i, j)}"] / sums["n"] for j in range(len(attrs))] for i in range(len(attrs))]) - np.outer(mean, mean)

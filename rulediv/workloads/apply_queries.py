@@ -5,10 +5,13 @@ from __future__ import annotations
 from pyspark.sql import functions as F
 
 from rulediv.operators import apply
+from rulediv.operators.mine import mine_topk_diverse, mine_topk_relevance_only
+from rulediv.operators.space import RuleSpace, constant, equality, path
 from rulediv.plans import naive_sql
-from rulediv.plans.rules import fd, parse
+from rulediv.plans.evaluate import Relations
+from rulediv.plans.rules import cmp, fd, parse
 from rulediv.sources.planted import relation, relation_sql
-from rulediv.workloads.common import NATION_REGION, THREE, TIDS, relations
+from rulediv.workloads.common import NATION_REGION, THREE, TIDS, all_measures, relations
 from rulediv.workloads.quality_queries import checkpointing
 
 QUERIES, ORACLES = {}, {}
@@ -29,8 +32,8 @@ QUERIES["q_predict_class"] = lambda s, d: apply.predict(relations(s, d, "profile
 ORACLES["q_predict_class"] = f"SELECT tid, 'era' AS attr, CASE WHEN est <= 1997 THEN 'old' ELSE 'new' END AS value, CASE WHEN est <= 1997 THEN 'old' ELSE 'new' END AS rule_id FROM {PROFILE}"
 
 
-def q_case_study(spark, sf_dir):
-    """Two fixed filters over two joined relations: how many tuples each predicts as of high value and how many of them rightly. Mines no rule; the case study of mined class rules is not built."""
+def q_fixed_filters(spark, sf_dir):
+    """Two fixed filters over two joined relations: how many tuples each predicts as of high value and how many of them rightly. Mines no rule."""
     rels = relations(spark, sf_dir, "profile", "spend")
     out = None
     for name, low in (("many orders", 14), ("some orders", 8)):
@@ -40,8 +43,33 @@ def q_case_study(spark, sf_dir):
     return out
 
 
-QUERIES["q_case_study"] = q_case_study
-ORACLES["q_case_study"] = " UNION ALL ".join(f"SELECT '{n}' AS rule_id, count(*) AS predicted, count(*) FILTER (spend_m >= 2) AS \"right\" FROM {PROFILE} p JOIN {SPEND} s ON p.cid = s.cid WHERE n_orders >= {low}" for n, low in (("many orders", 14), ("some orders", 8)))
+CLASSES = ("Low", "Medium", "High", "Very High")
+
+
+def case_space(spark, sf_dir):
+    """Customers with their orders' number and class of value, and predicates over three relations: attributes of customers and of their spending, and a path over orders of one day and priority."""
+    value = F.when(F.col("spend_m") <= 1, "Low").when(F.col("spend_m") == 2, "Medium").when(F.col("spend_m") == 3, "High").otherwise("Very High")
+    spend = relation(spark, sf_dir, "spend").select(F.col("cid"), F.col("n_orders").cast("int").alias("n_orders"), value.alias("class"))
+    client = relation(spark, sf_dir, "profile").select("tid", "cid", "nation", "segment", "bal_band", "est").join(spend, "cid")
+    orders = relation(spark, sf_dir, "orders").withColumn("tid", F.col("o_orderkey"))
+    met = path("ordered_alike", {"u": "orders", "v": "orders"}, [cmp("t", "cid", "=", "u", "o_custkey"), cmp("s", "cid", "=", "v", "o_custkey"), cmp("u", "o_orderdate", "=", "v", "o_orderdate"), cmp("u", "o_orderpriority", "=", "v", "o_orderpriority")])
+    choices = [equality("n_orders"), equality("nation"), equality("segment"), equality("bal_band"), met, *(constant("n_orders", "<=", n, "t") for n in (6, 10, 13, 16)), *(constant("n_orders", ">=", n, "t") for n in (8, 12, 14, 20)), *(constant("class", "=", c, "s") for c in CLASSES), *(constant("class", "=", c, "t") for c in CLASSES)]
+    return RuleSpace("client", client, choices, [f"class={c}@t" for c in CLASSES], rels=Relations({"orders": orders}))
+
+
+def q_case_study(spark, sf_dir, k: int = 3):
+    """Rules that classify customers by value, mined by the full method (all measures) and by relevance alone: rule, support and confidence by rank."""
+    space, rows = case_space(spark, sf_dir), []
+    sigma = max(1, int(5e-6 * space.rows() ** 2))
+    full = mine_topk_diverse(space, k, sigma, 0.7, 1 / 3, None, all_measures(space, k, 3, 1000), 2).rules
+    alone = mine_topk_relevance_only(space, k, sigma, 0.7, None, 2).rules
+    for method, found in (("full", full), ("relevance only", alone)):
+        rows += [(method, i + 1, f.rule.rule_id, f.rule.to_text(), int(f.supp), round(f.conf, 6)) for i, f in enumerate(found)]
+    return spark.createDataFrame(rows, "method string, rank int, rule_id string, rule string, supp long, conf double")
+
+
+QUERIES |= {"q_case_study": q_case_study, "q_fixed_filters": q_fixed_filters}
+ORACLES["q_fixed_filters"] = " UNION ALL ".join(f"SELECT '{n}' AS rule_id, count(*) AS predicted, count(*) FILTER (spend_m >= 2) AS \"right\" FROM {PROFILE} p JOIN {SPEND} s ON p.cid = s.cid WHERE n_orders >= {low}" for n, low in (("many orders", 14), ("some orders", 8)))
 
 
 def q_incremental_stats(spark, sf_dir):
@@ -52,3 +80,8 @@ def q_incremental_stats(spark, sf_dir):
 
 QUERIES["q_incremental_stats"] = q_incremental_stats
 ORACLES["q_incremental_stats"] = f"SELECT rule_id, CAST(spset_x AS BIGINT) AS spset_x, CAST(spset_rule AS BIGINT) AS spset_rule, conf FROM ({naive_sql.stats(NATION_REGION, False, TIDS)})"
+
+_A, _B = NATION_REGION, THREE[1]
+_found = lambda s, d: apply.detect(relations(s, d, "profile"), [_A, _B])
+QUERIES["q_violation_sets"] = lambda s, d: apply.common_violations(_found(s, d), _A.rule_id, _B.rule_id).withColumn("kind", F.lit("common")).unionByName(apply.own_violations(_found(s, d), _A.rule_id, _B.rule_id).withColumn("kind", F.lit("own"))).unionByName(apply.all_violations(_found(s, d)).withColumn("kind", F.lit("all"))).groupBy("kind").agg(F.count(F.lit(1)).alias("n"), F.sum("tid_t").alias("sum_t"))
+ORACLES["q_violation_sets"] = f"WITH a AS ({_vio(_A)}), b AS ({_vio(_B)}) SELECT kind, count(*) AS n, CAST(sum(tid_t) AS BIGINT) AS sum_t FROM (SELECT 'common' AS kind, * FROM (SELECT * FROM a INTERSECT SELECT * FROM b) UNION ALL SELECT 'own', * FROM (SELECT * FROM a EXCEPT SELECT * FROM b) UNION ALL SELECT 'all', * FROM (SELECT * FROM a UNION SELECT * FROM b)) GROUP BY kind"

@@ -4,8 +4,9 @@ from __future__ import annotations
 
 from rulediv.functions.diversity import Combined, MaxMinDistance, NoDiversity, NonOverlap, TupleCoverage
 from rulediv.operators import denial
-from rulediv.operators.coverage import CountedGain, SampledGain
-from rulediv.operators.mine import NoRelevance, SupportConfidence, best_subset, mine_all_rules, mine_maxmin_two_runs, mine_then_greedy, mine_topk_diverse, mine_topk_relevance_only, pick_random_rules, rerank_mmr, swap_search
+from rulediv.operators.coverage import CountedGain, ExactGain, SampledGain
+from rulediv.operators.mine import ErrorCounts, NoRelevance, SatisfyingShare, SupportConfidence, WithModel, best_subset, mine_all_rules, mine_maxmin_two_runs, mine_then_greedy, mine_topk_diverse, mine_topk_relevance_only, pick_random_rules, rerank_mmr, swap_search
+from rulediv.plans.evaluate import Relations
 from rulediv.sources.planted import relation, relation_sql
 from rulediv.workloads.common import CONFIDENCE, PROFILE_ATTRS, SUPPORT_RATIO, one_row, profile_space, sigma_from_ratio
 from rulediv.workloads.quality_queries import batch_sql
@@ -81,10 +82,10 @@ def _pairs_sql() -> str:
     return f"pr AS MATERIALIZED (SELECT v.rule_id, a.tid AS t, b.tid AS s FROM v, p a, p b WHERE {same})"
 
 
-def greedy_sql(kind: str, lam: float = LAM, with_relevance: bool = True) -> str:
-    """The rounds one after the other, each a query for the best rule given those before."""
+def greedy_sql(kind: str, lam: float = LAM, with_relevance: bool = True, score: str = "v.rel") -> str:
+    """The rounds one after the other, each a query for the best rule given those before; `score` is a rule's relevance."""
     unit = lam / K
-    rel = f"{unit!r} * v.rel" if with_relevance else "0.0"
+    rel = f"{unit!r} * ({score})" if with_relevance else "0.0"
     parts = [_VALID] + ([_pairs_sql()] if kind in ("tc", "all") else [])
     for i in range(1, K + 1):
         before = [f"r{j}" for j in range(1, i)]
@@ -130,6 +131,42 @@ QUERIES |= {"q_topk_nodiv": q_topk_nodiv, "q_mine_then_greedy": q_mine_then_gree
 ORACLES |= {"q_topk_nodiv": greedy_sql("none", 1.0), "q_mine_then_greedy": greedy_sql("an")}
 
 
+def q_topk_diverse_scored(spark, sf_dir):
+    """The miner with a scored model: its scores are fixed numbers of a rule's attributes, so that SQL knows them as well."""
+    space, sigma = _setup(spark, sf_dir)
+    fixed = lambda r: sum(1 << PROFILE_ATTRS.index(n) for n in set(r.parts)) * 7919 % 1009 / 1009
+    relevance = WithModel(SupportConfidence(space.max_support()), fixed)
+    return _frame(spark, mine_topk_diverse(space, K, sigma, CONFIDENCE, LAM, relevance, diversity_of("an", space), MAX_LEN).rules)
+
+
+QUERIES["q_topk_diverse_scored"] = q_topk_diverse_scored
+ORACLES["q_topk_diverse_scored"] = greedy_sql("an", score="0.5 * v.rel + 0.5 * ((v.attrs * 7919 % 1009) / 1009.0::DOUBLE)")
+
+
+def q_topk_tc_exact(spark, sf_dir):
+    """Tuple coverage without a fast estimate: pairs are built for every gain."""
+    space = profile_space(spark, sf_dir, heads=("region", "era"))
+    sigma = sigma_from_ratio(SUPPORT_RATIO, space.rows())
+    return _frame(spark, mine_topk_diverse(space, 2, sigma, CONFIDENCE, LAM, None, TupleCoverage(ExactGain(Relations({"profile": space.frame})), space.max_support()), 1).rules)
+
+
+def q_topk_error_counts(spark, sf_dir):
+    """Relevance by ranks of the tuples in violation, without a model."""
+    space, sigma = _setup(spark, sf_dir)
+    found = mine_all_rules(space, sigma, CONFIDENCE, MAX_LEN)
+    errors = space.errors([(f.body, f.head) for f in found])
+    return _frame(spark, mine_topk_diverse(space, K, sigma, CONFIDENCE, LAM, ErrorCounts({f.rule.rule_id: errors[(f.body, f.head)][1] for f in found}), diversity_of("an", space), MAX_LEN).rules)
+
+
+def q_topk_subinstance(spark, sf_dir):
+    """Relevance by the largest part of the relation on which a rule holds."""
+    space, sigma = _setup(spark, sf_dir)
+    return _frame(spark, mine_topk_diverse(space, K, sigma, CONFIDENCE, LAM, SatisfyingShare(space), diversity_of("an", space), MAX_LEN).rules)
+
+
+QUERIES |= {"q_topk_tc_exact": q_topk_tc_exact, "q_topk_error_counts": q_topk_error_counts, "q_topk_subinstance": q_topk_subinstance}
+
+
 def q_trace(spark, sf_dir):
     """Every rule that the miner scored, deferred or removed, by round."""
     space, sigma = _setup(spark, sf_dir)

@@ -243,6 +243,11 @@ def _(s, d):
     return blocking.jaccard_pairs(base(s, d, "documents"), "doc_id", F.col("text"), 0.5)
 
 
+@_sql("q_minhash_pairs", None)
+def _(s, d):
+    return blocking.minhash_pairs(base(s, d, "documents"), "doc_id", F.col("text"), 0.5)
+
+
 @_sql("q_vector_cosine", "SELECT a.vec_id AS a, b.vec_id AS b, round(list_cosine_similarity(CAST(a.embedding AS DOUBLE[]), CAST(b.embedding AS DOUBLE[])), 4) AS c FROM embeddings a, embeddings b WHERE a.label = b.label AND a.vec_id < b.vec_id")
 def _(s, d):
     pairs = blocking.cosines(base(s, d, "embeddings"), "vec_id", "embedding", within="label")

@@ -13,7 +13,7 @@ from rulediv.operators.coverage import CountedGain, covered_pairs, exact_gain, s
 from rulediv.plans import evaluate, naive_sql
 from rulediv.plans.rules import cfd, fd, parse
 from rulediv.sources.planted import relation, relation_sql
-from rulediv.workloads.common import NATION_REGION, PROFILE_ATTRS, SEGMENT_CODE, THREE, TIDS, one_row, profile_space, relations
+from rulediv.workloads.common import NAME_MATCH, NATION_REGION, PROFILE_ATTRS, SEGMENT_CODE, THREE, TIDS, one_row, profile_space, relations
 
 QUERIES, ORACLES = {}, {}
 PROFILE = f"({relation_sql('profile')})"
@@ -130,6 +130,36 @@ def batch_sql(max_len: int = 2, heads=None) -> str:
 QUERIES["q_rule_stats_batch"] = q_rule_stats_batch
 ORACLES["q_rule_stats_batch"] = f"SELECT rule_id, CAST(spset_x AS BIGINT) AS spset_x, CAST(spset_rule AS BIGINT) AS spset_rule FROM ({batch_sql()})"
 
+# A model as the head explains its predictions; which rules hold; support of predicates alone
+_HEAD = parse("profile(t), profile(s): t.ucode = s.ucode & t.segment = s.segment -> alike(t.cname, s.cname)", "explains")
+QUERIES["q_model_head"] = lambda s, d: evaluate.stats(relations(s, d, "profile", models=_name_models(s, d)), _HEAD)
+ORACLES["q_model_head"] = f"SELECT rule_id, CAST(spset_x AS BIGINT) AS spset_x, CAST(spset_rule AS BIGINT) AS spset_rule, CAST(supp AS BIGINT) AS supp, conf FROM ({naive_sql.stats(_HEAD, False, TIDS, {'alike': NAME_MATCH.format(profile=PROFILE)})})"
+_HOLDS = [parse("profile(t), profile(s): t.nation = s.nation -> t.dial = s.dial", "dial"), NATION_REGION]
+QUERIES["q_holds"] = lambda s, d: s.createDataFrame([(r.rule_id, errors.rule_holds(relations(s, d, "profile"), r)) for r in _HOLDS], "rule_id string, holds boolean")
+ORACLES["q_holds"] = " UNION ALL ".join(f"SELECT '{r.rule_id}' AS rule_id, count(*) = 0 AS holds FROM ({naive_sql.satisfying(r, 'violations', False, TIDS)})" for r in _HOLDS)
+
+
+def _name_models(spark, sf_dir):
+    p = relation(spark, sf_dir, "profile").select("tid", F.lower("cname").alias("k"))
+    return {"alike": p.select(F.col("tid").alias("tid_t"), "k").join(p.select(F.col("tid").alias("tid_s"), "k"), "k").select("tid_t", "tid_s")}
+
+
+def q_predicate_support(spark, sf_dir):
+    """Pairs that satisfy each predicate of a space by itself."""
+    from rulediv.operators.space import RuleSpace, comparison, constant, equality
+
+    choices = [equality("nation"), equality("era"), comparison("est", "<="), comparison("est", ">"), comparison("segment", "<>"), constant("est", ">", 1995), constant("segment", "=", "BUILDING", "s")]
+    space = RuleSpace("profile", relation(spark, sf_dir, "profile"), choices, ["nation"])
+    nodes = {c.name: ((), c.name) for c in choices}
+    counts = space.evaluate([(b, h) for b, h in nodes.values() if not space.unary_head(h)] + [((c.name,), "nation") for c in choices if c.unary])
+    rows = [(c.name, int(counts[((c.name,), "nation")][0] if c.unary else counts[nodes[c.name]][1])) for c in choices]
+    return spark.createDataFrame(rows, "predicate string, pairs long")
+
+
+QUERIES["q_predicate_support"] = q_predicate_support
+_SINGLE = {"nation": "a.nation = b.nation", "era": "a.era = b.era", "est<=": "a.est <= b.est", "est>": "a.est > b.est", "segment<>": "a.segment <> b.segment", "est>1995": "a.est > 1995 AND b.est > 1995", "segment=BUILDING@s": "b.segment = 'BUILDING'"}
+ORACLES["q_predicate_support"] = " UNION ALL ".join(f"SELECT '{n}' AS predicate, count(*) AS pairs FROM {PROFILE} a, {PROFILE} b WHERE {c}" for n, c in _SINGLE.items())
+
 # Errors
 _POST = parse("profile(t), profile(s): t.postcode = s.postcode -> t.region = s.region")
 _UNARY = parse("profile(t): t.segment = 'MACHINERY' -> t.seg_code = 'MAC'")
