@@ -2,7 +2,7 @@
 
 A set of shingles has a signature of minhashes of 16 bits each; a `Scheme` derives their number from the threshold (48 for 85 %, 64 for 80 %) such that of two sets whose similarity just reaches it more than `errors` places differ with a probability below 1e-7. The places are split into chunks of four such that, by the pigeonhole principle, a pair within `errors` differs in at most one place of some chunk. Every chunk is therefore a key once for each of its places left out: the join on such keys finds all pairs within the distance. Pairs within it are confirmed on their full sets of shingles; components of confirmed links follow.
 
-Equal sets are one class and compared once. Keys shared by many classes are not turned into pairs of all with all. First every class is compared with the center, the least class, of each of its keys; after components of those links, only centers whose members lie in several components are looked at again, and there only pairs across components. These come from the members' shingles, rare ones first: two sets that are alike enough share one among the first of each, so a template that many texts have in common makes no pairs. Members that meet many others even so are compared in blocks of bounded size, of which only links leave a task."""
+Equal sets are one class and compared once. Keys shared by many classes are not turned into pairs of all with all. First every class is compared with the center, the least class, of each of its keys; after components of those links, only centers whose members lie in several components are looked at again, and there only pairs across components, in blocks of bounded size, of which only links leave a task. A center with so many members that its blocks would copy texts again and again (a template that many texts have in common) goes another way to the same links: by its members' shingles, rare ones first, as two sets that are alike enough share one among the first of each. Only members that meet many others even so are compared in blocks."""
 
 from __future__ import annotations
 
@@ -42,6 +42,8 @@ class Scheme:
         raise ValueError(f"no signature of up to {MOST_PLACES} places finds all pairs of {threshold} %")
 
 
+#: Pairs of blocks of a center beyond which its members meet by rare shingles instead.
+MOST_BLOCKS = 8
 #: Members of a shingle from which on they are compared in blocks instead of as pairs.
 HOT = 64
 #: Rows of one side of a block of pairs.
@@ -303,12 +305,14 @@ def near_duplicates(docs: DataFrame, threshold: int = THRESHOLD) -> DataFrame:
     split = by_label.groupBy("center").agg(F.max(F.struct("n", "label")).alias("most"), F.sum("n").alias("n"), F.count(F.lit(1)).alias("labels")).where("labels > 1")
     blocks = lambda n: F.ceil(n / BLOCK).cast("int")
     split = written(split.select("center", F.col("most.label").alias("main"), blocks(F.col("n") - F.col("most.n")).alias("minor_blocks"), blocks(F.col("n")).alias("blocks")), "split-centers")
-    crossing = labelled.join(split.select("center"), "center").select("id", "label").distinct().join(texts, "id")
+    wide = F.col("minor_blocks") * F.col("blocks") > MOST_BLOCKS
+    crossing = labelled.join(split.where(wide).select("center"), "center").select("id", "label").distinct().join(texts, "id")
     first = written(_rare_first(crossing, threshold), "first-shingles")
     met = written(first.groupBy("h").agg(F.count(F.lit(1)).alias("have")).where(F.col("have") > HOT).select("h"), "hot-shingles")
     pairs = written(_near_across(first.join(met, "h", "left_anti"), threshold), "cross-pairs")
     hot = first.join(met, "h", "left_semi").select("id").distinct()
-    members = labelled.join(split, "center").join(hot, "id", "left_semi").join(texts, "id")
+    few, many = (labelled.join(split.where(x), "center") for x in (~wide, wide))
+    members = few.unionByName(many.join(hot, "id", "left_semi").select(*few.columns)).join(texts, "id")
     cross = pairs.unionByName(written(_cross_links(members, threshold), "cross-links")).distinct()
     more = written(confirmed(cross, texts, threshold), "more-links")
     final = components(links.unionByName(tied).unionByName(more), "last-labels")

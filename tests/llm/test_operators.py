@@ -199,10 +199,11 @@ def brute_components(texts, threshold):
     return [root(i) for i in range(len(texts))]
 
 
-@pytest.mark.parametrize("threshold,hot", [(85, 64), (80, 64), (80, 2)])
-def test_texts_around_the_threshold_and_of_a_template(spark, monkeypatch, threshold, hot):
-    """Chains of edits from 100 % down, and texts that share a template but are not linked; `hot` sends them through blocks."""
+@pytest.mark.parametrize("threshold,hot,most", [(85, 64, 0), (80, 2, 0), (80, 64, 8)])
+def test_texts_around_the_threshold_and_of_a_template(spark, monkeypatch, threshold, hot, most):
+    """Chains of edits from 100 % down, and texts that share a template but are not linked; `most` sends centers by rare shingles, `hot` those through blocks."""
     monkeypatch.setattr(minhash, "HOT", hot)
+    monkeypatch.setattr(minhash, "MOST_BLOCKS", most)
     monkeypatch.setattr(minhash, "BLOCK", 16)
     rng, texts = np.random.default_rng(3), []
     for family in range(12):
