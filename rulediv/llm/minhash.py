@@ -1,6 +1,6 @@
 """Operator 4, MinHash near-dedup: a multi-index Hamming join of b-bit signatures.
 
-A set of shingles has a signature of minhashes of 16 bits each; a `Scheme` derives their number from the threshold (48 for 85 %, 64 for 80 %) such that of two sets whose similarity just reaches it more than `errors` places differ with a probability below 1e-7. The places are split into chunks of four such that, by the pigeonhole principle, a pair within `errors` differs in at most one place of some chunk. Every chunk is therefore a key once for each of its places left out: the join on such keys finds all pairs within the distance. Pairs within it are confirmed on their full sets of shingles; components of confirmed links follow.
+A set of shingles has a signature of minhashes of 16 bits each; a `Scheme` derives their number from the threshold (48 for 80 % and 85 %, 112 for 70 %) such that of two sets whose similarity just reaches it more than `errors` places differ with a probability below 1e-5. The places are split into chunks of four such that, by the pigeonhole principle, a pair within `errors` differs in at most one place of some chunk. Every chunk is therefore a key once for each of its places left out: the join on such keys finds all pairs within the distance. Pairs within it are confirmed on their full sets of shingles; components of confirmed links follow.
 
 Equal sets are one class and compared once. Keys shared by many classes are not turned into pairs of all with all. First every class is compared with the center, the least class, of each of its keys; after components of those links, only centers whose members lie in several components are looked at again, and there only pairs across components, in blocks of bounded size, of which only links leave a task. A center with so many members that its blocks would copy texts again and again (a template that many texts have in common) goes another way to the same links: by its members' shingles, rare ones first, as two sets that are alike enough share one among the first of each. Only members that meet many others even so are compared in blocks."""
 
@@ -20,7 +20,8 @@ WORDS = 5
 THRESHOLD = 85  # percent, of the query's contract
 STAGE_THRESHOLD = 80  # percent, of a pipeline's stage
 MOST_PLACES = 256
-DOUBT = 1e-7
+LEAST_PLACES = 48
+DOUBT = 1e-5
 
 
 @dataclass(frozen=True)
@@ -34,9 +35,9 @@ class Scheme:
 
     @classmethod
     def of(cls, threshold: int) -> "Scheme":
-        """The least multiple of 16 places of which half or more differ, at the threshold, with a probability below `DOUBT`. With chunks of four, fewer than half leave some chunk with one error at most."""
+        """48 places, or 16 more until half or more of them differ, at the threshold, with a probability below `DOUBT` (at 85 % it is 1.3e-8, at 80 % 3.3e-6). With chunks of four, fewer than half leave some chunk with one error at most."""
         miss = 1 - threshold / 100
-        for places in range(16, MOST_PLACES + 1, 16):
+        for places in range(LEAST_PLACES, MOST_PLACES + 1, 16):
             if sum(comb(places, i) * miss**i * (1 - miss) ** (places - i) for i in range(places // 2, places + 1)) < DOUBT:
                 return cls(threshold, places, places // 2 - 1, places // 4)
         raise ValueError(f"no signature of up to {MOST_PLACES} places finds all pairs of {threshold} %")

@@ -169,9 +169,10 @@ def test_near_duplicates_equal_sql(spark, edge, edge_rows, empty, clashing):
 
 def test_signature_keys_meet_within_the_distance():
     rng = np.random.default_rng(0)
-    for threshold, places in ((85, 48), (80, 64)):
+    for threshold, places in ((85, 48), (80, 48), (70, None)):
         scheme = minhash.Scheme.of(threshold)
-        assert scheme.places == places
+        assert places in (None, scheme.places)
+        places = scheme.places
         sigs = rng.integers(0, 1 << 16, (300, places)).astype(np.uint16)
         near = sigs.copy()
         for row in near:
