@@ -68,7 +68,9 @@ def minhash_pairs(df: DataFrame, key: str, text, least: float, tables: int = 5,
     joined = F.col("w")
     for k in range(2, n + 1):
         joined = F.zip_with(joined, F.slice("w", F.lit(k), F.size("w")), lambda a, b: F.concat(a, F.lit(" "), b))
-    shingles = split.select("id", F.filter(joined, lambda x: x.isNotNull()).alias("shingles"))
+    # A set may not be empty, whatever is evaluated first: a text too short has one element that no other has.
+    own = F.filter(joined, lambda x: x.isNotNull())
+    shingles = split.select("id", F.when(F.size(own) > 0, own).otherwise(F.array(F.concat(F.lit("\n"), F.col("id").cast("string")))).alias("shingles"))
     hashed = HashingTF(inputCol="shingles", outputCol="v", numFeatures=features, binary=True).transform(shingles).select("id", "v")
     model = MinHashLSH(inputCol="v", outputCol="h", numHashTables=tables, seed=1).fit(hashed)
     met = model.approxSimilarityJoin(hashed, hashed, 1 - least + 1e-9, "d")
