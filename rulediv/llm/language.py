@@ -13,7 +13,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from rulediv.llm.shared import crc32_of_id, own_names, parts_by_bytes, plain_names, sampled_texts
+from rulediv.llm.shared import crc32_of_id, give_back, own_names, plain_names, sampled_texts
 
 DIMENSIONS = 1 << 16
 LANDMARKS = 256
@@ -120,6 +120,7 @@ def _predicted(rows: DataFrame, model: LanguageModel) -> DataFrame:
         for batch in batches:
             names, scores = own.predict(batch.column("text").to_pylist())
             yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(names, pa.string()), pa.array(scores, pa.float64())], [*batch.schema.names, "lang_pred", "score"])
+        give_back()
 
     return rows.mapInArrow(run, schema)
 

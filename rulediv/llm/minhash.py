@@ -14,7 +14,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from rulediv.llm.shared import parts_by_bytes, text_buffers, written
+from rulediv.llm.shared import give_back, parts_by_bytes, text_buffers, written
 
 WORDS = 5
 THRESHOLD = 85  # percent, of the query's contract
@@ -149,6 +149,7 @@ def sketch(docs: DataFrame, scheme: Scheme) -> DataFrame:
                     ],
                     ["doc_id", "n_shingles", "set_hash", "sig"],
                 )
+        give_back()
 
     return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, n_shingles long, set_hash binary, sig binary")
 
@@ -193,6 +194,7 @@ def confirmed(pairs: DataFrame, texts: DataFrame, threshold: int) -> DataFrame:
                 if 100 * shared >= threshold * (len(own) + len(known) - shared):
                     keep.append(i)
             yield pa.RecordBatch.from_arrays([pa.array([a[i] for i in keep], pa.int64()), pa.array([b[i] for i in keep], pa.int64())], ["a", "b"])
+        give_back()
 
     return both.mapInArrow(run, "a long, b long")
 

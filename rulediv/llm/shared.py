@@ -76,7 +76,22 @@ TRAINING_TEXT_BYTES = 32 << 10
 def sampled_texts(docs: DataFrame, chosen: DataFrame, rows: int, text_bytes: int = TRAINING_TEXT_BYTES) -> list:
     """The rows of documents to learn from: those of the chosen ids (at most `rows`, with a unique doc_id and columns of their own) with texts of up to `text_bytes`, null ones as empty. Ids that repeat bring no more than `rows` rows either."""
     texts = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text")).where(F.octet_length("text") <= text_bytes)
-    return texts.join(F.broadcast(chosen), "doc_id").orderBy(F.xxhash64("doc_id"), "doc_id", "text").limit(rows).collect()
+    found = texts.join(F.broadcast(chosen), "doc_id")
+    # Ids alone tell whether some repeat; only then are texts ordered to be limited.
+    if docs.select("doc_id").join(F.broadcast(chosen.select("doc_id")), "doc_id").count() > rows:
+        found = found.orderBy(F.xxhash64("doc_id"), "doc_id", "text").limit(rows)
+    return found.collect()
+
+
+def give_back() -> None:
+    """Return what a Python worker has freed to the machine: workers live on, and what one task needed at its peak would stay theirs."""
+    import ctypes
+
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+    except (OSError, AttributeError):  # another C library
+        pass
 
 
 def text_bytes(docs: DataFrame) -> tuple[int, int]:
