@@ -146,7 +146,7 @@ def read_metadata(manifest: DataFrame, folder: str) -> DataFrame:
 
 
 def read_payloads(manifest: DataFrame, folder: str) -> DataFrame:
-    """Read every stored image back, decode it and compute digests and features of what was read."""
+    """Read every stored image back, hold it against the manifest's digest, decode it and compute digests and features of what was read."""
 
     def run(batches):
         for batch in batches:
@@ -154,8 +154,11 @@ def read_payloads(manifest: DataFrame, folder: str) -> DataFrame:
             digests = batch.column("digest").to_pylist()
             for digest, image in zip(digests, _ranges(batch, folder, None)):
                 if digest != last[0]:
+                    found = hashlib.sha256(image).hexdigest()
+                    if found != digest:
+                        raise ValueError(f"the stored bytes of {digest} have the digest {found}")
                     payload = decode(image)
-                    last = (digest, (len(payload), hashlib.sha256(payload).hexdigest(), zlib.crc32(payload[-32:]), len(image), hashlib.sha256(image).hexdigest(), feature_of(payload)))
+                    last = (digest, (len(payload), hashlib.sha256(payload).hexdigest(), zlib.crc32(payload[-32:]), len(image), found, feature_of(payload)))
                 rows.append(last[1])
             cols = list(zip(*rows)) if rows else [()] * 6
             kinds = [pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.string(), pa.string()]

@@ -78,6 +78,6 @@ def queries():
 
 
 def oracle_sql():
-    from rulediv.llm import minhash, mixing
+    from rulediv.llm import minhash, mixing, repeats
 
-    return {"op4_near_duplicates": minhash.NEAR_SQL, "op7_mixing": mixing.MIX_SQL}
+    return {"op2_suffix_dedup": repeats.REPEATS_SQL, "op4_near_duplicates": minhash.NEAR_SQL, "op7_mixing": mixing.MIX_SQL}

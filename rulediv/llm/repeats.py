@@ -513,3 +513,27 @@ def maximal_repeats(texts: list[bytes], least: int = LENGTH) -> list[tuple[bytes
         if len(before) > 1:
             out.append((suffixes[first][0][:depth], sorted(where)))
     return out
+
+
+#: What `dedup_repeats` returns, as DuckDB says it: all 50-byte strings, each with the least id of a document that has it. Texts are hexadecimal, two digits a byte, and taken in parts of 256 starts, as a substring costs what lies before it.
+REPEATS_SQL = """
+WITH docs AS (SELECT row_number() OVER () AS r, doc_id, hex(encode(coalesce(text, ''))) AS h FROM documents),
+starts AS (SELECT r, doc_id, h, unnest(range(0, length(h) // 2 - 49, 256)) AS c FROM docs),
+parts AS (SELECT r, doc_id, c, substr(h, 2 * c + 1, 610) AS p FROM starts),
+strings AS (SELECT r, doc_id, c, p, unnest(range(0, least(256, length(p) // 2 - 49))) AS j FROM parts),
+windows AS (SELECT r, doc_id, c + j AS i, substr(p, 2 * j + 1, 100) AS s FROM strings),
+firsts AS (SELECT s, min(doc_id) AS least_id FROM windows GROUP BY s),
+marks AS (
+  SELECT r, i, CASE WHEN i - lag(i) OVER (PARTITION BY r ORDER BY i) <= 50 THEN 0 ELSE 1 END AS fresh
+  FROM windows JOIN firsts USING (s) WHERE least_id < doc_id),
+numbered AS (SELECT r, i, sum(fresh) OVER (PARTITION BY r ORDER BY i) AS run FROM marks),
+runs AS (SELECT r, run, min(i) AS a, max(i) + 50 AS b FROM numbered GROUP BY r, run),
+gaps AS (SELECT r, a, b, lag(b, 1, 0) OVER (PARTITION BY r ORDER BY a) AS before FROM runs),
+cut AS (
+  SELECT r, count(*) AS n_spans, sum(b - a) AS n_removed, max(b) AS last,
+    string_agg(substr(h, 2 * before + 1, 2 * (a - before)), '' ORDER BY a) AS head
+  FROM gaps JOIN docs USING (r) GROUP BY r)
+SELECT doc_id, CAST(length(h) // 2 AS BIGINT) AS n_bytes, CAST(coalesce(n_removed, 0) AS BIGINT) AS n_removed,
+  CAST(coalesce(n_spans, 0) AS BIGINT) AS n_spans, sha256(unhex(coalesce(head, '') || substr(h, 2 * coalesce(last, 0) + 1))) AS kept_sha256
+FROM docs LEFT JOIN cut USING (r)
+"""

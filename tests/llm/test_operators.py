@@ -47,9 +47,13 @@ def test_media_members_are_a_tar(spark, edge, tmp_path):
     for r in manifest:
         image = raw[r["offset"] : r["offset"] + r["length"]]
         assert members[r["digest"] + ".png"] == image and hashlib.sha256(image).hexdigest() == r["digest"]
+    wrong = edge.sparkSession.createDataFrame([{**r, "digest": "0" * 64, "width": 0, "height": 0, "bit_depth": 8} for r in manifest if r["doc_id"] == 1])
+    with pytest.raises(Exception, match="the stored bytes of 000"):
+        rows(media.read_payloads(wrong, f"file://{tmp_path}"))
 
 
-def brute_repeats(docs):
+def brute_cuts(docs):
+    """(doc_id, bytes, mark of each byte that goes) of every row."""
     first = {}
     for i, t in sorted((d for d in docs if d[0] is not None), key=lambda d: d[0]):
         b = (t or "").encode()
@@ -63,12 +67,27 @@ def brute_repeats(docs):
             for j in range(len(b) - 49):
                 if first[b[j : j + 50]] < i:
                     m[j : j + 50] = b"\1" * 50
+        out.append((i, b, m))
+    return out
+
+
+def brute_repeats(docs):
+    out = []
+    for i, b, m in brute_cuts(docs):
         kept = bytes(x for x, k in zip(b, m) if not k)
         spans = sum(1 for j in range(len(m)) if m[j] and (j == 0 or not m[j - 1]))
         out.append((i, len(b), sum(m), spans, hashlib.sha256(kept).hexdigest()))
     return sorted(out, key=str)
 
 
+def test_sql_of_repeats_equals_brute_force(edge_rows):
+    import pandas as pd
+
+    short = [(i, t if t is None or len(t) < 50_000 else t[:5_000]) for i, t, *_ in edge_rows] + [(20 + i, prose(40 + i, 30) + prose(5, 60) + "é" * i) for i in range(12)]
+    documents = pd.DataFrame(short, columns=["doc_id", "text"]).astype({"doc_id": "Int64"})  # noqa: F841
+    assert sorted((tuple(r) for r in duckdb.sql(repeats.REPEATS_SQL).fetchall()), key=str) == brute_repeats(short)
+
+
 @pytest.mark.parametrize("block,hot", [(1 << 22, 512), (3000, 512), (3000, 2)])
 def test_repeats_equal_brute_force(spark, edge, edge_rows, clashing, empty, monkeypatch, block, hot):
     monkeypatch.setattr(repeats, "BLOCK_BYTES", block)
