@@ -146,21 +146,25 @@ def cut_pieces(docs: DataFrame, tokenizer_path: str, limit: int = MAX_TOKENS, en
         encoder, task, turns = _encoders[tokenizer_path], TaskContext.get().partitionId(), {}
         for batch in batches:
             raw, offsets = text_buffers(batch.column("text"))
-            raw, rows, owners = raw.tobytes(), [], []
+            raw, rows, owners, encoded = raw.tobytes(), [], [], []
             for first, last in _groups(np.diff(offsets), BATCH_BYTES):
                 for i, ids in enumerate(encoder.encode([raw[offsets[j] : offsets[j + 1]] for j in range(first, last)]), first):
                     ids = np.append(ids, np.uint32(end_id)).astype("<u4")
                     raw_ids, start = ids.tobytes(), 0
+                    if with_ids:
+                        encoded.append(ids)
                     for n in binary_lengths(len(ids), limit):
                         turn = turns[n] = turns.get(n, -1) + 1
-                        rows.append((start, n, zlib.crc32(raw_ids[4 * start : 4 * (start + n)]), len(ids), turn, ids[start : start + n].tolist() if with_ids else None))
+                        rows.append((start, n, zlib.crc32(raw_ids[4 * start : 4 * (start + n)]), len(ids), turn))
                         owners.append(i)
                         start += n
-            cols = list(zip(*rows)) if rows else [()] * 6
-            out = [batch.column("doc_id").take(pa.array(owners, pa.int64())), *(pa.array(c, pa.int64()) for c in cols[:5]), pa.array([task] * len(rows), pa.int32())]
+            cols = list(zip(*rows)) if rows else [()] * 5
+            out = [batch.column("doc_id").take(pa.array(owners, pa.int64())), *(pa.array(c, pa.int64()) for c in cols), pa.array([task] * len(rows), pa.int32())]
             names = ["doc_id", "start", "length", "ids_crc32", "doc_tokens", "turn", "task"]
             if with_ids:
-                out.append(pa.array(cols[5], pa.list_(pa.int32())))
+                # Pieces follow one another, so their lengths alone cut the ids of all texts into lists.
+                ends = np.concatenate([[0], np.cumsum(cols[1], dtype=np.int64)]).astype(np.int32)
+                out.append(pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate([np.zeros(0, "<u4"), *encoded]).astype(np.int32))))
                 names.append("ids")
             yield pa.RecordBatch.from_arrays(out, names)
 
