@@ -31,10 +31,10 @@ def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def pack_sequences(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Pieces of the documents in sequences of at most 2048 tokens."""
+    """Pieces of the documents in sequences of at most 2048 tokens, with their ids."""
     from rulediv import _tokenizer_assets
 
-    return packing.pack(docs, _tokenizer_assets.path("word_bpe_49k.json"))
+    return packing.pack(docs, _tokenizer_assets.path("word_bpe_49k.json"), with_ids=True)
 
 
 STAGES = [
