@@ -1,10 +1,12 @@
 """The pipeline's stages on the small tables, each against brute force over what it was given."""
 
-import hashlib
+import zlib
+
+import numpy as np
 
 import corpus_pipeline
 from rulediv.llm import registry
-from tests.llm.test_operators import brute_repeats, rows
+from tests.llm.test_operators import brute_cuts, rows
 
 
 def test_stages(spark, sf_dir, tmp_path):
@@ -25,22 +27,22 @@ def test_stages(spark, sf_dir, tmp_path):
 
     sets = {r["doc_id"]: _shingle_set(r["text"]) for r in before}
     label = {i: i for i in sets}
-    links = [(a, b) for a in sets for b in sets if a < b and 100 * len(sets[a] & sets[b]) >= 85 * len(sets[a] | sets[b])]
+    links = [(a, b) for a in sets for b in sets if a < b and 100 * len(sets[a] & sets[b]) >= 80 * len(sets[a] | sets[b])]
     for _ in range(len(sets)):
         for a, b in links:
             label[a] = label[b] = min(label[a], label[b])
     assert {r["doc_id"] for r in after} == {i for i in sets if label[i] == i}
     before, after = seen["suffix_dedup"]
-    brute = {r[0]: r for r in brute_repeats([(r["doc_id"], r["text"]) for r in before])}
-    for r in after:
-        if brute[r["doc_id"]][2] == 0:
-            assert hashlib.sha256(r["text"].encode()).hexdigest() == brute[r["doc_id"]][4]
-        assert r["n_chars"] == len(r["text"])
+    left = {i: (len(b), bytes(x for x, k in zip(b, m) if not k).decode(errors="ignore"), any(m)) for i, b, m in brute_cuts([(r["doc_id"], r["text"]) for r in before])}
+    assert any(cut for _, _, cut in left.values())
+    assert {r["doc_id"]: r["text"] or "" for r in after} == {i: text for i, (size, text, _) in left.items() if text or not size}
+    assert all(r["n_chars"] == len(r["text"]) for r in after)
     before, after = seen["mixing"]
     sizes = sum(len(r["text"].split()) for r in before)
     assert abs(sum(len(r["text"].split()) for r in after) - 1.5 * sizes) < 0.1 * sizes
     before, after = seen["packing"]
     assert {r["doc_id"] for r in after} == {r["doc_id"] for r in before} and sorted(r["sequence_id"] for r in after) == list(range(len(after)))
+    assert all(len(r["ids"]) == r["length"] and zlib.crc32(np.array(r["ids"], "<u4").tobytes()) == r["ids_crc32"] for r in after)
 
 
 def test_every_operator_has_a_query():
