@@ -176,9 +176,9 @@ def pack(docs: DataFrame, tokenizer_path: str, limit: int = MAX_TOKENS, end_id:
 
     Every piece is as long as a power of two, so no sequence is padded and none crosses documents. Returns doc_id, start, length, ids_crc32, doc_tokens, sequence_id, offset (0) and, on request, the ids.
     Nulls: a null text is empty and gives one piece, the end id alone; a null doc_id stays null. Repeated rows are packed each for itself. Other columns of `docs` are not read. An empty table gives no piece.
-    Pieces are written before they are numbered; the numbering needs only the counts by task and length, at most twelve rows a task."""
+    Pieces are written before they are numbered; the numbering needs only the counts by task and length, at most twelve rows a task. These are written too: the planner then sees their size and broadcasts them where it allows, so that pieces with their ids are not exchanged."""
     pieces = written(cut_pieces(docs, tokenizer_path, limit, end_id, with_ids), "pieces")
     counts = pieces.groupBy("length", "task").agg(F.count(F.lit(1)).alias("n"))
-    bases = counts.select("length", "task", (F.sum("n").over(Window.orderBy(F.desc("length"), "task")) - F.col("n")).alias("base"))
+    bases = written(counts.select("length", "task", (F.sum("n").over(Window.orderBy(F.desc("length"), "task")) - F.col("n")).alias("base")), "bases")
     numbered = pieces.join(bases, ["length", "task"]).select("doc_id", "start", "length", "ids_crc32", "doc_tokens", (F.col("base") + F.col("turn")).alias("sequence_id"), F.lit(0).cast("long").alias("offset"), *(["ids"] if with_ids else []))
     return numbered
