@@ -13,22 +13,31 @@ from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 
 def events_stream(spark: SparkSession, path: str, files_per_trigger: int = 1) -> DataFrame:
-    """A file stream of a parquet table, with its schema read once from the table."""
-    schema = spark.read.parquet(path).schema
+    """A file stream of a parquet table, one file or a folder of them, with its schema read once from the table."""
+    table = spark.read.parquet(path)
     folder, _, name = path.rpartition("/")
-    return spark.readStream.schema(schema).option("maxFilesPerTrigger", files_per_trigger).option("pathGlobFilter", name).parquet(folder).withColumn("ts", F.col("ts").cast("timestamp"))
+    stream = spark.readStream.schema(table.schema).option("maxFilesPerTrigger", files_per_trigger)
+    alone = [f.rpartition("/")[2] for f in table.inputFiles()] == [name]
+    rows = stream.option("pathGlobFilter", name).parquet(folder) if alone else stream.parquet(path)
+    return rows.withColumn("ts", F.col("ts").cast("timestamp"))
 
 
 def drained(stream: DataFrame, mode: str = "append") -> DataFrame:
-    """Run a stream over what is there (availableNow) and return all it wrote."""
+    """Run a stream over what is there (availableNow) and return all it wrote.
+
+    In append mode executors write the rows to the shared folder, spark.checkpoint.dir, and no row reaches the driver. Complete mode, which Spark's files do not have, keeps its rows on the driver: it is for few groups, such as windows."""
     spark, name = stream.sparkSession, f"rulediv_{uuid.uuid4().hex}"
     shared = spark.sparkContext.getConf().get("spark.checkpoint.dir")
     if not shared:
         if not spark.sparkContext.master.startswith("local"):
             raise ValueError("spark.checkpoint.dir must name a folder that driver and executors share")
         shared = tempfile.mkdtemp(prefix="rulediv-stream-")
-    query = stream.writeStream.outputMode(mode).format("memory").queryName(name).option("checkpointLocation", f"{shared.rstrip('/')}/{name}").trigger(availableNow=True).start()
-    query.awaitTermination()
+    place = f"{shared.rstrip('/')}/{name}"
+    writer = stream.writeStream.outputMode(mode).option("checkpointLocation", place).trigger(availableNow=True)
+    if mode == "append":
+        writer.format("parquet").option("path", f"{place}-rows").start().awaitTermination()
+        return spark.read.schema(stream.schema).parquet(f"{place}-rows")
+    writer.format("memory").queryName(name).start().awaitTermination()
     return spark.table(name)
 
 
