@@ -36,10 +36,10 @@ def q_stream_fd_state(spark, sf_dir):
 
 
 def q_stream_late_data(spark, sf_dir):
-    """Rows of the stream and those that come later than ten minutes behind the greatest time."""
-    counted = detect.drained(_events(spark, sf_dir).withWatermark("ts", "10 minutes").groupBy("ts").agg(F.count(F.lit(1)).alias("c")), "complete")
+    """Rows of the stream and those that come later than ten minutes behind the greatest time, which is known only at its end: the stream writes all times, and they are counted then."""
+    counted = detect.drained(_events(spark, sf_dir).withWatermark("ts", "10 minutes").select("ts")).groupBy("ts").agg(F.count(F.lit(1)).alias("c"))
     latest = counted.agg(F.max("ts").alias("m"))
-    return counted.crossJoin(F.broadcast(latest)).agg(F.sum("c").alias("n"), F.coalesce(F.sum(F.when(F.expr("ts < m - interval 10 minutes"), F.col("c"))), F.lit(0)).alias("late"))
+    return counted.crossJoin(F.broadcast(latest)).agg(F.coalesce(F.sum("c"), F.lit(0)).alias("n"), F.coalesce(F.sum(F.when(F.expr("ts < m - interval 10 minutes"), F.col("c"))), F.lit(0)).alias("late"))
 
 
 QUERIES |= {"q_stream_fd_state": q_stream_fd_state, "q_stream_late_data": q_stream_late_data}
