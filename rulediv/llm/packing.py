@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 import zlib
-from itertools import chain, repeat
+from itertools import chain, compress, repeat
 
 import numpy as np
 import pyarrow as pa
@@ -73,16 +73,16 @@ class WordIds:
     def _learn_whole(self, words: list[bytes]) -> None:
         """Words of letters alone are one token group each, whose last token says that it ends a word: they are encoded as one text. Others are encoded one by one."""
         texts = [w.decode() for w in words]
-        plain = [w for w, t in zip(words, texts) if t.isalpha()]
-        if plain:
-            ids = np.array(self.model.encode(b" ".join(plain).decode(), add_special_tokens=False).ids, np.uint32)
+        alone = [t.isalpha() for t in texts]
+        if any(alone):
+            # The fast form of encoding keeps no places in the text.
+            ids = np.array(self.model.encode_batch_fast([" ".join(compress(texts, alone))], add_special_tokens=False)[0].ids, np.uint32)
             last = np.flatnonzero(self.ends_word[ids])
-            if len(last) == len(plain) and last[-1] == len(ids) - 1:
-                self._add(plain, ids, np.diff(last, prepend=-1))
+            if len(last) == sum(alone) and last[-1] == len(ids) - 1:
+                self._add(list(compress(words, alone)), ids, np.diff(last, prepend=-1))
             else:
-                plain = []
-        known = set(plain)
-        rest = [(w, t) for w, t in zip(words, texts) if w not in known]
+                alone = [False] * len(words)
+        rest = [(w, t) for w, t, a in zip(words, texts, alone) if not a]
         if rest:
             ids = [e.ids for e in self.model.encode_batch_fast([t for _, t in rest], add_special_tokens=False)]
             self._add([w for w, _ in rest], np.fromiter(chain.from_iterable(ids), np.uint32), np.fromiter(map(len, ids), np.int64, len(ids)))
