@@ -13,7 +13,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from rulediv.llm.shared import crc32_of_id, give_back, own_names, plain_names, sampled_texts
+from rulediv.llm.shared import begin_lean, crc32_of_id, give_back, own_names, plain_names, sampled_texts
 
 DIMENSIONS = 1 << 16
 LANDMARKS = 256
@@ -116,6 +116,7 @@ def _predicted(rows: DataFrame, model: LanguageModel) -> DataFrame:
     schema = T.StructType([*rows.schema.fields, T.StructField("lang_pred", T.StringType()), T.StructField("score", T.DoubleType())])
 
     def run(batches):
+        begin_lean()
         own = shared.value
         for batch in batches:
             names, scores = own.predict(batch.column("text").to_pylist())

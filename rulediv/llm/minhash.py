@@ -14,7 +14,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from rulediv.llm.shared import give_back, parts_by_bytes, text_buffers, written
+from rulediv.llm.shared import begin_lean, give_back, parts_by_bytes, text_buffers, written
 
 WORDS = 5
 THRESHOLD = 85  # percent, of the query's contract
@@ -137,6 +137,7 @@ def sketch(docs: DataFrame, scheme: Scheme) -> DataFrame:
     import hashlib
 
     def run(batches):
+        begin_lean()
         for whole in batches:
             for batch in parts_by_bytes(whole, PART_BYTES):
                 sets = shingle_hashes(*text_buffers(batch.column("text")))
@@ -158,6 +159,7 @@ def _keys(classes: DataFrame, scheme: Scheme) -> DataFrame:
     """(key, id) rows of the classes."""
 
     def run(batches):
+        begin_lean()
         for batch in batches:
             sigs = np.frombuffer(b"".join(batch.column("sig").to_pylist()), np.uint16).reshape(-1, scheme.places)
             keys = chunk_keys(sigs, scheme)
@@ -182,6 +184,7 @@ def confirmed(pairs: DataFrame, texts: DataFrame, threshold: int) -> DataFrame:
     both = first.join(texts.select(F.col("id").alias("b"), F.col("text").alias("text_b")), "b").select("a", "b", "text_a", "text_b")
 
     def run(batches):
+        begin_lean()
         last, known = None, frozenset()
         for batch in batches:
             a, b = batch.column("a").to_pylist(), batch.column("b").to_pylist()
@@ -221,6 +224,7 @@ def _rare_first(members: DataFrame, threshold: int) -> DataFrame:
     Shingles that no two components share come first, as they can link none across them: they take a place only. The others follow by the number of members that have them."""
 
     def run(batches):
+        begin_lean()
         for whole in batches:
             for batch in parts_by_bytes(whole, PART_BYTES):
                 sets = shingle_hashes(*text_buffers(batch.column("text")))
@@ -254,6 +258,7 @@ def _cross_links(members: DataFrame, threshold: int) -> DataFrame:
     others = members.select("center", F.explode(F.sequence(F.lit(0), F.col("minor_blocks") - 1)).alias("low"), pick("member", F.col("blocks")).alias("high"), F.lit(False).alias("probe"), "id", "label", "text")
 
     def run(table: pa.Table) -> pa.Table:
+        begin_lean()
         ids, labels, probe = (table.column(c).to_numpy() for c in ("id", "label", "probe"))
         sets = shingle_hashes(*text_buffers(table.column("text")))
         rows, cols = np.flatnonzero(probe), np.flatnonzero(~probe)
@@ -329,6 +334,7 @@ def _within(pairs: DataFrame, scheme: Scheme) -> DataFrame:
     """(a, b) of pairs (id, center, sig, center_sig) whose signatures differ in at most `scheme.errors` places."""
 
     def run(batches):
+        begin_lean()
         for batch in batches:
             x, y = (np.frombuffer(b"".join(batch.column(c).to_pylist()), np.uint16).reshape(-1, scheme.places) for c in ("sig", "center_sig"))
             near = np.flatnonzero((x != y).sum(axis=1) <= scheme.errors)

@@ -12,13 +12,15 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from rulediv.llm.shared import text_buffers, written
+from rulediv.llm.shared import give_back, kept, parts_by_bytes, text_buffers, written
 
 MAX_TOKENS = 2048
 END_ID = 1
 #: Distinct words whose ids a worker remembers.
 REMEMBERED = 1_100_000
 BATCH_BYTES = 1 << 20
+#: Texts whose pieces are held at once.
+PART_BYTES = 8 << 20
 
 
 class WordIds:
@@ -132,7 +134,30 @@ def binary_lengths(total: int, limit: int = MAX_TOKENS) -> list[int]:
     return [limit] * (total // limit) + [1 << b for b in range(rest.bit_length() - 1, -1, -1) if rest >> b & 1]
 
 
-_encoders: dict[str, WordIds] = {}
+def _cut(batch: pa.RecordBatch, encoder: WordIds, task: int, turns: dict[int, int], limit: int, end_id: int, with_ids: bool) -> pa.RecordBatch:
+    """The pieces of a batch's texts; `turns` goes on from batch to batch."""
+    raw, offsets = text_buffers(batch.column("text"))
+    raw, rows, owners, encoded = raw.tobytes(), [], [], []
+    for first, last in _groups(np.diff(offsets), BATCH_BYTES):
+        for i, ids in enumerate(encoder.encode([raw[offsets[j] : offsets[j + 1]] for j in range(first, last)]), first):
+            ids = np.append(ids, np.uint32(end_id)).astype("<u4", copy=False)
+            raw_ids, start = ids.tobytes(), 0
+            if with_ids:
+                encoded.append(ids)
+            for n in binary_lengths(len(ids), limit):
+                turn = turns[n] = turns.get(n, -1) + 1
+                rows.append((start, n, zlib.crc32(raw_ids[4 * start : 4 * (start + n)]), len(ids), turn))
+                owners.append(i)
+                start += n
+    cols = list(zip(*rows)) if rows else [()] * 5
+    out = [batch.column("doc_id").take(pa.array(owners, pa.int64())), *(pa.array(c, pa.int64()) for c in cols), pa.array([task] * len(rows), pa.int32())]
+    names = ["doc_id", "start", "length", "ids_crc32", "doc_tokens", "turn", "task"]
+    if with_ids:
+        # Pieces follow one another, so their lengths alone cut the ids of all texts into lists.
+        ends = np.concatenate([[0], np.cumsum(cols[1], dtype=np.int64)]).astype(np.int32)
+        out.append(pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate([np.zeros(0, "<u4"), *encoded]).view(np.int32))))
+        names.append("ids")
+    return pa.RecordBatch.from_arrays(out, names)
 
 
 def cut_pieces(docs: DataFrame, tokenizer_path: str, limit: int = MAX_TOKENS, end_id: int = END_ID, with_ids: bool = False) -> DataFrame:
@@ -141,32 +166,11 @@ def cut_pieces(docs: DataFrame, tokenizer_path: str, limit: int = MAX_TOKENS, en
         raise ValueError("the limit must be a power of two")
 
     def run(batches):
-        if tokenizer_path not in _encoders:
-            _encoders[tokenizer_path] = WordIds(tokenizer_path)
-        encoder, task, turns = _encoders[tokenizer_path], TaskContext.get().partitionId(), {}
-        for batch in batches:
-            raw, offsets = text_buffers(batch.column("text"))
-            raw, rows, owners, encoded = raw.tobytes(), [], [], []
-            for first, last in _groups(np.diff(offsets), BATCH_BYTES):
-                for i, ids in enumerate(encoder.encode([raw[offsets[j] : offsets[j + 1]] for j in range(first, last)]), first):
-                    ids = np.append(ids, np.uint32(end_id)).astype("<u4")
-                    raw_ids, start = ids.tobytes(), 0
-                    if with_ids:
-                        encoded.append(ids)
-                    for n in binary_lengths(len(ids), limit):
-                        turn = turns[n] = turns.get(n, -1) + 1
-                        rows.append((start, n, zlib.crc32(raw_ids[4 * start : 4 * (start + n)]), len(ids), turn))
-                        owners.append(i)
-                        start += n
-            cols = list(zip(*rows)) if rows else [()] * 5
-            out = [batch.column("doc_id").take(pa.array(owners, pa.int64())), *(pa.array(c, pa.int64()) for c in cols), pa.array([task] * len(rows), pa.int32())]
-            names = ["doc_id", "start", "length", "ids_crc32", "doc_tokens", "turn", "task"]
-            if with_ids:
-                # Pieces follow one another, so their lengths alone cut the ids of all texts into lists.
-                ends = np.concatenate([[0], np.cumsum(cols[1], dtype=np.int64)]).astype(np.int32)
-                out.append(pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate([np.zeros(0, "<u4"), *encoded]).astype(np.int32))))
-                names.append("ids")
-            yield pa.RecordBatch.from_arrays(out, names)
+        encoder, task, turns = kept(f"packing {tokenizer_path}", lambda: WordIds(tokenizer_path)), TaskContext.get().partitionId(), {}
+        for whole in batches:
+            for batch in parts_by_bytes(whole, PART_BYTES):
+                yield _cut(batch, encoder, task, turns, limit, end_id, with_ids)
+        give_back()
 
     return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, turn long, task int" + ", ids array<int>" * with_ids)
 

@@ -94,6 +94,24 @@ def give_back() -> None:
         pass
 
 
+#: What this Python worker keeps between the tasks of one operator, by its name.
+_kept: dict[str, object] = {}
+
+
+def begin_lean() -> None:
+    """At the start of a Python task or group: what the worker keeps for an operator goes, and so does what earlier tasks left free. Workers outlive stages, and a stage is not to share its memory with models of another."""
+    _kept.clear()
+    give_back()
+
+
+def kept(name: str, make):
+    """What a worker keeps between an operator's tasks, made in the first; nothing is kept for another operator meanwhile."""
+    if name not in _kept:
+        begin_lean()
+        _kept[name] = make()
+    return _kept[name]
+
+
 def text_bytes(docs: DataFrame) -> tuple[int, int]:
     """Rows, and UTF-8 bytes of all texts."""
     rows, size = docs.agg(F.count(F.lit(1)), F.sum(F.octet_length("text"))).first()
