@@ -5,6 +5,7 @@ import random
 import pytest
 
 from rulediv.functions.metrics import ErrorTable, violations_of
+from rulediv.operators import coverage
 from rulediv.operators import space as spaces
 from rulediv.operators.space import RuleSpace, constant, equality
 from rulediv.plans.evaluate import Relations
@@ -37,9 +38,11 @@ def test_counts_by_codes_equal_rollups(spark, frame, monkeypatch, limits):
     assert space.evaluate(nodes) == want and space.errors(plain) == errors
 
 
-@pytest.mark.parametrize("limit", [1 << 17, 300])
-def test_error_table_by_agreement_equals_that_of_pairs(spark, frame, monkeypatch, limit):
+@pytest.mark.parametrize("limit, fine", [(1 << 17, 128), (300, 30), (300, 0)])
+def test_error_table_by_agreement_equals_that_of_pairs(spark, frame, monkeypatch, limit, fine):
     monkeypatch.setattr(spaces, "TASK_CELLS", limit)
+    monkeypatch.setattr(spaces, "FINE", fine)
+    monkeypatch.setattr("rulediv.operators.coded.PAIRS", 5000)
     truth = frame.where("tid % 7 = 0").select("tid")
     rules = [fd("r", list(body), head) for body, head in (("a", "c"), ("ae", "c"), ("a", "d"), ("e", "b"), ("bc", "d"), ("ab", "e"))]
     rels, names = Relations({"r": frame}), [r.rule_id for r in rules]
@@ -52,3 +55,17 @@ def test_error_table_by_agreement_equals_that_of_pairs(spark, frame, monkeypatch
     assert order(fast.tuples) == order(t for t in slow.tuples if t[1])
     for some in (names[:1], names[1:4], names):
         assert fast.prf(some) == pytest.approx(slow.prf(some)) and fast.coverage(some) == pytest.approx(slow.coverage(some)) and fast.dissimilarity(some) == pytest.approx(slow.dissimilarity(some))
+
+
+def test_samples_and_exact_gains_of_equalities_come_from_agreements(frame, monkeypatch):
+    space, rels = RuleSpace("r", frame, [equality(x) for x in "abcde"], ["c", "d"]), Relations({"r": frame})
+    rules = [space.rule(b, h) for b, h in ((("a",), "c"), (("e",), "c"), (("b",), "d"), (("a", "e"), "d"))]
+    gains = [coverage.exact_gain(rels, r, rules[:i]) for i, r in enumerate(rules)]
+    for slow in ("_sample_plain", "exact_gain"):
+        monkeypatch.setattr(coverage, slow, None)  # no pairs are made
+    exact, sampled = coverage.ExactGain(rels, space), coverage.SampledGain(space, 4000)
+    assert [exact(r, rules[:i]) for i, r in enumerate(rules)] == gains
+    for i, r in enumerate(rules):
+        near, error = sampled(r, rules[:i]), coverage.gain_from(space, sampled.samples[r.rule_id], rules[:i])[1]
+        assert abs(near - gains[i]) <= 5 * error + 1e-9
+    assert sum(space.agreements()[0]) == 900**2
