@@ -69,3 +69,15 @@ def test_samples_and_exact_gains_of_equalities_come_from_agreements(frame, monke
         near, error = sampled(r, rules[:i]), coverage.gain_from(space, sampled.samples[r.rule_id], rules[:i])[1]
         assert abs(near - gains[i]) <= 5 * error + 1e-9
     assert sum(space.agreements()[0]) == 900**2
+
+
+def test_rules_of_equalities_are_counted_from_agreements(frame, monkeypatch):
+    fresh = lambda: RuleSpace("r", frame, [equality(x) for x in "abcde"], ["c", "d"])
+    nodes = [(b, h) for h in "cd" for b in (("a",), ("b",), ("a", "b"), ("a", "b", "e"), ("b", "d", "e"), ("c", "d")) if h not in b]
+    want, counted = fresh().evaluate(nodes), fresh()
+    counted.agreements()
+    for slow in ("_coded", "_by_groups", "_agree"):
+        monkeypatch.setattr(RuleSpace, slow, None)  # no job counts a rule
+    for space in (counted, counted.again(), counted.again(["d"])):
+        assert space.evaluate(nodes) == want and len(space._known) == len({x for n in nodes for x in space._wanted(n)})
+    assert counted.again(["d"]).heads == ["d"] and not counted.again()._known
