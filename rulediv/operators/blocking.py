@@ -10,6 +10,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from rulediv.operators import minhashed
+
 #: Rows of one side of a block of vector pairs.
 BLOCK = 2048
 
@@ -59,22 +61,18 @@ def precomputed(pairs: DataFrame, path: str) -> DataFrame:
 
 
 def minhash_pairs(df: DataFrame, key: str, text, least: float, tables: int = 5, n: int = 3, features: int = 1 << 18) -> DataFrame:
-    """(tid_t, tid_s, score) of pairs that MLlib's MinHash tables bring together, with their Jaccard similarity on hashed shingles of at least `least`. Approximate: `jaccard_pairs` is the exact way."""
-    from pyspark.ml.feature import HashingTF, MinHashLSH
-
-    words = F.filter(F.split(F.lower(text), "\\s+"), lambda w: w != "")
-    split = df.select(F.col(key).cast("long").alias("id"), words.alias("w")).where(F.size("w") >= n)
-    # Words zipped with those that follow: no lambda holds the split, which would be made again for every shingle.
-    joined = F.col("w")
-    for k in range(2, n + 1):
-        joined = F.zip_with(joined, F.slice("w", F.lit(k), F.size("w")), lambda a, b: F.concat(a, F.lit(" "), b))
-    # A set may not be empty, whatever is evaluated first: a text too short has one element that no other has.
-    own = F.filter(joined, lambda x: x.isNotNull())
-    shingles = split.select("id", F.when(F.size(own) > 0, own).otherwise(F.array(F.concat(F.lit("\n"), F.col("id").cast("string")))).alias("shingles"))
-    hashed = HashingTF(inputCol="shingles", outputCol="v", numFeatures=features, binary=True).transform(shingles).select("id", "v")
-    model = MinHashLSH(inputCol="v", outputCol="h", numHashTables=tables, seed=1).fit(hashed)
-    met = model.approxSimilarityJoin(hashed, hashed, 1 - least + 1e-9, "d")
-    return met.where("datasetA.id < datasetB.id").select(F.col("datasetA.id").alias("tid_t"), F.col("datasetB.id").alias("tid_s"), F.round(1 - F.col("d"), 6).alias("score"))
+    """(tid_t, tid_s, score) of pairs that MLlib's MinHash tables bring together, with their Jaccard similarity on hashed shingles of at least `least`. Approximate: `jaccard_pairs` is the exact way.
+
+    The tables are those of MLlib's model; its similarity join, which carries both vectors in every pair that shares a value, is done by `minhashed` instead, with the same rows. Texts of fewer than n words and rows without an id are in no pair."""
+    from pyspark.ml.feature import MinHashLSH
+    from pyspark.ml.linalg import Vectors
+
+    some = df.sparkSession.createDataFrame([(Vectors.sparse(features, [0], [1.0]),)], ["v"])
+    model = MinHashLSH(inputCol="v", outputCol="h", numHashTables=tables, seed=1).fit(some)
+    coefficients = [(int(x._1()), int(x._2())) for x in model._java_obj.randCoefficients()]
+    docs = df.select(F.col(key).cast("long").alias("id"), F.lower(text).alias("text")).where("id IS NOT NULL AND text IS NOT NULL")
+    met = minhashed.minhash_distances(docs, 1 - least + 1e-9, n, features, coefficients)
+    return met.select("tid_t", "tid_s", F.round(1 - F.col("d"), 6).alias("score"))
 
 
 def jaccard_pairs(df: DataFrame, key: str, text, least: float, n: int = 3) -> DataFrame:
