@@ -16,6 +16,8 @@ from pyspark.sql import functions as F
 
 #: Classes of one side of a block of pairs. Bytes of texts, and words of bitmaps, that are worked on at once.
 BLOCK, PART_BYTES, PART_WORDS = 1024, 1 << 21, 1 << 20
+#: Ids that go to the features of all classes, instead of these being exchanged for them.
+BROADCAST_BYTES = 64 << 20
 PRIME = 2038074743  # of MLlib's tables
 _BLANK = np.zeros(256, bool)
 _BLANK[[9, 10, 11, 12, 13, 32]] = True
@@ -228,7 +230,11 @@ def bounded_pairs(classes: DataFrame, low: float) -> DataFrame:
 
 def distances(pairs: DataFrame, sets: DataFrame, features: int, most: float) -> DataFrame:
     """(a, b, d) of `bounded_pairs` whose Jaccard distance on the features (row, f) is below `most`; features come once for all pairs of a key."""
-    wanted = pairs.select(*_KEYS, F.explode(F.array_distinct(F.concat("a", "b"))).alias("row")).join(sets.select("row", "f"), "row")
+    wanted, known = pairs.select(*_KEYS, F.explode(F.array_distinct(F.concat("a", "b"))).alias("row")), sets.select("row", "f")
+    rows = wanted.select("row").distinct()
+    if rows.count() * 16 <= BROADCAST_BYTES:
+        known = known.join(F.broadcast(rows), "row", "left_semi")
+    wanted = wanted.join(known, "row")
     none = F.lit(None)
     both = wanted.select(*_KEYS, "row", "f", none.cast("array<long>").alias("a"), none.cast("array<long>").alias("b")).unionByName(pairs.select(*_KEYS, none.cast("long").alias("row"), none.cast("binary").alias("f"), "a", "b"))
 

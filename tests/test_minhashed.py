@@ -43,6 +43,7 @@ def test_pairs_equal_those_of_all_vectors(spark, monkeypatch, least, block, feat
     want = brute(spark, rows, least, features)
     monkeypatch.setattr(MinHashLSHModel, "approxSimilarityJoin", None)  # no pair carries vectors
     monkeypatch.setattr(minhashed, "BLOCK", block)
+    monkeypatch.setattr(minhashed, "BROADCAST_BYTES", 0 if block == 7 else 64 << 20)
     got = blocking.minhash_pairs(spark.createDataFrame(rows, "k long, t string").repartition(3), "k", F.col("t"), least, features=features).collect()
     got = sorted((r["tid_t"], r["tid_s"], r["score"]) for r in got)
     assert len(want) > 50 and [x[:2] for x in got] == [x[:2] for x in want]
